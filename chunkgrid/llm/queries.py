@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
-from chunkgrid.llm import mixing, url_rules
+from chunkgrid.llm import mixing, packing, quality, tokens, url_rules
 
 
 def queries() -> dict:
     return {
         "op1_mix_sources": mixing.query,
+        "op2_pack_tiers": packing.query,
+        "op4_token_counts": tokens.query,
         "op6_url_rules": url_rules.query,
+        "op10_quality_rules": quality.query,
     }
 
 
