@@ -2,18 +2,21 @@
 
 from __future__ import annotations
 
-from chunkgrid.llm import mixing, packing, quality, tokens, url_rules
+from chunkgrid.llm import lm, mixing, packing, quality, tokens, url_rules, vectors, warc
 
 
 def queries() -> dict:
     return {
         "op1_mix_sources": mixing.query,
         "op2_pack_tiers": packing.query,
+        "op3_warc_archives": warc.query,
         "op4_token_counts": tokens.query,
+        "op5_vector_neardup": vectors.query,
         "op6_url_rules": url_rules.query,
+        "op9_lm_scores": lm.query,
         "op10_quality_rules": quality.query,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op6_url_rules": url_rules.SQL}
+    return {"op3_warc_archives": warc.SQL, "op6_url_rules": url_rules.SQL}
