@@ -155,5 +155,39 @@ def taken(m: Mix) -> DataFrame:
     return out.select("doc_id", "size", "source_size", "target", "taken")
 
 
+def _heads(batches):
+    """Rows whose text is cut after its first _words words; null leaves it whole."""
+    for batch in batches:
+        data, offsets = bytetext.raw(batch.column("text"))
+        texts, most = batch.column("text").to_pylist(), batch.column("_words").to_pylist()
+        for first, end, part, at in bytetext.chunks(data, offsets):
+            _, ends, place = bytetext.word_spans(part, at)
+            for t in range(first, end):
+                if most[t] is not None:
+                    texts[t] = part[at[t - first] : ends[place[t - first] + most[t] - 1]].tobytes().decode("utf-8", "replace")
+        i = batch.schema.get_field_index("text")
+        yield batch.set_column(i, "text", pa.array(texts, batch.column(i).type)).drop_columns(["_words"])
+
+
+def mixed_documents(docs: DataFrame, m: Mix) -> DataFrame:
+    """The columns of docs, a row for each time a document is read, its text cut to the words taken.
+
+    Documents that are never taken go. Rows that repeat a doc_id with as many words are read by the
+    text of one of them. n_chars, if there, is set to the text's length.
+    """
+    turns = m.pieces.groupBy("doc_id", "src", "start", "epoch", "size").agg(F.max("last").alias("last"))
+    turns = turns.select(F.col("doc_id").alias("_id"), "size", F.when(F.col("last") < F.col("size"), F.col("last")).alias("_words"))
+    repeated = not m.documents.groupBy("doc_id").count().where("count > 1").isEmpty()
+    whole = docs
+    if repeated:
+        sizes = F.size(F.regexp_extract_all(F.coalesce("text", F.lit("")), F.lit(r"[^\x20\x09-\x0D]+"), F.lit(0)))
+        whole = docs.withColumn("_size", sizes.cast("bigint")).dropDuplicates(["doc_id", "_size"])
+    match = F.col("doc_id").eqNullSafe(F.col("_id"))
+    if repeated:
+        match = match & (F.col("_size") == F.col("size"))
+    out = whole.join(turns, match).select(*docs.columns, "_words").mapInArrow(_heads, docs.schema)
+    return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else out
+
+
 def query(spark, sf_dir: str) -> DataFrame:
     return taken(mix(spark.read.parquet(f"{sf_dir}/documents.parquet")))

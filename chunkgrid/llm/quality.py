@@ -221,11 +221,15 @@ def fit(x: np.ndarray, y: np.ndarray, signs: list[int], trees: int = 60, depth:
     return out
 
 
-def fit_on_labels(stats: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Trees:
-    """Trees for label ``quality``; of the labelled documents those with the ``rows`` smallest hashes."""
+def sample_of(labels: DataFrame, rows: int = SAMPLE_ROWS) -> DataFrame:
+    """(doc_id, quality) of the labelled documents with the ``rows`` smallest hashes."""
     known = labels.where("doc_id IS NOT NULL AND quality IS NOT NULL").select("doc_id", F.col("quality").cast("int").alias("quality"))
-    known = known.orderBy(F.xxhash64("doc_id"), "doc_id", "quality").limit(rows)
-    found = stats.join(F.broadcast(known), "doc_id").toPandas().sort_values("doc_id", kind="stable")
+    return known.orderBy(F.xxhash64("doc_id"), "doc_id", "quality").limit(rows)
+
+
+def fit_on_labels(stats: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Trees:
+    """Trees for label ``quality``, fitted on a bounded sample of the labelled documents."""
+    found = stats.join(F.broadcast(sample_of(labels, rows)), "doc_id").toPandas().sort_values("doc_id", kind="stable")
     x = features({c: found[c].to_numpy() for c in COUNTS + SHAPES})
     return fit(x, (found["quality"].to_numpy() > 0).astype(np.float64), list(FEATURES.values()))
 
@@ -255,6 +259,29 @@ def quality(docs: DataFrame, labels: DataFrame) -> DataFrame:
     return judge(stats, fit_on_labels(stats, labels))
 
 
+def fit_on_documents(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Trees:
+    """As fit_on_labels, with statistics made of the sampled documents only."""
+    ids = sample_of(labels, rows).select("doc_id").distinct()
+    return fit_on_labels(statistics(docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id", "left_semi")), labels, rows)
+
+
+def kept_documents(docs: DataFrame, trees: Trees, keep_at: float = KEEP_AT) -> DataFrame:
+    """The rows of docs, all columns, whose text passes the rules; nothing is shuffled."""
+    shared = docs.sparkSession.sparkContext.broadcast(trees)
+
+    def run(batches):
+        for batch in batches:
+            data, offsets = bytetext.raw(batch.column("text"))
+            masks = [np.zeros(0, bool)]
+            for _, _, part, at in bytetext.chunks(data, offsets):
+                s = text_statistics(part, at)
+                failed = (s["n_words"] < MIN_WORDS) | (100 * s["n_repeat_words"] > MAX_REPEATED_PERCENT * s["n_words"])
+                masks.append(~failed & (shared.value.chance(features(s)) >= keep_at))
+            yield batch.filter(pa.array(np.concatenate(masks)))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def query(spark, sf_dir: str) -> DataFrame:
     out = quality(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
     return out.select("doc_id", *COUNTS, "base_failed", "kept", "score")

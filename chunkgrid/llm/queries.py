@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from chunkgrid.llm import lm, mixing, packing, quality, tokens, url_rules, vectors, warc
+from chunkgrid.llm import jaccard, lm, mixing, packing, passages, quality, tokens, url_rules, vectors, warc
 
 
 def queries() -> dict:
@@ -13,6 +13,8 @@ def queries() -> dict:
         "op4_token_counts": tokens.query,
         "op5_vector_neardup": vectors.query,
         "op6_url_rules": url_rules.query,
+        "op7_shared_passages": passages.query,
+        "op8_jaccard_join": jaccard.query,
         "op9_lm_scores": lm.query,
         "op10_quality_rules": quality.query,
     }
