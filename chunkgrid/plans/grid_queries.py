@@ -226,7 +226,7 @@ def _(spark, sf):
 
 @register("grid_selective_waves", rec("user") + " SELECT * FROM v")
 def _(spark, sf):
-    return grid.layout_waves(deltas(spark, sf, "user"), CFG)
+    return grid.layout_waves(deltas(spark, sf, "user"), GridConfig(stages=("range", "exact")))
 
 
 @register("recover_selective_mid", rec("user_x_k") + " SELECT table_id, key, max_by(val, col) AS val FROM d WHERE col <= (SELECT max(col) // 2 FROM d) GROUP BY ALL")
