@@ -616,13 +616,13 @@ def _(spark, sf):
     return union(one(b) for b in (8, 16, 32))
 
 
-@register("vector_state", "WITH " + o.deltas("vec") + ", s AS (SELECT key, max_by(val, col) AS val FROM d GROUP BY 1) SELECT vec_id, coalesce(val, 0) AS val, round(list_sum(list_transform(embedding, lambda x: CAST(x AS DOUBLE) + coalesce(val, 0) * 1e-4)), 3) AS total FROM embeddings LEFT JOIN s ON s.key = vec_id")
+@register("vector_state", "WITH " + o.deltas("vec") + ", s AS (SELECT key, max_by(val, col) AS val FROM d GROUP BY 1) SELECT vec_id, coalesce(val, 0) AS val, CAST(list_sum(list_transform(embedding, lambda x: CAST(round(CAST(x AS DOUBLE) * 10000) AS BIGINT) + coalesce(val, 0))) AS BIGINT) AS total FROM embeddings LEFT JOIN s ON s.key = vec_id")
 def _(spark, sf):
     v = layout(spark, sf, "vec")
     state = recovery.grid(v, last_of(v)).select("key", "val")
     e = table(spark, sf, "embeddings").join(state, F.col("vec_id") == F.col("key"), "left").withColumn("val", F.coalesce("val", F.lit(0)))
-    moved = F.transform("embedding", lambda x: x.cast("double") + F.col("val") * F.lit(1e-4))
-    return e.select("vec_id", "val", F.round(F.aggregate(moved, F.lit(0.0), lambda a, x: a + x), 3).alias("total"))
+    moved = F.transform("embedding", lambda x: F.round(x.cast("double") * 10000).cast("bigint") + F.col("val"))
+    return e.select("vec_id", "val", F.aggregate(moved, F.lit(0).cast("bigint"), lambda a, x: a + x).alias("total"))
 
 
 @register("token_deltas", "WITH w AS (SELECT doc_id // 50 AS col, doc_id, unnest(list_distinct(list_filter(regexp_split_to_array(lower(text), '[^a-z]+'), lambda x: x <> ''))) AS word FROM documents) SELECT 'doc_token' AS table_id, col, CAST(('0x' || substr(md5(word), 1, 8)) AS BIGINT) % 5000 AS key, 1::BIGINT AS val FROM w GROUP BY ALL")
