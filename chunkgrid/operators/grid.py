@@ -124,16 +124,25 @@ def replay_shard(key: np.ndarray, col: np.ndarray, cfg: GridConfig) -> tuple[np.
     return out, log
 
 
-def layout_selective(d: DataFrame, cfg: GridConfig) -> DataFrame:
-    """Layout under the gates of cfg. A table that fits a task is replayed there; see layout_waves for others.
+#: Rows of a shard that one task replays in memory; larger ones go by waves.
+REPLAY_ROWS = 4_000_000
+
+
+def layout_selective(d: DataFrame, cfg: GridConfig, replay_rows: int = REPLAY_ROWS) -> DataFrame:
+    """Layout under the gates of cfg. Shards that fit a task are replayed there; if one does not, all go by waves.
 
     With shards > 1 each part of a table, by hash of the key, decides by its own ratios.
     """
+    shard = F.pmod(F.xxhash64("key"), F.lit(cfg.shards))
+    largest = d.groupBy("table_id", shard.alias("shard")).count().agg(F.max("count")).first()[0] or 0
+    if largest > replay_rows:
+        parts = layout_waves(d.withColumn("table_id", F.concat_ws("/", "table_id", shard)), cfg)
+        return parts.withColumn("table_id", F.regexp_replace("table_id", "/[0-9]+$", "")).select(*VERSIONS)
+
     def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
         died, _ = replay_shard(pdf["key"].to_numpy(), pdf["col"].to_numpy(), cfg)
         return pdf[["table_id", "key", "col", "val"]].assign(died=pd.array(np.where(died < 0, None, died), "Int64"))
 
-    shard = F.pmod(F.xxhash64("key"), F.lit(cfg.shards))
     out = d.withColumn("shard", shard).groupBy("table_id", "shard").applyInPandas(run, "table_id string, key bigint, col bigint, val bigint, died bigint")
     return out.select(*VERSIONS)
 

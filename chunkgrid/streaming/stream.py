@@ -58,6 +58,12 @@ def named(stream: DataFrame, dim: DataFrame) -> DataFrame:
     return stream.join(dim, stream.user_id == dim.key, "left")
 
 
+def marked(t: DataFrame, markers: DataFrame, late: str = "1 hour", span: str = "12 hours") -> DataFrame:
+    """Touches joined with their table's checkpoint markers (marker_table, marker_ts, checkpoint) that follow within a span; both are streams."""
+    left, right = t.withWatermark("ts", late), markers.withWatermark("marker_ts", late)
+    return left.join(right, F.expr(f"table_id = marker_table AND marker_ts >= ts AND marker_ts < ts + INTERVAL {span}"))
+
+
 class LastVersion(StatefulProcessor):
     """Keeps a key's live version; a touch of a later interval emits it with its death."""
 
@@ -86,14 +92,19 @@ def deaths(t: DataFrame) -> DataFrame:
     return t.drop("ts").groupBy("table_id", "key").transformWithStateInPandas(LastVersion(), outputStructType=DEAD, outputMode="append", timeMode="none")
 
 
-def grow(t: DataFrame, path: str, checkpoint: str, available_now: bool = True):
+def grow(t: DataFrame, path: str, checkpoint: str, available_now: bool = True, late: str = "own"):
     """Starts a query that appends each batch's versions of touches under path/batch=<id>.
 
     A batch that is run again overwrites its own folder, so restarts leave the same grid. Extraction
-    is by reading: ``grown`` folds the batches of an interval and pulls versions out.
+    is by reading: ``grown`` folds the batches of an interval and pulls versions out. late: touches of
+    intervals before the newest of earlier batches stay in their ``own``, or go to that one (``next``).
     """
 
     def put(batch: DataFrame, batch_id: int) -> None:
+        if late == "next" and batch_id:
+            spark = batch.sparkSession
+            before = spark.read.parquet(*[f"{path}/batch={i}" for i in range(batch_id)]).agg(F.max("col")).first()[0]
+            batch = batch.withColumn("col", F.greatest("col", F.lit(before).cast("bigint")))
         d = batch.groupBy("table_id", "col", "key").agg(F.max_by("val", "ord").alias("val"), F.max("ord").alias("ord"))
         d.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
 

@@ -61,6 +61,11 @@ def test_waves_equal_replay(toy, stages):
     assert found(grid.layout_waves(toy, cfg)) == found(grid.layout_selective(toy, cfg).select(*grid.VERSIONS))
 
 
+def test_large_shards_go_by_waves(toy):
+    cfg = GridConfig(r_bp=3000, shards=2)
+    assert found(grid.layout_selective(toy, cfg, replay_rows=3)) == found(grid.layout_selective(toy, cfg).select(*grid.VERSIONS))
+
+
 def test_insert_equals_window(toy):
     assert found(grid.replay(toy)) == found(grid.layout_full(toy))
 

@@ -64,6 +64,25 @@ def test_stream_equals_batch_over_a_restart(spark, sf, files, tmp_path):
     assert found(stream.grown(spark, str(tmp_path / "out"))) == found(grid.layout_full(deltas(spark, sf, "user")))
 
 
+def test_late_touches_can_go_to_the_open_interval(spark, tmp_path):
+    kind = "event_id bigint, ts timestamp, user_id bigint, event_type string, value double, props string"
+    for i, ids in enumerate([[0, 15], [3, 25]]):
+        spark.createDataFrame([(k, None, 1, "x", float(k), "{}") for k in ids], kind).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        t = stream.touches(stream.events(spark, str(tmp_path / "in"), 10), 1)
+        stream.grow(t, str(tmp_path / "out"), str(tmp_path / "check"), late="next").awaitTermination()
+    got = stream.grown(spark, str(tmp_path / "out")).orderBy("col").collect()
+    assert [(r.col, r.died, r.val) for r in got] == [(0, 1, 0), (1, 2, 1500), (2, None, 2500)]
+
+
+def test_touches_meet_the_next_checkpoint(spark, files, tmp_path):
+    e = stream.events(spark, files, 4)
+    t = stream.touches(e, 1)
+    marks = stream.events(spark, files, 4).where("event_id % 100 = 99").select(F.lit("user").alias("marker_table"), F.col("ts").alias("marker_ts"), F.expr("event_id div 100").alias("checkpoint"))
+    q = stream.marked(t, marks).writeStream.format("memory").queryName("marked").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert spark.table("marked").where("marker_ts < ts").isEmpty() and spark.table("marked").count() > 0
+
+
 def test_state_store_emits_dead_versions(spark, sf, files, tmp_path):
     old = spark.conf.get("spark.sql.streaming.stateStore.providerClass")
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
