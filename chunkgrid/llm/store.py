@@ -25,12 +25,29 @@ def fresh_path(spark: SparkSession, what: str) -> str:
     return f"{shared_dir(spark).rstrip('/')}/{what}-{uuid.uuid4().hex}"
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Writes df to the shared folder and goes on from there; Spark's cleaner removes it."""
+def cut(df: DataFrame, narrow: bool = False) -> DataFrame:
+    """Writes df to the shared folder and goes on from there; Spark's cleaner removes it.
+
+    narrow: rows of a few numbers, written in a few files for each core.
+    """
     shared_dir(df.sparkSession)
+    if narrow:
+        df = df.coalesce(4 * df.sparkSession.sparkContext.defaultParallelism)
     return df.checkpoint(eager=True)
 
 
+#: Rows of an Arrow batch: texts come to Python in batches of a few MB, which bounds a worker's memory.
+BATCH_ROWS = 1000
+
+
+def lean(df: DataFrame) -> DataFrame:
+    """df, its session set to batches of at most BATCH_ROWS rows."""
+    conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(key)) <= BATCH_ROWS:
+        conf.set(key, str(BATCH_ROWS))
+    return df
+
+
 def fs_of(spark: SparkSession, path: str):
     """Hadoop's file system of a path, and the path as Hadoop's object."""
     jvm = spark._jvm
