@@ -51,7 +51,7 @@ def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
     Links with a null end and links to oneself join nothing.
     """
     links = links.select(F.col("a").cast("bigint").alias("a"), F.col("b").cast("bigint").alias("b")).where("a <> b")
-    links = cut(links.mapInArrow(_thin, "a bigint, b bigint").distinct())
+    links = cut(links.mapInArrow(_thin, "a bigint, b bigint").distinct(), narrow=True)
     seen = None
     for _ in range(most_rounds):
         both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
@@ -59,7 +59,7 @@ def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
         large = both.where("b > a").join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
         small = large.groupBy("a").agg(F.min("b").alias("m"))
         low2 = large.join(small, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        links = cut(low2.unionByName(small.select("a", F.col("m").alias("b"))).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct())
+        links = cut(low2.unionByName(small.select("a", F.col("m").alias("b"))).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct(), narrow=True)
         now = tuple(links.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
         if now == seen:
             return links.select(F.col("a").alias("node"), F.col("b").alias("label"))

@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 
 from chunkgrid.llm import bytetext
 from chunkgrid.llm.components import components, star_links
-from chunkgrid.llm.store import cut
+from chunkgrid.llm.store import cut, lean
 
 NGRAM = 5
 THRESHOLD = 0.8
@@ -103,7 +103,7 @@ def sketches(docs: DataFrame, ngram: int, trees: int, depth: int) -> DataFrame:
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(len(keys) + 1, dtype=np.int32) * trees), pa.array(keys.ravel()))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, end - first), pa.array(sequence_hashes(words, place)), pa.array(np.diff(place).astype(np.int64)), lists], ["doc_id", "node", "n_words", "keys"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, node bigint, n_words bigint, keys array<bigint>")
+    return lean(docs).select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, node bigint, n_words bigint, keys array<bigint>")
 
 
 def overlaps(sets: list[np.ndarray], rows: np.ndarray, columns: np.ndarray) -> np.ndarray:
@@ -222,7 +222,7 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, ngram: int =
     tentative = tentative.unionByName(tentative.select(F.col("label").alias("node"), "label").distinct())
     active = nodes.drop("keys").join(tentative.withColumnRenamed("label", "comp"), "node")
     sizes = active.groupBy("comp").agg(F.greatest(F.ceil(F.sum("n_words") / TILE_NGRAMS), F.ceil(F.count("*") / TILE_DOCS)).alias("chunks"))
-    active = cut(active.join(sizes, "comp").select("rep", "node", "copies", "comp", "chunks"))
+    active = cut(active.join(sizes, "comp").select("rep", "node", "copies", "comp", "chunks"), narrow=True)
 
     whole = docs.join(active, docs.doc_id == active.rep).select("doc_id", "text", "node", "copies", "comp", "chunks")
     grams = whole.mapInArrow(_gram_sets(ngram), "node bigint, copies bigint, comp bigint, chunks bigint, grams array<bigint>")
@@ -248,7 +248,7 @@ def representatives(docs: DataFrame, classes: DataFrame) -> DataFrame:
     Of rows that repeat a doc_id and a text one stays.
     """
     kept = classes.where("doc_id = class_id").groupBy("doc_id").agg(F.count("*").alias("rows"))
-    kept = cut(kept)
+    kept = cut(kept, narrow=True)
     out = docs.join(kept.select("doc_id"), "doc_id", "left_semi")
     if not kept.where("rows > 1").isEmpty():
         out = out.dropDuplicates(["doc_id", "text"])

@@ -18,7 +18,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from chunkgrid.llm import bytetext
-from chunkgrid.llm.store import cut
+from chunkgrid.llm.store import cut, lean
 
 #: Fixed values of the contract: the share that is held out.
 FOLDS, HELD_OUT = 7, 2
@@ -223,7 +223,7 @@ def scores(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataF
     unknown. Words are told apart by 64-bit hashes.
     """
     spark, kind = docs.sparkSession, docs.schema[doc_id].dataType.simpleString()
-    docs = docs.select(F.col(doc_id).alias("doc_id"), held_out(doc_id).alias("held_out"), F.col(text).alias("text"))
+    docs = lean(docs).select(F.col(doc_id).alias("doc_id"), held_out(doc_id).alias("held_out"), F.col(text).alias("text"))
     train = docs.where("NOT held_out")
     totals = cut(word_totals(train))
     known = vocabulary(totals)

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from chunkgrid.llm import bytetext
-from chunkgrid.llm.store import cut
+from chunkgrid.llm.store import cut, lean
 
 BLOCK_WORDS = 1024
 WEIGHTS = (5, 2, 1)
@@ -41,7 +41,7 @@ def word_counts(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", sou
             sizes = [np.diff(bytetext.word_spans(part, at)[2]) for _, _, part, at in bytetext.chunks(data, offsets)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(np.concatenate([np.zeros(0, np.int64), *sizes]), pa.int64())], ["doc_id", "source", "size"])
 
-    return docs.select(doc_id, text, source).mapInArrow(count, f"doc_id {kind}, source string, size bigint")
+    return lean(docs).select(doc_id, text, source).mapInArrow(count, f"doc_id {kind}, source string, size bigint")
 
 
 def targets(sizes: list[int], growth: float = GROWTH, weights=WEIGHTS, repeat: float = REPEAT) -> list[float]:
@@ -185,7 +185,7 @@ def mixed_documents(docs: DataFrame, m: Mix) -> DataFrame:
     match = F.col("doc_id").eqNullSafe(F.col("_id"))
     if repeated:
         match = match & (F.col("_size") == F.col("size"))
-    out = whole.join(turns, match).select(*docs.columns, "_words").mapInArrow(_heads, docs.schema)
+    out = lean(whole).join(turns, match).select(*docs.columns, "_words").mapInArrow(_heads, docs.schema)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else out
 
 

@@ -21,6 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from chunkgrid.llm import bytetext
+from chunkgrid.llm.store import lean
 from chunkgrid.llm.tokens import Known
 
 WINDOW = 1024
@@ -28,7 +29,7 @@ END_ID = 0
 #: Windows that are packed and balanced together.
 POOL = 512
 GROUP = 8
-CHUNK_BYTES = 1 << 20
+CHUNK_BYTES = 1 << 19
 KNOWN_MOST = 1_000_000
 SCHEMA = "start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint, sequence_tokens bigint, step_group bigint"
 
@@ -241,7 +242,7 @@ def pack(docs: DataFrame, path: str, doc_id: str = "doc_id", text: str = "text",
                     yield out(packer.settle())
         yield out(packer.settle(last=True))
 
-    return docs.select(doc_id, text).mapInArrow(run, f"doc_id {kind}, {SCHEMA}")
+    return lean(docs).select(doc_id, text).mapInArrow(run, f"doc_id {kind}, {SCHEMA}")
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from chunkgrid.llm import bytetext
-from chunkgrid.llm.store import cut
+from chunkgrid.llm.store import lean
 
 #: The symbols that are counted, and the hard rules.
 SYMBOLS = "#*$%&|<>"
@@ -119,7 +119,7 @@ def statistics(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> D
             yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(c) for c in columns]], ["doc_id", *names])
 
     kind = docs.schema[doc_id].dataType.simpleString()
-    return docs.select(doc_id, text).mapInArrow(run, f"doc_id {kind}, " + ", ".join(f"{c} bigint" for c in names))
+    return lean(docs).select(doc_id, text).mapInArrow(run, f"doc_id {kind}, " + ", ".join(f"{c} bigint" for c in names))
 
 
 def features(s: dict[str, np.ndarray]) -> np.ndarray:
@@ -255,8 +255,7 @@ def quality(docs: DataFrame, labels: DataFrame) -> DataFrame:
     Null and empty texts have no words and fail the base rule; repeated rows are judged alike;
     without labels every score is the prior, one half.
     """
-    stats = cut(statistics(docs))
-    return judge(stats, fit_on_labels(stats, labels))
+    return judge(statistics(docs), fit_on_documents(docs, labels))
 
 
 def fit_on_documents(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Trees:
@@ -279,7 +278,7 @@ def kept_documents(docs: DataFrame, trees: Trees, keep_at: float = KEEP_AT) -> D
                 masks.append(~failed & (shared.value.chance(features(s)) >= keep_at))
             yield batch.filter(pa.array(np.concatenate(masks)))
 
-    return docs.mapInArrow(run, docs.schema)
+    return lean(docs).mapInArrow(run, docs.schema)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

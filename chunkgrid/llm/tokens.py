@@ -16,11 +16,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from chunkgrid.llm import bytetext
+from chunkgrid.llm.store import lean
 
 LIMIT = 4096
-CHUNK_BYTES = 1 << 20
+CHUNK_BYTES = 1 << 19
 #: A worker forgets its pre-tokens beyond so many.
-KNOWN_MOST = 2_000_000
+KNOWN_MOST = 1_000_000
 NONE = np.iinfo(np.int64).max
 MARK = "▁"  # stands for a space
 
@@ -215,7 +216,7 @@ def token_counts(docs: DataFrame, path: str, doc_id: str = "doc_id", text: str =
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(offsets), pa.int64()), pa.array(n)], ["doc_id", "n_bytes", "n_tokens"])
 
     kind = docs.schema[doc_id].dataType.simpleString()
-    out = docs.select(doc_id, text).mapInArrow(run, f"doc_id {kind}, n_bytes bigint, n_tokens bigint")
+    out = lean(docs).select(doc_id, text).mapInArrow(run, f"doc_id {kind}, n_bytes bigint, n_tokens bigint")
     return out.withColumn("over_limit", F.col("n_tokens") > limit)
 
 
