@@ -65,8 +65,19 @@ class Pieces:
         for level, n in held.items():
             self.tied[level] = n > 1
         many = [p for p in score if len(p) > 1]
-        self.cut_spaces = not any(MARK in p.lstrip(MARK) for p in many)
-        self.cut_lines = not any("\n" in p for p in many)
+        #: Whether a text may be cut between two bytes: no entry holds the two characters side by side.
+        cuts = np.ones((256, 256), bool)
+        cuts[128:] = cuts[:, 128:] = False
+        for p in many:
+            q = p.replace(MARK, " ")
+            for a, b in zip(q, q[1:], strict=False):
+                if max(a, b) < "\x80":
+                    cuts[ord(a), ord(b)] = False
+        if not any(MARK in p.lstrip(MARK) for p in many):
+            cuts[128:, 0x20] = True
+        if not any("\n" in p for p in many):
+            cuts[128:, 0x0A] = cuts[0x0A, 128:] = True
+        self.cuts = cuts.ravel()
 
     def pairs(self, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Rank of each pair (NONE if it can't be merged) and its place in the rules."""
@@ -119,24 +130,47 @@ class Pieces:
 
 
 class Known:
-    """Sorted hashes with a value each, kept by a worker."""
+    """Hashes with a number each, kept by a worker in an open-addressed table of numpy arrays."""
 
     def __init__(self, most: int = KNOWN_MOST):
-        self.most, self.keys, self.values = most, np.zeros(0, np.uint64), np.zeros(0, np.int64)
-
-    def find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Where sorted keys stand, and whether they are there."""
-        at = np.searchsorted(self.keys, keys)
-        there = np.zeros(len(keys), bool)
-        inside = at < len(self.keys)
-        there[inside] = self.keys[at[inside]] == keys[inside]
-        return at, there
+        self.most = most
+        self.bits = max(4, int(2 * most - 1).bit_length())
+        self.clear()
+
+    def clear(self) -> None:
+        self.count = 0
+        self.keys, self.values = np.zeros(1 << self.bits, np.uint64), np.zeros(1 << self.bits, np.int64)
+
+    def _first(self, keys: np.ndarray) -> np.ndarray:
+        return (keys >> np.uint64(64 - self.bits)).astype(np.int64)
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """The number of each key, -1 if it isn't there."""
+        out = np.full(len(keys), -1, np.int64)
+        at, slot = np.arange(len(keys)), self._first(keys)
+        while len(at):
+            held = self.keys[slot]
+            hit = held == keys[at]
+            out[at[hit]] = self.values[slot[hit]]
+            on = ~hit & (held != 0)
+            at, slot = at[on], (slot[on] + 1) & ((1 << self.bits) - 1)
+        return out
 
     def add(self, keys: np.ndarray, values: np.ndarray) -> None:
-        if len(self.keys) + len(keys) > self.most:
-            self.keys, self.values = self.keys[:0], self.values[:0]
-        at = np.searchsorted(self.keys, keys)
-        self.keys, self.values = np.insert(self.keys, at, keys), np.insert(self.values, at, values)
+        """keys: different from each other and not there yet. Beyond ``most`` all others are forgotten first, and more than that are not kept."""
+        if self.count + len(keys) > self.most:
+            self.clear()
+            keys, values = keys[: self.most], values[: self.most]
+        keep = keys != 0  # 0 marks a free slot
+        keys, values = keys[keep], values[keep]
+        self.count += len(keys)
+        at, slot = np.arange(len(keys)), self._first(keys)
+        while len(at):
+            free = self.keys[slot] == 0
+            self.keys[slot[free]] = keys[at[free]]
+            won = self.keys[slot] == keys[at]
+            self.values[slot[won]] = values[at[won]]
+            at, slot = at[~won], (slot[~won] + 1) & ((1 << self.bits) - 1)
 
 
 @lru_cache(maxsize=2)
@@ -167,35 +201,27 @@ def count_tokens(model: Pieces, known: Known, data: np.ndarray, offsets: np.ndar
         return np.zeros(len(offsets) - 1, np.int64)
     opens = np.zeros(n + 1, bool)
     opens[offsets] = True
-    if model.cut_spaces:
-        space = data == 0x20
-        opens[1:n] |= space[1:] & ~space[:-1]
-    if model.cut_lines:
-        line = data == 0x0A
-        opens[:n] |= line
-        opens[1:] |= line
+    opens[1:n] |= model.cuts[data[:-1].astype(np.uint16) << 8 | data[1:]]
     starts = np.flatnonzero(opens[:n])
     ends = np.append(starts[1:], n)
     keys = bytetext.spans(bytetext.prefix(data), starts, ends)
-    unique, first, back = np.unique(keys, return_index=True, return_inverse=True)
-    at, there = known.find(unique)
-    values = np.zeros(len(unique), np.int64)
-    values[there] = known.values[at[there]]
-    if not there.all():
-        new = np.flatnonzero(~there)
-        s, e = starts[first[new]], ends[first[new]]
+    values = known.find(keys)
+    missing = np.flatnonzero(values < 0)
+    if len(missing):
+        new, first, back = np.unique(keys[missing], return_index=True, return_inverse=True)
+        s, e = starts[missing[first]], ends[missing[first]]
         sizes = e - s
         base = np.concatenate([[0], np.cumsum(sizes)])
         joined = data[np.repeat(s - base[:-1], sizes) + np.arange(base[-1])]
         codes = np.frombuffer(joined.tobytes().decode("utf-8", "replace").encode("utf-32-le"), np.uint32)
         heads = np.concatenate([[0], np.cumsum((joined & 0xC0) != 0x80)])
-        if heads[-1] == len(codes):
-            codes = np.where(codes == 0x20, ord(MARK), codes)
-            values[new] = model.count(codes, heads[base])
-        else:
+        if heads[-1] != len(codes):
             raise ValueError("a text isn't valid UTF-8")
-        known.add(unique[new], values[new])
-    sums = np.concatenate([[0], np.cumsum(values[back])])
+        codes = np.where(codes == 0x20, ord(MARK), codes)
+        counts = model.count(codes, heads[base])
+        known.add(new, counts)
+        values[missing] = counts[back]
+    sums = np.concatenate([[0], np.cumsum(values)])
     at = np.searchsorted(starts, offsets)
     return sums[at[1:]] - sums[at[:-1]]
 
