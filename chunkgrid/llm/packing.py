@@ -34,11 +34,18 @@ KNOWN_MOST = 1_000_000
 SCHEMA = "start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint, sequence_tokens bigint, step_group bigint"
 
 
+SPECIAL = b"<|endoftext|>"
+_ALNUM, _MARK = np.zeros(256, bool), np.zeros(256, bool)
+_ALNUM[[c for c in range(128) if chr(c).isalnum()]] = True
+_MARK[[c for c in range(33, 127) if not chr(c).isalnum()]] = True
+
+
 class Encoder:
     """Ids of whole texts by a byte-level BPE of the tokenizers library, pre-tokens remembered.
 
-    A text is cut where a run of ASCII white space begins, which no pre-token of this pattern spans;
-    texts that hold other white space are encoded whole.
+    A text is cut where a run of ASCII white space begins, and between an ASCII letter or digit and
+    the mark after it, which no pre-token of this pattern spans (the special token does: where it
+    occurs marks don't cut). Texts that hold other white space are encoded whole.
     """
 
     def __init__(self, path: str):
@@ -54,8 +61,6 @@ class Encoder:
 
     def _remember(self, keys: np.ndarray, texts: list[str]) -> np.ndarray:
         """Numbers of newly encoded pre-tokens."""
-        if self.count + len(texts) > KNOWN_MOST:
-            raise OverflowError
         found = [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
         sizes = np.fromiter(map(len, found), np.int64, len(found))
         flat = np.fromiter((i for ids in found for i in ids), np.uint32, int(sizes.sum()))
@@ -71,7 +76,8 @@ class Encoder:
         return new
 
     def _forget(self) -> None:
-        self.known, self.used, self.count = Known(KNOWN_MOST), 0, 0
+        self.known.clear()
+        self.used = self.count = 0
 
     def encode(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """All ids and the n+1 offsets of the texts among them."""
@@ -81,6 +87,9 @@ class Encoder:
         blank = bytetext.BLANK[data]
         opens = np.zeros(n + 1, bool)
         opens[1:n] = blank[1:] & ~blank[:-1]
+        whole = data.tobytes()
+        if SPECIAL not in whole:
+            opens[1:n] |= _MARK[data[1:]] & _ALNUM[data[:-1]]
         lead = np.flatnonzero((data == 0xC2) | (data == 0xE1) | (data == 0xE2) | (data == 0xE3))
         lead = lead[lead + 1 < n]
         a, b = data[lead], data[lead + 1]
@@ -94,18 +103,15 @@ class Encoder:
         starts = np.flatnonzero(opens[:n])
         ends = np.append(starts[1:], n)
         keys = bytetext.spans(bytetext.prefix(data), starts, ends)
-        unique, first, back = np.unique(keys, return_index=True, return_inverse=True)
-        place, there = self.known.find(unique)
-        if self.count + int((~there).sum()) > KNOWN_MOST:
+        number = self.known.find(keys)
+        missing = np.flatnonzero(number < 0)
+        if self.count + len(missing) > KNOWN_MOST:
             self._forget()
-            place, there = self.known.find(unique)
-        number = np.zeros(len(unique), np.int64)
-        number[there] = self.known.values[place[there]]
-        new = np.flatnonzero(~there)
-        if len(new):
-            whole = data.tobytes()
-            number[new] = self._remember(unique[new], [whole[s:e].decode("utf-8", "replace") for s, e in zip(starts[first[new]].tolist(), ends[first[new]].tolist(), strict=True)])
-        number = number[back]
+            number[:], missing = -1, np.arange(len(keys))
+        if len(missing):
+            new, first, back = np.unique(keys[missing], return_index=True, return_inverse=True)
+            at = missing[first]
+            number[missing] = self._remember(new, [whole[s:e].decode("utf-8", "replace") for s, e in zip(starts[at].tolist(), ends[at].tolist(), strict=True)])[back]
         sizes = self.size[number].astype(np.int64)
         base = np.concatenate([[0], np.cumsum(sizes)])
         ids = self.ids[np.repeat(self.at[number] - base[:-1], sizes) + np.arange(base[-1])]
