@@ -10,7 +10,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 from fractions import Fraction
-from math import ceil
+from math import ceil, isqrt
 
 import numpy as np
 import pyarrow as pa
@@ -27,7 +27,8 @@ REPEAT = 2  # a target stops at so many times its source
 #: One row for each source comes to the driver.
 MAX_SOURCES = 1_000_000
 SLOTS_A_CHUNK = 1 << 16
-DOCS_A_BUCKET = 20_000
+#: Documents of a bucket of the shuffled order: at least so many, and the root of their number, so that neither buckets nor their list grow large.
+DOCS_A_BUCKET = 1024
 GOLDEN = (5**0.5 - 1) / 2
 
 
@@ -120,7 +121,8 @@ def mix(docs: DataFrame, growth: float = GROWTH, weights=WEIGHTS, repeat: float
     take = [min(round(t), repeat * r.size) for t, r in zip(goal, rows, strict=True)]
     need = [ceil(t / block) for t in take]
     known = spark.createDataFrame([(i, r.source, r.size, goal[i], int(take[i])) for i, r in enumerate(rows)], "src bigint, source string, source_size bigint, target double, take bigint")
-    buckets = max(1, ceil(sum(r.docs for r in rows) / DOCS_A_BUCKET))
+    total = sum(r.docs for r in rows)
+    buckets = max(1, ceil(total / max(DOCS_A_BUCKET, isqrt(total))))
 
     placed = sized.join(F.broadcast(known), sized.source.eqNullSafe(known.source)).select("doc_id", sized.source, "src", "size", "source_size", "target", "take", F.xxhash64(F.lit(seed), "doc_id").alias("h"))
     placed = placed.withColumn("bucket", F.pmod("h", F.lit(buckets)))
