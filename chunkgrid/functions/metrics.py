@@ -15,6 +15,13 @@ def device_profile(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame([(k, *v) for k, v in DEVICES.items()], "device string, seq_wr double, seq_rd double, rand_wr double, rand_rd double")
 
 
+def on_devices(df: DataFrame) -> DataFrame:
+    """Each row of df once for each device, with its bandwidths."""
+    names = ["device", "seq_wr", "seq_rd", "rand_wr", "rand_rd"]
+    devices = F.array(*[F.struct(*[F.lit(v).alias(n) for n, v in zip(names, (k, *values), strict=True)]) for k, values in DEVICES.items()])
+    return df.withColumn("on", F.explode(devices)).select(*df.columns, *[f"on.{n}" for n in names])
+
+
 def loads(d: DataFrame, layout: DataFrame) -> DataFrame:
     """(strategy, table_id, c, rows, files, dups): what each strategy loads to recover c."""
     distinct = recovery.differential_profile(d).withColumnRenamed("rows", "keys")
@@ -32,8 +39,7 @@ def _seconds(c, name: str):
 
 def recovery_model(counters: DataFrame, row_bytes: int) -> DataFrame:
     """Modelled seconds of each recovery on each device: sequential bytes, random blocks, deserialization, dropping duplicates."""
-    device = device_profile(counters.sparkSession)
-    x = counters.crossJoin(F.broadcast(device))
+    x = on_devices(counters)
     io = F.col("rows") * row_bytes / (F.col("seq_rd") * 1e6) + F.col("files") * BLOCK_BYTES / (F.col("rand_rd") * 1e6)
     cpu = (F.col("rows") * DESER_NS + F.col("dups") * DEDUP_NS) / 1e9
     return x.select("device", "strategy", "table_id", "c", _seconds(io, "io_s"), _seconds(cpu, "cpu_s"), _seconds(io + cpu, "total_s"))
@@ -51,7 +57,7 @@ def writes(d: DataFrame, log: DataFrame) -> DataFrame:
 
 
 def construction_model(w: DataFrame, row_bytes: int) -> DataFrame:
-    x = w.crossJoin(F.broadcast(device_profile(w.sparkSession)))
+    x = on_devices(w)
     s = lambda c: F.col(c) * row_bytes / (F.col("seq_wr") * 1e6)
     return x.select("device", "strategy", "table_id", "c", _seconds(s("g2c_rows"), "g2c_s"), _seconds(s("c2s_rows"), "c2s_s"))
 
@@ -85,8 +91,10 @@ def compare(counters: DataFrame, against: str = "grid") -> DataFrame:
 
 def state_diff(a: DataFrame, b: DataFrame) -> DataFrame:
     """(only_a, only_b): rows of one state that the other lacks; both 0 if recovery is exact."""
-    left = a.exceptAll(b).agg(F.count("*").alias("only_a"))
-    return left.crossJoin(b.exceptAll(a).agg(F.count("*").alias("only_b")))
+    zero = F.lit(0).cast("bigint")
+    left = a.exceptAll(b).agg(F.count("*").alias("only_a")).select("only_a", zero.alias("only_b"))
+    right = b.exceptAll(a).agg(F.count("*").alias("only_b")).select(zero.alias("only_a"), "only_b")
+    return left.unionByName(right).agg(F.sum("only_a").alias("only_a"), F.sum("only_b").alias("only_b"))
 
 
 def forecast_error(profile: DataFrame) -> DataFrame:
