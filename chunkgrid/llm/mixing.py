@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from chunkgrid.llm import bytetext
-from chunkgrid.llm.store import cut, lean
+from chunkgrid.llm.store import cut, lean, spare
 
 BLOCK_WORDS = 1024
 WEIGHTS = (5, 2, 1)
@@ -157,18 +157,21 @@ def taken(m: Mix) -> DataFrame:
     return out.select("doc_id", "size", "source_size", "target", "taken")
 
 
-def _heads(batches):
-    """Rows whose text is cut after its first _words words; null leaves it whole."""
-    for batch in batches:
-        data, offsets = bytetext.raw(batch.column("text"))
-        texts, most = batch.column("text").to_pylist(), batch.column("_words").to_pylist()
-        for first, end, part, at in bytetext.chunks(data, offsets):
-            _, ends, place = bytetext.word_spans(part, at)
-            for t in range(first, end):
-                if most[t] is not None:
-                    texts[t] = part[at[t - first] : ends[place[t - first] + most[t] - 1]].tobytes().decode("utf-8", "replace")
-        i = batch.schema.get_field_index("text")
-        yield batch.set_column(i, "text", pa.array(texts, batch.column(i).type)).drop_columns(["_words"])
+def _heads(column: str):
+    """Rows whose text is cut after as many words as the column says; null leaves it whole."""
+    return lambda batches: (_head(batch, column) for batch in batches)
+
+
+def _head(batch: pa.RecordBatch, column: str) -> pa.RecordBatch:
+    data, offsets = bytetext.raw(batch.column("text"))
+    texts, most = batch.column("text").to_pylist(), batch.column(column).to_pylist()
+    for first, end, part, at in bytetext.chunks(data, offsets):
+        _, ends, place = bytetext.word_spans(part, at)
+        for t in range(first, end):
+            if most[t] is not None:
+                texts[t] = part[at[t - first] : ends[place[t - first] + most[t] - 1]].tobytes().decode("utf-8", "replace")
+    i = batch.schema.get_field_index("text")
+    return batch.set_column(i, "text", pa.array(texts, batch.column(i).type)).drop_columns([column])
 
 
 def mixed_documents(docs: DataFrame, m: Mix) -> DataFrame:
@@ -178,16 +181,17 @@ def mixed_documents(docs: DataFrame, m: Mix) -> DataFrame:
     text of one of them. n_chars, if there, is set to the text's length.
     """
     turns = m.pieces.groupBy("doc_id", "src", "start", "epoch", "size").agg(F.max("last").alias("last"))
-    turns = turns.select(F.col("doc_id").alias("_id"), "size", F.when(F.col("last") < F.col("size"), F.col("last")).alias("_words"))
+    key, most, size, own = (spare(docs, n) for n in ("_id", "_words", "_taken_size", "_size"))
+    turns = turns.select(F.col("doc_id").alias(key), F.col("size").alias(size), F.when(F.col("last") < F.col("size"), F.col("last")).alias(most))
     repeated = not m.documents.groupBy("doc_id").count().where("count > 1").isEmpty()
     whole = docs
     if repeated:
         sizes = F.size(F.regexp_extract_all(F.coalesce("text", F.lit("")), F.lit(r"[^\x20\x09-\x0D]+"), F.lit(0)))
-        whole = docs.withColumn("_size", sizes.cast("bigint")).dropDuplicates(["doc_id", "_size"])
-    match = F.col("doc_id").eqNullSafe(F.col("_id"))
+        whole = docs.withColumn(own, sizes.cast("bigint")).dropDuplicates(["doc_id", own])
+    match = whole["doc_id"].eqNullSafe(turns[key])
     if repeated:
-        match = match & (F.col("_size") == F.col("size"))
-    out = lean(whole).join(turns, match).select(*docs.columns, "_words").mapInArrow(_heads, docs.schema)
+        match = match & (whole[own] == turns[size])
+    out = lean(whole).join(turns, match).select(*docs.columns, most).mapInArrow(_heads(most), docs.schema)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else out
 
 

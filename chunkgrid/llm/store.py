@@ -36,6 +36,14 @@ def cut(df: DataFrame, narrow: bool = False) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def spare(df: DataFrame, name: str) -> str:
+    """The name, with underscores before it until no column of df has it."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name = "_" + name
+    return name
+
+
 #: Rows of an Arrow batch: texts come to Python in batches of a few MB, which bounds a worker's memory.
 BATCH_ROWS = 1000
 

@@ -232,3 +232,16 @@ def test_pipeline_stages(spark, sf):
             assert not [(a, b) for a in s for b in s if a < b and 9 * len(s[a] & s[b]) >= 4 * (len(s[a]) + len(s[b]))]
     assert seen[1] < seen[0] and seen[2] <= seen[1]
     assert p.run(spark, sf).count() > 0
+
+
+def test_stages_take_columns_of_any_name(spark, planted):
+    odd = ["spans", "_spans", "_doc", "size", "_size", "_id", "_words", "_taken_size", "node", "keys", "comp", "start", "src", "rank", "n_words", "score", "kept"]
+    rows = [(*r, *range(len(odd))) for r in planted[0]] + [(*planted[0][5], *range(len(odd)))]
+    df = spark.createDataFrame(rows, DOCS + "".join(f", {c} int" for c in odd))
+    from chunkgrid.llm import mixing, quality
+
+    labels = spark.createDataFrame([(1, 1, 0), (2, 0, 0)], "doc_id bigint, quality int, toxic int")
+    outs = [quality.kept_documents(df, quality.fit_on_documents(df, labels)), jaccard.representatives(df, jaccard.near_duplicates(df)), passages.without_passages(df, passages.shared_passages(df)), mixing.mixed_documents(df, mixing.mix(df, block=16))]
+    for out in outs:
+        assert out.columns == df.columns and out.count() > 0
+        assert {tuple(r[c] for c in odd) for r in out.collect()} == {tuple(range(len(odd)))}
