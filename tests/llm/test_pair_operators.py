@@ -214,6 +214,23 @@ def test_passages_are_cut_from_the_text(spark, planted):
             assert spans[i] or out[i] == t
 
 
+def covered(spark, documents, doc_id):
+    """Words of a document that are in its passages."""
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in documents.items()], "doc_id bigint, text string").repartition(3)
+    return {k for r in passages.shared_passages(df).where(f"doc_id = {doc_id}").collect() for k in range(r.start, r.end)}
+
+
+def test_passages_whose_parts_were_seen_before(spark):
+    rnd, vocab = random.Random(21), vocabulary(seed=6)
+    some = lambda n: [rnd.choice(vocab) for _ in range(n)]
+    a, b = some(30), some(30)
+    documents = {1: some(20) + a + some(30), 2: some(20) + b + some(30), 3: some(40) + a + b + some(20), 4: some(33) + a + b + some(40)}
+    assert covered(spark, documents, 4) >= set(range(33, 93))
+    # lines seen one by one, before and between
+    documents = {1: a + some(30), 2: b + some(30), 3: a + b, 5: a + some(30), 6: b + some(30), 7: some(11) + a + b + some(40)}
+    assert covered(spark, documents, 7) >= set(range(11, 71))
+
+
 def test_pipeline_stages(spark, sf):
     pytest.importorskip("chunkgrid._tokenizer_assets")
     import corpus_pipeline as p
