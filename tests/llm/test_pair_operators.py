@@ -231,6 +231,25 @@ def test_passages_whose_parts_were_seen_before(spark):
     assert covered(spark, documents, 7) >= set(range(11, 71))
 
 
+def test_passages_of_repeated_lines(spark):
+    rnd, vocab = random.Random(22), vocabulary(seed=7)
+    some = lambda n: [rnd.choice(vocab) for _ in range(n)]
+    rows, want = {}, {}
+    for k, (period, n) in enumerate((p, n) for p in (5, 8, 11, 12, 13, 15, 18, 20, 25, 37, 49, 50, 60) for n in (60, 150)):
+        run = (some(period) * n)[:n]
+        rows |= {2 * k: some(40) + run + some(30), 2 * k + 1: some(25) + run + some(50)}
+        want[2 * k + 1] = set(range(25, 25 + n))
+    for period in (7, 15, 30):  # more turns than the other document has
+        k, line = len(rows), some(period)
+        rows |= {k: some(40) + (line * 60)[:75] + some(30), k + 1: some(25) + (line * 60)[:300] + some(50)}
+        want[k + 1] = set(range(35, 315))
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in rows.items()], "doc_id bigint, text string").repartition(3)
+    got = defaultdict(set)
+    for r in passages.shared_passages(df).collect():
+        got[r.doc_id] |= set(range(r.start, r.end))
+    assert all(got[i] >= w for i, w in want.items())
+
+
 def test_pipeline_stages(spark, sf):
     pytest.importorskip("chunkgrid._tokenizer_assets")
     import corpus_pipeline as p
