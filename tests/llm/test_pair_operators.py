@@ -250,6 +250,21 @@ def test_passages_of_repeated_lines(spark):
     assert all(got[i] >= w for i, w in want.items())
 
 
+def test_passages_with_many_edits(spark):
+    rnd, vocab = random.Random(23), vocabulary(seed=8)
+    some = lambda n: [rnd.choice(vocab) for _ in range(n)]
+    rows, late = {}, defaultdict(set)
+    for step in (5, 6, 8, 10):
+        for _ in range(20):
+            k, run = len(rows), some(100)
+            other = [rnd.choice(vocab) if i % step == step - 1 else w for i, w in enumerate(run)]
+            rows |= {k: some(40) + run + some(30), k + 1: some(25) + other + some(50)}
+            late[step].add(k + 1)
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in rows.items()], "doc_id bigint, text string").repartition(3)
+    got = {r.doc_id for r in passages.shared_passages(df).collect()}
+    assert all(len(ids & got) >= 19 for ids in late.values()) and got <= set.union(*late.values())
+
+
 def test_pipeline_stages(spark, sf):
     pytest.importorskip("chunkgrid._tokenizer_assets")
     import corpus_pipeline as p
