@@ -32,17 +32,27 @@ DOCS_A_BUCKET = 1024
 GOLDEN = (5**0.5 - 1) / 2
 
 
+def row_hash(docs: DataFrame):
+    """Hash of all columns of a row, nulls and empty values apart."""
+    parts = []
+    for f in docs.schema.fields:
+        c = docs[f"`{f.name}`"]
+        parts += [c.isNull(), F.to_json(F.struct(c)) if "map<" in f.dataType.simpleString() else c]
+    return F.xxhash64(*parts)
+
+
 def word_counts(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
-    """(doc_id, source, size): words of each whole text."""
+    """(doc_id, source, size, row): words of each whole text, and the row's hash."""
     kind = docs.schema[doc_id].dataType.simpleString()
+    row = spare(docs, "_row")
 
     def count(batches):
         for batch in batches:
             data, offsets = bytetext.raw(batch.column(1))
             sizes = [np.diff(bytetext.word_spans(part, at)[2]) for _, _, part, at in bytetext.chunks(data, offsets)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(np.concatenate([np.zeros(0, np.int64), *sizes]), pa.int64())], ["doc_id", "source", "size"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(np.concatenate([np.zeros(0, np.int64), *sizes]), pa.int64()), batch.column(3)], ["doc_id", "source", "size", "row"])
 
-    return lean(docs).select(doc_id, text, source).mapInArrow(count, f"doc_id {kind}, source string, size bigint")
+    return lean(docs).select(doc_id, text, source, row_hash(docs).alias(row)).mapInArrow(count, f"doc_id {kind}, source string, size bigint, row bigint")
 
 
 def targets(sizes: list[int], growth: float = GROWTH, weights=WEIGHTS, repeat: float = REPEAT) -> list[float]:
@@ -68,9 +78,9 @@ def targets(sizes: list[int], growth: float = GROWTH, weights=WEIGHTS, repeat: f
 
 @dataclass
 class Mix:
-    documents: DataFrame  # doc_id, source, src, size, source_size, target, start: place in the source's stream
+    documents: DataFrame  # doc_id, source, src, row, size, source_size, target, start: place in the source's stream
     schedule: DataFrame  # slot, src, rank
-    pieces: DataFrame  # slot, src, rank, doc_id, start, size, epoch, first, last: words [first, last) of the document
+    pieces: DataFrame  # slot, src, rank, doc_id, row, start, size, epoch, first, last: words [first, last) of the document
 
 
 def _slots(spark: SparkSession, need: list[int], shares: list[float]) -> DataFrame:
@@ -105,7 +115,7 @@ def _slots(spark: SparkSession, need: list[int], shares: list[float]) -> DataFra
 
 
 def mix(docs: DataFrame, growth: float = GROWTH, weights=WEIGHTS, repeat: float = REPEAT, block: int = BLOCK_WORDS, seed: int = 7) -> Mix:
-    """Mixes docs (doc_id, text, source; other columns are not read).
+    """Mixes docs (doc_id, text, source; other columns only tell rows apart).
 
     Sources stand in code point order, null last, and weigh ``weights``, repeating. A null text has
     no words; documents without words are never taken; rows with equal doc_id are separate
@@ -124,12 +134,14 @@ def mix(docs: DataFrame, growth: float = GROWTH, weights=WEIGHTS, repeat: float
     total = sum(r.docs for r in rows)
     buckets = max(1, ceil(total / max(DOCS_A_BUCKET, isqrt(total))))
 
-    placed = sized.join(F.broadcast(known), sized.source.eqNullSafe(known.source)).select("doc_id", sized.source, "src", "size", "source_size", "target", "take", F.xxhash64(F.lit(seed), "doc_id").alias("h"))
+    placed = sized.join(F.broadcast(known), sized.source.eqNullSafe(known.source)).select("doc_id", "row", sized.source, "src", "size", "source_size", "target", "take", F.xxhash64(F.lit(seed), "doc_id").alias("h"))
+    # rows without doc_id are spread by their hashes
+    placed = placed.withColumn("h", F.when(F.col("doc_id").isNull(), F.xxhash64(F.lit(seed), "row")).otherwise(F.col("h")))
     placed = placed.withColumn("bucket", F.pmod("h", F.lit(buckets)))
     totals = placed.groupBy("src", "bucket").agg(F.sum("size").alias("n"))
     before = Window.partitionBy("src").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     totals = totals.select("src", "bucket", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
-    inner = Window.partitionBy("src", "bucket").orderBy("h", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
+    inner = Window.partitionBy("src", "bucket").orderBy("h", "doc_id", "size", "row").rowsBetween(Window.unboundedPreceding, -1)
     placed = placed.withColumn("start", F.coalesce(F.sum("size").over(inner), F.lit(0))).join(totals, ["src", "bucket"])
     placed = placed.withColumn("start", F.col("base") + F.col("start")).drop("base", "bucket", "h")
 
@@ -141,7 +153,7 @@ def mix(docs: DataFrame, growth: float = GROWTH, weights=WEIGHTS, repeat: float
     met = turns.join(slots, ["src", "rank"])
     first = F.greatest(F.col("from"), F.col("rank") * block)
     last = F.least(F.col("to"), (F.col("rank") + 1) * block)
-    pieces = met.select("slot", "src", "rank", "doc_id", "start", "size", "epoch", (first - F.col("from")).alias("first"), (last - F.col("from")).alias("last"))
+    pieces = met.select("slot", "src", "rank", "doc_id", "row", "start", "size", "epoch", (first - F.col("from")).alias("first"), (last - F.col("from")).alias("last"))
     return Mix(placed, slots, pieces)
 
 
@@ -177,20 +189,17 @@ def _head(batch: pa.RecordBatch, column: str) -> pa.RecordBatch:
 def mixed_documents(docs: DataFrame, m: Mix) -> DataFrame:
     """The columns of docs, a row for each time a document is read, its text cut to the words taken.
 
-    Documents that are never taken go. Rows that repeat a doc_id with as many words are read by the
-    text of one of them. n_chars, if there, is set to the text's length.
+    Documents that are never taken go. Every row is read by its own text, whether its doc_id repeats
+    or is null: rows are told apart by a hash of all columns, and rows that are equal in all of them
+    stand for each other. n_chars, if there, is set to the text's length. docs has to be what was mixed.
     """
-    turns = m.pieces.groupBy("doc_id", "src", "start", "epoch", "size").agg(F.max("last").alias("last"))
-    key, most, size, own = (spare(docs, n) for n in ("_id", "_words", "_taken_size", "_size"))
-    turns = turns.select(F.col("doc_id").alias(key), F.col("size").alias(size), F.when(F.col("last") < F.col("size"), F.col("last")).alias(most))
-    repeated = not m.documents.groupBy("doc_id").count().where("count > 1").isEmpty()
-    whole = docs
-    if repeated:
-        sizes = F.size(F.regexp_extract_all(F.coalesce("text", F.lit("")), F.lit(r"[^\x20\x09-\x0D]+"), F.lit(0)))
-        whole = docs.withColumn(own, sizes.cast("bigint")).dropDuplicates(["doc_id", own])
-    match = whole["doc_id"].eqNullSafe(turns[key])
-    if repeated:
-        match = match & (whole[own] == turns[size])
+    turns = m.pieces.groupBy("doc_id", "row", "src", "start", "epoch", "size").agg(F.max("last").alias("last"))
+    key, most, row, own = (spare(docs, n) for n in ("_id", "_words", "_taken_row", "_row"))
+    turns = turns.select(F.col("doc_id").alias(key), F.col("row").alias(row), F.when(F.col("last") < F.col("size"), F.col("last")).alias(most))
+    whole = docs.withColumn(own, row_hash(docs))
+    if not m.documents.groupBy("doc_id", "row").count().where("count > 1").isEmpty():
+        whole = whole.dropDuplicates(["doc_id", own])
+    match = whole["doc_id"].eqNullSafe(turns[key]) & (whole[own] == turns[row])
     out = lean(whole).join(turns, match).select(*docs.columns, most).mapInArrow(_heads(most), docs.schema)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else out
 

@@ -232,6 +232,27 @@ def test_mixed_documents_hold_the_words_taken(spark):
     assert all(r.n_chars == len(r.text) for r in out)
 
 
+def test_mixed_rows_that_share_an_id_keep_their_texts(spark):
+    rows = [(None if i % 3 == 0 else 7 if i % 3 == 1 else i, " ".join(f"w{i}_{k}" for k in range(6)), "en", f"s{i % 2}", 1) for i in range(60)]
+    rows += [rows[0], rows[1], (None, None, "en", "s0", 1), (None, "", None, "s0", 1)]
+    docs = spark.createDataFrame(rows, DOCS).repartition(3)
+    m = mixing.mix(docs, block=4)
+    out = mixing.mixed_documents(docs, m).collect()
+    source = {t: s for _, t, _, s, _ in rows if t}
+    ids = {t: i for i, t, *_ in rows if t}
+    have = Counter()
+    for r in out:
+        whole = next(t for t in source if t.startswith(r.text.split("_")[0] + "_"))
+        assert whole.startswith(r.text) and (r.source, r.doc_id) == (source[whole], ids[whole])
+        have[r.source] += len(WORD.findall(r.text))
+    want = Counter()
+    for r in m.pieces.join(m.documents.select("src", "source").distinct(), "src").collect():
+        want[r.source] += r.last - r.first
+    assert have == want
+    # s1 is taken once at most; s0 more than once and so whole
+    assert {r.text for r in out if r.source == "s0"} >= {t for t, s in source.items() if s == "s0"}
+
+
 def test_mix_of_nothing(empty):
     assert mixing.taken(mixing.mix(empty)).isEmpty()
 
