@@ -1,21 +1,24 @@
 """Vectorised work on the UTF-8 bytes of whole Arrow text columns.
 
-A word is a maximal run of bytes outside 0x20 and 0x09-0x0D. Words are identified by a 64-bit
-polynomial hash of their bytes; equal bytes give equal hashes in every process.
+A word is a maximal run of bytes outside 0x20 and 0x09-0x0D. Words are identified by a 64-bit hash of
+their bytes, the same in every process: spans of up to 8 bytes and equal length never share one, and
+of longer spans every 8 bytes are scrambled on their own, by their place, before they are added up, so
+that no pattern of the bytes makes hashes meet.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
 CHUNK_BYTES = 1 << 19
-_BASE = 0x9E3779B97F4A7C15 | 1
-_MASK = (1 << 64) - 1
+_GOLDEN = np.uint64(0x9E3779B97F4A7C15)
+_SIZE = np.uint64(0xD6E8FEB86659FD93)
+#: Of 8 bytes read little-endian, the first n.
+_FIRST = np.array([(1 << 8 * n) - 1 for n in range(9)], np.uint64)
 
 BLANK = np.zeros(256, bool)
 BLANK[[0x20, *range(0x09, 0x0E)]] = True
@@ -50,27 +53,6 @@ def chunks(data: np.ndarray, offsets: np.ndarray, limit: int = CHUNK_BYTES) -> I
         first = end
 
 
-@lru_cache(maxsize=1)
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """The first n powers of the base and of its inverse, modulo 2^64."""
-
-    def grow(x: int) -> np.ndarray:
-        out = np.ones(n, np.uint64)
-        have = 1
-        while have < n:
-            take = min(have, n - have)
-            out[have : have + take] = out[:take] * np.uint64(pow(x, have, 1 << 64))
-            have += take
-        return out
-
-    return grow(_BASE), grow(pow(_BASE, -1, 1 << 64))
-
-
-def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    p, q = _powers(1 << max(19, int(n).bit_length()))
-    return p, q
-
-
 def mix(h: np.ndarray) -> np.ndarray:
     """Finaliser of the splitmix generator: a bijection that spreads every bit."""
     h = h ^ (h >> np.uint64(30))
@@ -81,18 +63,75 @@ def mix(h: np.ndarray) -> np.ndarray:
     return h
 
 
-def prefix(data: np.ndarray) -> np.ndarray:
-    """n+1 running sums from which ``spans`` takes the hash of any span."""
-    p, _ = powers(len(data) + 1)
-    out = np.zeros(len(data) + 1, np.uint64)
-    np.cumsum((data.astype(np.uint64) + np.uint64(1)) * p[: len(data)], out=out[1:])
+def eights(data: np.ndarray) -> np.ndarray:
+    """At each place the 8 bytes that begin there, read little-endian; zeros follow the end."""
+    padded = np.concatenate([data, np.zeros(8, np.uint8)])
+    return np.ndarray((len(data) + 1,), "<u8", padded.data, strides=(1,))
+
+
+def _rest(starts: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of spans longer than 8 bytes: which they are, where each begins among their further blocks of 8
+    bytes, and of these blocks the place and the number."""
+    long = np.flatnonzero(sizes > 8)
+    more = (sizes[long] - 1) // 8
+    heads = np.concatenate([[0], np.cumsum(more)])
+    number = np.arange(heads[-1]) - np.repeat(heads[:-1], more) + 1
+    return long, heads[:-1], np.repeat(starts[long], more) + 8 * number, number
+
+
+def spans(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Hash of the bytes of each span."""
+    sizes = ends - starts
+    eight = eights(data)
+    h = mix(eight[starts] & _FIRST[np.minimum(sizes, 8)])
+    long, heads, place, number = _rest(starts, sizes)
+    if len(long):
+        left = np.repeat(sizes[long], np.diff(np.append(heads, len(place)))) - 8 * number
+        block = eight[place] & _FIRST[np.minimum(left, 8)]
+        h[long] += np.add.reduceat(mix(block ^ number.astype(np.uint64) * _GOLDEN), heads)
+    return mix(h + sizes.astype(np.uint64) * _SIZE)
+
+
+def same(a: np.ndarray, starts: np.ndarray, b: np.ndarray, others: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Whether the bytes of a from ``starts`` and those of b from ``others`` are equal, over sizes."""
+    left, right = eights(a), eights(b)
+    out = ((left[starts] ^ right[others]) & _FIRST[np.minimum(sizes, 8)]) == 0
+    long, heads, place, number = _rest(starts, sizes)
+    if len(long):
+        more = np.diff(np.append(heads, len(place)))
+        differ = (left[place] ^ right[np.repeat(others[long], more) + 8 * number]) & _FIRST[np.minimum(np.repeat(sizes[long], more) - 8 * number, 8)]
+        out[long] &= np.bitwise_or.reduceat(differ, heads) == 0
+    return out
+
+
+def sequences(hashes: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """Hash of each text's words in their order."""
+    number = np.arange(len(hashes)) - np.repeat(at[:-1], np.diff(at))
+    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix(hashes ^ (number.astype(np.uint64) + np.uint64(1)) * _GOLDEN), dtype=np.uint64)])
+    return mix(sums[at[1:]] - sums[at[:-1]] + np.diff(at).astype(np.uint64) * _SIZE)
+
+
+def runs(hashes: np.ndarray, size: int) -> np.ndarray:
+    """Hash of each run of ``size`` words, put together from shorter runs; ends may cross texts."""
+    out, width = hashes, 1
+    while width < size:
+        step = min(width, size - width)
+        out = mix(out[: max(0, len(out) - step)] * _GOLDEN + out[step:])
+        width += step
     return out
 
 
-def spans(sums: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    _, q = powers(len(sums))
-    h = (sums[ends] - sums[starts]) * q[starts]
-    return mix(h + (ends - starts).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
+def valid(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The texts as valid UTF-8: bytes that can't be decoded become U+FFFD, as Python's decoder has it."""
+    whole = data.tobytes()
+    try:
+        whole.decode("utf-8")
+        if not (data[offsets[:-1][offsets[:-1] < len(data)]] & 0xC0 == 0x80).any():
+            return data, offsets
+    except UnicodeDecodeError:
+        pass
+    texts = [whole[a:b].decode("utf-8", "replace").encode() for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)]
+    return np.frombuffer(b"".join(texts), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in texts], dtype=np.int64)])
 
 
 def word_spans(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -115,7 +154,7 @@ def word_spans(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nd
 def word_hashes(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Hash of every word and the n+1 word offsets of the texts."""
     starts, ends, at = word_spans(data, offsets)
-    return spans(prefix(data), starts, ends), at
+    return spans(data, starts, ends), at
 
 
 def owners(at: np.ndarray) -> np.ndarray:

@@ -80,15 +80,6 @@ def tree_keys(signature: np.ndarray, trees: int, depth: int) -> np.ndarray:
     return bytetext.signed(key)
 
 
-def sequence_hashes(words: np.ndarray, at: np.ndarray) -> np.ndarray:
-    """A hash of each text's sequence of words."""
-    if not len(words):
-        return np.zeros(len(at) - 1, np.int64)
-    p, q = bytetext.powers(len(words) + 1)
-    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(words * p[: len(words)], dtype=np.uint64)])
-    return bytetext.signed(bytetext.mix((sums[at[1:]] - sums[at[:-1]]) * q[at[:-1]] + np.diff(at).astype(np.uint64)))
-
-
 def sketches(docs: DataFrame, ngram: int, trees: int, depth: int) -> DataFrame:
     """(doc_id, node, n_words, keys): node names the sequence of words; copies share it."""
     kind = docs.schema["doc_id"].dataType.simpleString()
@@ -101,7 +92,7 @@ def sketches(docs: DataFrame, ngram: int, trees: int, depth: int) -> DataFrame:
                 grams, base = ngram_hashes(words, place, ngram)
                 keys = tree_keys(signatures(grams, base, trees * depth), trees, depth)
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(len(keys) + 1, dtype=np.int32) * trees), pa.array(keys.ravel()))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, end - first), pa.array(sequence_hashes(words, place)), pa.array(np.diff(place).astype(np.int64)), lists], ["doc_id", "node", "n_words", "keys"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, end - first), pa.array(bytetext.signed(bytetext.sequences(words, place))), pa.array(np.diff(place).astype(np.int64)), lists], ["doc_id", "node", "n_words", "keys"])
 
     return lean(docs).select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, node bigint, n_words bigint, keys array<bigint>")
 
@@ -193,7 +184,7 @@ def _gram_sets(ngram: int):
             node = batch.column(2).to_numpy()
             for first, end, part, at in bytetext.chunks(data, offsets):
                 words, place = bytetext.word_hashes(part, at)
-                fits = np.flatnonzero(sequence_hashes(words, place) == node[first:end])
+                fits = np.flatnonzero(bytetext.signed(bytetext.sequences(words, place)) == node[first:end])
                 grams, base = ngram_hashes(words, place, ngram)
                 sets = [np.unique(grams[base[t] : base[t + 1]]) for t in fits]
                 ends = np.concatenate([[0], np.cumsum([len(s) for s in sets], dtype=np.int64)]).astype(np.int32)

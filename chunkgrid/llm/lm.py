@@ -41,7 +41,7 @@ def tokens(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarra
     """Signed hashes of the tokens, their class by ending, and the n+1 token offsets; each text ends in END_HASH."""
     data = bytetext.LOWER[data]
     starts, ends, at = bytetext.word_spans(data, offsets)
-    h = bytetext.signed(bytetext.spans(bytetext.prefix(data), starts, ends))
+    h = bytetext.signed(bytetext.spans(data, starts, ends))
     tail = ends.copy()
     for _ in range(3):
         tail -= (tail - 1 > starts) & _PUNCT[data[np.maximum(tail - 1, 0)]] if len(tail) else 0

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 
 from chunkgrid.llm import bytetext
 from chunkgrid.llm.store import lean
-from chunkgrid.llm.tokens import Known
+from chunkgrid.llm.tokens import Known, distinct
 
 WINDOW = 1024
 END_ID = 0
@@ -59,7 +59,7 @@ class Encoder:
         self.ids, self.used = np.zeros(1 << 16, np.uint32), 0
         self.at, self.size, self.count = np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int32), 0
 
-    def _remember(self, keys: np.ndarray, texts: list[str]) -> np.ndarray:
+    def _remember(self, texts: list[str]) -> np.ndarray:
         """Numbers of newly encoded pre-tokens."""
         found = [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
         sizes = np.fromiter(map(len, found), np.int64, len(found))
@@ -72,7 +72,6 @@ class Encoder:
         self.ids[self.used : self.used + len(flat)] = flat
         self.at[new], self.size[new] = self.used + np.concatenate([[0], np.cumsum(sizes)[:-1]]), sizes
         self.used, self.count = self.used + len(flat), self.count + len(texts)
-        self.known.add(keys, new)
         return new
 
     def _forget(self) -> None:
@@ -81,6 +80,7 @@ class Encoder:
 
     def encode(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """All ids and the n+1 offsets of the texts among them."""
+        data, offsets = bytetext.valid(data, offsets)
         n = len(data)
         if n == 0:
             return np.zeros(0, np.uint32), np.zeros(len(offsets), np.int64)
@@ -102,16 +102,16 @@ class Encoder:
         opens[offsets] = True
         starts = np.flatnonzero(opens[:n])
         ends = np.append(starts[1:], n)
-        keys = bytetext.spans(bytetext.prefix(data), starts, ends)
-        number = self.known.find(keys)
+        keys = bytetext.spans(data, starts, ends)
+        number = self.known.find(keys, data, starts, ends)
         missing = np.flatnonzero(number < 0)
         if self.count + len(missing) > KNOWN_MOST:
             self._forget()
-            number[:], missing = -1, np.arange(len(keys))
-        if len(missing):
-            new, first, back = np.unique(keys[missing], return_index=True, return_inverse=True)
-            at = missing[first]
-            number[missing] = self._remember(new, [whole[s:e].decode("utf-8", "replace") for s, e in zip(starts[at].tolist(), ends[at].tolist(), strict=True)])[back]
+            missing = np.arange(len(keys))
+        for at, every, group in distinct(keys, data, starts, ends, missing):
+            new = self._remember([whole[s:e].decode("utf-8") for s, e in zip(starts[at].tolist(), ends[at].tolist(), strict=True)])
+            self.known.add(keys[at], new, data, starts[at], ends[at])
+            number[every] = new[group]
         sizes = self.size[number].astype(np.int64)
         base = np.concatenate([[0], np.cumsum(sizes)])
         ids = self.ids[np.repeat(self.at[number] - base[:-1], sizes) + np.arange(base[-1])]

@@ -73,8 +73,7 @@ def text_statistics(data: np.ndarray, offsets: np.ndarray) -> dict[str, np.ndarr
     """COUNTS and SHAPES of each text."""
     n = len(offsets) - 1
     starts, ends, at = bytetext.word_spans(data, offsets)
-    sums = bytetext.prefix(data)
-    words = bytetext.spans(sums, starts, ends)
+    words = bytetext.spans(data, starts, ends)
     own = bytetext.owners(at)
     inside = ~bytetext.BLANK[data]
     out = {"n_words": np.diff(at), "word_chars": _per_text(inside & ((data & 0xC0) != 0x80), offsets)}
@@ -87,7 +86,7 @@ def text_statistics(data: np.ndarray, offsets: np.ndarray) -> dict[str, np.ndarr
     line_own = np.sort(np.concatenate([np.arange(n), np.searchsorted(offsets, breaks, "right") - 1]))
     has_word = np.searchsorted(starts, line_ends) > np.searchsorted(starts, line_starts)
     line_starts, line_ends, line_own = line_starts[has_word], line_ends[has_word], line_own[has_word]
-    later = _repeats(bytetext.spans(sums, line_starts, line_ends), line_own)[1]
+    later = _repeats(bytetext.spans(data, line_starts, line_ends), line_own)[1]
     out["n_dup_lines"] = np.bincount(line_own[later], minlength=n)
     out["n_lines"] = np.bincount(line_own, minlength=n)
 

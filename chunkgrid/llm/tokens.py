@@ -20,8 +20,8 @@ from chunkgrid.llm.store import lean
 
 LIMIT = 4096
 CHUNK_BYTES = 1 << 19
-#: A worker forgets its pre-tokens beyond so many.
-KNOWN_MOST = 1_000_000
+#: A worker forgets its pre-tokens beyond so many, and keeps none of more bytes.
+KNOWN_MOST, KNOWN_BYTES = 1_000_000, 128
 NONE = np.iinfo(np.int64).max
 MARK = "▁"  # stands for a space
 
@@ -130,7 +130,10 @@ class Pieces:
 
 
 class Known:
-    """Hashes with a number each, kept by a worker in an open-addressed table of numpy arrays."""
+    """Pre-tokens with a number each, kept by a worker in an open-addressed table of numpy arrays.
+
+    A pre-token is found by the hash of its bytes and told by the bytes themselves.
+    """
 
     def __init__(self, most: int = KNOWN_MOST):
         self.most = most
@@ -138,39 +141,69 @@ class Known:
         self.clear()
 
     def clear(self) -> None:
-        self.count = 0
-        self.keys, self.values = np.zeros(1 << self.bits, np.uint64), np.zeros(1 << self.bits, np.int64)
+        self.count = self.used = 0
+        self.slots = np.full(1 << self.bits, -1, np.int32)  # entry of each slot
+        self.bytes = np.zeros(1 << 16, np.uint8)
+        self.keys, self.values = np.zeros(1 << 10, np.uint64), np.zeros(1 << 10, np.int64)
+        self.at, self.size = np.zeros(1 << 10, np.int64), np.zeros(1 << 10, np.int64)
 
     def _first(self, keys: np.ndarray) -> np.ndarray:
         return (keys >> np.uint64(64 - self.bits)).astype(np.int64)
 
-    def find(self, keys: np.ndarray) -> np.ndarray:
-        """The number of each key, -1 if it isn't there."""
+    def find(self, keys: np.ndarray, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        """The number of each pre-token, -1 if it isn't there."""
         out = np.full(len(keys), -1, np.int64)
         at, slot = np.arange(len(keys)), self._first(keys)
+        held = self.bytes[: self.used]
         while len(at):
-            held = self.keys[slot]
-            hit = held == keys[at]
-            out[at[hit]] = self.values[slot[hit]]
-            on = ~hit & (held != 0)
-            at, slot = at[on], (slot[on] + 1) & ((1 << self.bits) - 1)
+            entry = self.slots[slot]
+            filled = entry >= 0
+            at, slot, entry = at[filled], slot[filled], entry[filled]
+            hit = (self.keys[entry] == keys[at]) & (self.size[entry] == ends[at] - starts[at])
+            maybe = np.flatnonzero(hit)
+            if len(maybe):
+                hit[maybe] = bytetext.same(data, starts[at[maybe]], held, self.at[entry[maybe]], self.size[entry[maybe]])
+            out[at[hit]] = self.values[entry[hit]]
+            at, slot = at[~hit], (slot[~hit] + 1) & ((1 << self.bits) - 1)
         return out
 
-    def add(self, keys: np.ndarray, values: np.ndarray) -> None:
-        """keys: different from each other and not there yet. Beyond ``most`` all others are forgotten first, and more than that are not kept."""
-        if self.count + len(keys) > self.most:
+    def add(self, keys: np.ndarray, values: np.ndarray, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> None:
+        """Pre-tokens that differ from each other and are not there yet; those of many bytes are not kept.
+
+        Beyond ``most`` all others are forgotten first, and more than that are not kept.
+        """
+        keep = np.flatnonzero(ends - starts <= KNOWN_BYTES)
+        if self.count + len(keep) > self.most:
             self.clear()
-            keys, values = keys[: self.most], values[: self.most]
-        keep = keys != 0  # 0 marks a free slot
-        keys, values = keys[keep], values[keep]
-        self.count += len(keys)
-        at, slot = np.arange(len(keys)), self._first(keys)
-        while len(at):
-            free = self.keys[slot] == 0
-            self.keys[slot[free]] = keys[at[free]]
-            won = self.keys[slot] == keys[at]
-            self.values[slot[won]] = values[at[won]]
-            at, slot = at[~won], (slot[~won] + 1) & ((1 << self.bits) - 1)
+            keep = keep[: self.most]
+        keys, values, starts, sizes = keys[keep], values[keep], starts[keep], (ends - starts)[keep]
+        n, total = len(keys), int(sizes.sum())
+        for name, need in (("bytes", self.used + total), *((k, self.count + n) for k in ("keys", "values", "at", "size"))):
+            held = getattr(self, name)
+            if need > len(held):
+                setattr(self, name, np.concatenate([held, np.zeros(max(len(held), need - len(held)), held.dtype)]))
+        base = np.concatenate([[0], np.cumsum(sizes)])
+        self.bytes[self.used : self.used + total] = data[np.repeat(starts - base[:-1], sizes) + np.arange(total)]
+        new = np.arange(self.count, self.count + n)
+        self.keys[new], self.values[new], self.at[new], self.size[new] = keys, values, self.used + base[:-1], sizes
+        self.count, self.used = self.count + n, self.used + total
+        slot = self._first(keys)
+        while len(new):
+            free = self.slots[slot] < 0
+            self.slots[slot[free]] = new[free]
+            lost = self.slots[slot] != new
+            new, slot = new[lost], (slot[lost] + 1) & ((1 << self.bits) - 1)
+
+
+def distinct(keys: np.ndarray, data: np.ndarray, starts: np.ndarray, ends: np.ndarray, rest: np.ndarray):
+    """Of pre-tokens ``rest``, groups of equal ones: (first of each, all, and the group of each of all)."""
+    while len(rest):
+        _, first, back = np.unique(keys[rest], return_index=True, return_inverse=True)
+        head = rest[first][back]
+        ok = ends[rest] - starts[rest] == ends[head] - starts[head]
+        ok[ok] = bytetext.same(data, starts[rest[ok]], data, starts[head[ok]], (ends - starts)[rest[ok]])
+        yield rest[first], rest[ok], back[ok]
+        rest = rest[~ok]
 
 
 @lru_cache(maxsize=2)
@@ -195,7 +228,7 @@ def _with_spaces(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.
 
 def count_tokens(model: Pieces, known: Known, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     """Tokens of each text."""
-    data, offsets = _with_spaces(data, offsets)
+    data, offsets = _with_spaces(*bytetext.valid(data, offsets))
     n = len(data)
     if n == 0:
         return np.zeros(len(offsets) - 1, np.int64)
@@ -204,23 +237,19 @@ def count_tokens(model: Pieces, known: Known, data: np.ndarray, offsets: np.ndar
     opens[1:n] |= model.cuts[data[:-1].astype(np.uint16) << 8 | data[1:]]
     starts = np.flatnonzero(opens[:n])
     ends = np.append(starts[1:], n)
-    keys = bytetext.spans(bytetext.prefix(data), starts, ends)
-    values = known.find(keys)
-    missing = np.flatnonzero(values < 0)
-    if len(missing):
-        new, first, back = np.unique(keys[missing], return_index=True, return_inverse=True)
-        s, e = starts[missing[first]], ends[missing[first]]
+    keys = bytetext.spans(data, starts, ends)
+    values = known.find(keys, data, starts, ends)
+    for new, every, group in distinct(keys, data, starts, ends, np.flatnonzero(values < 0)):
+        s, e = starts[new], ends[new]
         sizes = e - s
         base = np.concatenate([[0], np.cumsum(sizes)])
         joined = data[np.repeat(s - base[:-1], sizes) + np.arange(base[-1])]
-        codes = np.frombuffer(joined.tobytes().decode("utf-8", "replace").encode("utf-32-le"), np.uint32)
+        codes = np.frombuffer(joined.tobytes().decode("utf-8").encode("utf-32-le"), np.uint32)
         heads = np.concatenate([[0], np.cumsum((joined & 0xC0) != 0x80)])
-        if heads[-1] != len(codes):
-            raise ValueError("a text isn't valid UTF-8")
         codes = np.where(codes == 0x20, ord(MARK), codes)
         counts = model.count(codes, heads[base])
-        known.add(new, counts)
-        values[missing] = counts[back]
+        known.add(keys[new], counts, data, s, e)
+        values[every] = counts[group]
     sums = np.concatenate([[0], np.cumsum(values)])
     at = np.searchsorted(starts, offsets)
     return sums[at[1:]] - sums[at[:-1]]
@@ -229,7 +258,8 @@ def count_tokens(model: Pieces, known: Known, data: np.ndarray, offsets: np.ndar
 def token_counts(docs: DataFrame, path: str, doc_id: str = "doc_id", text: str = "text", limit: int = LIMIT) -> DataFrame:
     """(doc_id, n_bytes, n_tokens, over_limit) of every row; other columns are not read.
 
-    Null and empty texts have no tokens; repeated rows are counted alike. path: a sentencepiece BPE
+    Null and empty texts have no tokens; repeated rows are counted alike; bytes that are not UTF-8
+    count as U+FFFD. path: a sentencepiece BPE
     model with identity normalisation, a dummy prefix and byte fallback, on every executor.
     """
 

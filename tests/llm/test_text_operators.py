@@ -12,7 +12,6 @@ import pytest
 
 from chunkgrid.llm import bytetext, lm, mixing, packing, quality, tokens, url_rules, warc
 
-tokenizers = pytest.importorskip("chunkgrid._tokenizer_assets")
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 ODD = ["", None, " ", "\n\n", "a", "\x85 b\xa0c", "é" * 3, "x " * 3000, "w" * 70000, "a b\na b\na b", "same same same same", "<|endoftext|> </s> ▁", "同 じ　x"]
 DOCS = "doc_id bigint, text string, lang string, source string, n_chars bigint"
@@ -51,6 +50,81 @@ def test_equal_words_have_equal_hashes_anywhere():
     assert h[0] == h[3] == h[5] and h[1] == h[2] and len(set(h.tolist())) == 3 and at.tolist() == [0, 2, 4, 6]
 
 
+def alike(words="ab"):
+    """Texts in the pattern of Thue and Morse and with its two signs exchanged, which sums over powers can't tell apart."""
+    a, b = words
+    return [f"{'' if len(a) == 1 else ' '}".join((a, b)[(i.bit_count() + turned) % 2] for i in range(n)) for n in (512, 1024, 2048, 4096) for turned in (0, 1)]
+
+
+def test_hashes_tell_patterns_apart():
+    data, offsets = bytetext.raw(pa.array(alike() + alike(("foo", "bar"))))
+    h, at = bytetext.word_hashes(data, offsets)
+    assert len(set(h.tolist())) == 8 + 2 and len(set(bytetext.sequences(h, at).tolist())) == 16
+    rnd = random.Random(3)
+    some = ["".join(rnd.choice("ab") for _ in range(rnd.randint(1, 40))) for _ in range(3000)]
+    data, offsets = bytetext.raw(pa.array(some))
+    h, _ = bytetext.word_hashes(data, offsets)
+    assert len(set(h.tolist())) == len(set(some))
+    order = np.random.default_rng(0).permutation(len(some))
+    got = bytetext.same(data, offsets[:-1], data, offsets[:-1][order], np.minimum(np.diff(offsets), np.diff(offsets)[order]))
+    n = np.minimum(np.diff(offsets), np.diff(offsets)[order])
+    assert got.tolist() == [a[:k] == some[b][:k] for a, b, k in zip(some, order, n.tolist(), strict=True)]
+    for size in (1, 2, 3, 5, 50):
+        runs = bytetext.runs(h, size)
+        assert len(runs) == len(h) - size + 1 and runs[7] == bytetext.runs(h[7 : 7 + size], size)[0]
+
+
+def test_queries_tell_patterns_apart(spark, piece_path):
+    from tokenizers import Tokenizer
+
+    from chunkgrid.llm import jaccard, passages
+
+    texts = [t for t in alike()] + [" ".join([t] * 3) + "\n" + t for t in alike()] + alike(("foo", "bar")) + [alike()[2] + "\n" + alike()[3]]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").coalesce(1)
+    from chunkgrid import _tokenizer_assets
+    import sentencepiece
+
+    sp = sentencepiece.SentencePieceProcessor(model_file=piece_path)
+    assert {r.doc_id: r.n_tokens for r in tokens.token_counts(df, piece_path).collect()} == {i: len(sp.encode(t)) for i, t in enumerate(texts)}
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    t = Tokenizer.from_file(path)
+    assert check_pieces(packing.pack(df, path).collect(), {i: [*t.encode(x, add_special_tokens=False).ids, 0] for i, x in enumerate(texts)}) == 0
+    assert {r.doc_id: tuple(r)[1:] for r in quality.statistics(df).select("doc_id", *quality.COUNTS).collect()} == {i: counts_of(x) for i, x in enumerate(texts)}
+    assert all(r.n_links == 0 for r in jaccard.near_duplicates(df.where("doc_id < 8")).collect())
+    assert passages.shared_passages(df.where("doc_id < 8")).isEmpty()
+    known = {w for i, x in enumerate(texts) if zlib.crc32(str(i).encode()) % 7 != 2 for w in WORD.findall(x)}
+    assert {r.doc_id: r.n_known for r in lm.scores(df).collect()} == {i: 1 + sum(w in known for w in WORD.findall(x)) for i, x in enumerate(texts)}
+
+
+def test_equal_hashes_dont_mix_up_tokens(piece_path, monkeypatch):
+    from chunkgrid import _tokenizer_assets
+    import sentencepiece
+    from tokenizers import Tokenizer
+
+    monkeypatch.setattr(bytetext, "spans", lambda data, starts, ends: np.full(len(starts), 77, np.uint64))
+    batch = ["the cat sat on the mat " * 3, "mat cat the on", "zz " * 5, "a" * 300 + " b"]
+    sp = sentencepiece.SentencePieceProcessor(model_file=piece_path)
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    t, encoder = Tokenizer.from_file(path), packing.Encoder(path)
+    model, known = tokens.Pieces(piece_path), tokens.Known(50)
+    data, offsets = bytetext.raw(pa.array(batch))
+    for _ in range(2):
+        assert tokens.count_tokens(model, known, data, offsets).tolist() == [len(x) for x in sp.encode(batch)]
+        ids, at = encoder.encode(data, offsets)
+        assert [ids[at[i] : at[i + 1]].tolist() for i in range(4)] == [t.encode(x, add_special_tokens=False).ids for x in batch]
+
+
+def test_bytes_that_are_no_text(piece_path):
+    from chunkgrid import _tokenizer_assets
+
+    data, offsets = np.frombuffer(b"a\x80b" + "é".encode() + b"\xc3", np.uint8), np.array([0, 3, 6])
+    model = tokens.Pieces(piece_path)
+    want = bytetext.raw(pa.array(["a\ufffdb", "é\ufffd"]))
+    assert tokens.count_tokens(model, tokens.Known(50), data, offsets).tolist() == tokens.count_tokens(model, tokens.Known(50), *want).tolist()
+    one, two = (packing.Encoder(_tokenizer_assets.path("byte_bpe_50k.json")) for _ in range(2))
+    assert one.encode(data, offsets)[0].tolist() == two.encode(*want)[0].tolist()
+
+
 def counts_of(t):
     t = t or ""
     w, seen, dup, at = WORD.findall(t), set(), 0, defaultdict(list)
@@ -110,7 +184,7 @@ def test_quality_edges(docs, empty, spark):
 
 @pytest.fixture(scope="module")
 def piece_path():
-    return tokenizers.path("piece_bpe_32k.model")
+    return pytest.importorskip("chunkgrid._tokenizer_assets").path("piece_bpe_32k.model")
 
 
 def test_token_counts_equal_the_library(docs, empty, piece_path):
@@ -130,6 +204,7 @@ def test_pieces_of_random_text(piece_path):
     rnd, chars = random.Random(4), "ab  \n\t\r;)é▁ｱ😀\x85\xa0<s>0x.,ing()=#{}"
     batch = ["".join(rnd.choice(chars) for _ in range(rnd.randint(0, 60))) for _ in range(3000)] + ["a" * 3000, " " * 77 + "x", "ab" * 999]
     model, known = tokens.Pieces(piece_path), tokens.Known(50)
+    batch += alike() + [alike()[0]]
     data, offsets = bytetext.raw(pa.array(batch))
     got = np.concatenate([tokens.count_tokens(model, known, p, a) for _, _, p, a in bytetext.chunks(data, offsets, 5000)])
     assert got.tolist() == [len(x) for x in sp.encode(batch)]
@@ -162,7 +237,7 @@ def check_pieces(rows, ids_of):
 def test_packing_holds_every_id_once(spark, docs, empty):
     from tokenizers import Tokenizer
 
-    path = tokenizers.path("byte_bpe_50k.json")
+    path = pytest.importorskip("chunkgrid._tokenizer_assets").path("byte_bpe_50k.json")
     t = Tokenizer.from_file(path)
     some = docs.where("doc_id IS NOT NULL").dropDuplicates(["doc_id"])
     ids = {r.doc_id: [*t.encode(r.text or "", add_special_tokens=False).ids, 0] for r in some.collect()}
