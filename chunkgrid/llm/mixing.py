@@ -24,7 +24,7 @@ BLOCK_WORDS = 1024
 WEIGHTS = (5, 2, 1)
 GROWTH = 1.5  # words of the mix, over words of all sources
 REPEAT = 2  # a target stops at so many times its source
-#: One row for each source comes to the driver.
+#: One row for each source comes to the driver; a guard against a column that is no source.
 MAX_SOURCES = 1_000_000
 SLOTS_A_CHUNK = 1 << 16
 #: Documents of a bucket of the shuffled order: at least so many, and the root of their number, so that neither buckets nor their list grow large.
@@ -158,15 +158,17 @@ def mix(docs: DataFrame, growth: float = GROWTH, weights=WEIGHTS, repeat: float
 
 
 def taken(m: Mix) -> DataFrame:
-    """(doc_id, size, source_size, target, taken), a row for each document."""
+    """(doc_id, size, source_size, target, taken, first_slot), a row for each document; first_slot: where
+    the schedule first reads it, null if it never does."""
     keys = ["doc_id", "src", "start", "size"]
-    used = m.pieces.groupBy(*keys).agg(F.sum(F.col("last") - F.col("first")).alias("n"))
-    every = m.documents.select(*keys, "source_size", "target", F.lit(0).cast("bigint").alias("n"))
-    both = every.unionByName(used.select(*keys, F.lit(None).cast("bigint").alias("source_size"), F.lit(None).cast("double").alias("target"), "n"))
+    none = F.lit(None).cast("bigint")
+    used = m.pieces.groupBy(*keys).agg(F.sum(F.col("last") - F.col("first")).alias("n"), F.min("slot").alias("slot"))
+    every = m.documents.select(*keys, "source_size", "target", F.lit(0).cast("bigint").alias("n"), none.alias("slot"))
+    both = every.unionByName(used.select(*keys, none.alias("source_size"), F.lit(None).cast("double").alias("target"), "n", "slot"))
     # documents without words share a place and are told apart by a count
-    out = both.groupBy(*keys).agg(F.max("source_size").alias("source_size"), F.max("target").alias("target"), F.sum("n").alias("taken"), F.count("source_size").alias("copies"))
+    out = both.groupBy(*keys).agg(F.max("source_size").alias("source_size"), F.max("target").alias("target"), F.sum("n").alias("taken"), F.min("slot").alias("first_slot"), F.count("source_size").alias("copies"))
     out = out.select("*", F.explode(F.expr("sequence(1, copies)")).alias("copy"))
-    return out.select("doc_id", "size", "source_size", "target", "taken")
+    return out.select("doc_id", "size", "source_size", "target", "taken", "first_slot")
 
 
 def _heads(column: str):
@@ -189,18 +191,22 @@ def _head(batch: pa.RecordBatch, column: str) -> pa.RecordBatch:
 def mixed_documents(docs: DataFrame, m: Mix) -> DataFrame:
     """The columns of docs, a row for each time a document is read, its text cut to the words taken.
 
-    Documents that are never taken go. Every row is read by its own text, whether its doc_id repeats
+    Rows stand in the order of the slots that first read them, within and across partitions, so what
+    reads them in order meets the sources interleaved as the schedule has them. Documents that are never taken go. Every row is read by its own text, whether its doc_id repeats
     or is null: rows are told apart by a hash of all columns, and rows that are equal in all of them
     stand for each other. n_chars, if there, is set to the text's length. docs has to be what was mixed.
     """
-    turns = m.pieces.groupBy("doc_id", "row", "src", "start", "epoch", "size").agg(F.max("last").alias("last"))
-    key, most, row, own = (spare(docs, n) for n in ("_id", "_words", "_taken_row", "_row"))
-    turns = turns.select(F.col("doc_id").alias(key), F.col("row").alias(row), F.when(F.col("last") < F.col("size"), F.col("last")).alias(most))
+    turns = m.pieces.groupBy("doc_id", "row", "src", "start", "epoch", "size").agg(F.max("last").alias("last"), F.min("slot").alias("slot"))
+    key, most, row, own, slot = (spare(docs, n) for n in ("_id", "_words", "_taken_row", "_row", "_slot"))
+    turns = turns.select(F.col("doc_id").alias(key), F.col("row").alias(row), F.when(F.col("last") < F.col("size"), F.col("last")).alias(most), F.col("slot").alias(slot))
+    turns = cut(turns, narrow=True)
     whole = docs.withColumn(own, row_hash(docs))
     if not m.documents.groupBy("doc_id", "row").count().where("count > 1").isEmpty():
         whole = whole.dropDuplicates(["doc_id", own])
     match = whole["doc_id"].eqNullSafe(turns[key]) & (whole[own] == turns[row])
-    out = lean(whole).join(turns, match).select(*docs.columns, most).mapInArrow(_heads(most), docs.schema)
+    met = lean(whole).join(turns, match).select(*docs.columns, most, slot)
+    met = met.repartitionByRange(slot).sortWithinPartitions(slot, *[c for c in ("doc_id",) if c in docs.columns])
+    out = met.select(*docs.columns, most).mapInArrow(_heads(most), docs.schema)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else out
 
 

@@ -1,11 +1,11 @@
 """Hierarchical packing of documents into token windows of several lengths.
 
-Full windows are cut off long documents. What remains of each document is routed to the tier of the
-smallest power of two that holds it. Windows are opened by the longest remainders; their gaps are
-filled by the longest pieces of shorter tiers that fit, and what no whole piece fits is filled by
-the head of a piece that is cut. What is left when a partition ends is cut into windows of lower
-tiers, whose lengths are powers of two, so nothing is padded. Windows are dealt to step groups by
-their attention cost, so that the steps of a pool cost about the same.
+Full windows of the longest tier are cut off long documents. What remains of each document is routed to
+the shortest tier that holds it, and each tier is packed into windows of its own length: its longest
+piece opens a window, the gap is filled by the longest pieces that fit, of the same tier and then of
+shorter ones, and what no whole piece fits is filled by the head of a piece that is cut. So windows are
+full; only the last of a partition are of lower powers of two. The windows of a length are dealt to step
+groups of equally many tokens by their attention cost, so that the steps of a pool cost about the same.
 
 A partition is packed where it is tokenised: nothing is shuffled, and a retried task gives the same.
 """
@@ -25,8 +25,10 @@ from chunkgrid.llm.store import lean
 from chunkgrid.llm.tokens import Known, distinct
 
 WINDOW = 1024
+#: Lengths of windows, as shares of the longest: powers of two, so that none is padded.
+TIERS = (8, 4, 2, 1)
 END_ID = 0
-#: Windows that are packed and balanced together.
+#: Windows' worth of tokens that are packed and balanced together, and of a step group.
 POOL = 512
 GROUP = 8
 CHUNK_BYTES = 1 << 19
@@ -123,9 +125,14 @@ def encoder_of(path: str) -> Encoder:
     return Encoder(path)
 
 
+def tiers_of(window: int = WINDOW) -> list[int]:
+    """Lengths of windows, the shortest first."""
+    return sorted({max(1, window // n) for n in TIERS})
+
+
 def tier_of(length: int, window: int = WINDOW) -> int:
-    """The least power of two that holds the length, at most the window."""
-    return min(window, 1 << (length - 1).bit_length())
+    """The shortest tier that holds so many tokens, at most the longest."""
+    return next((t for t in tiers_of(window) if t >= length), window)
 
 
 class Packer:
@@ -133,85 +140,92 @@ class Packer:
 
     def __init__(self, first_id: int, window: int = WINDOW, pool: int = POOL, group: int = GROUP):
         self.window, self.pool, self.group, self.next, self.groups = window, pool, group, first_id, first_id
-        self.done: list[list] = []  # windows: lists of pieces (document, start, ids)
-        self.tiers: dict[int, list] = {}  # tier to sorted (length, number, document, start, ids)
-        self.items = self.number = 0
-        self.waiting = 0  # tokens in the tiers
+        self.done: dict[int, list[list]] = {}  # length to windows: lists of pieces (document, start, ids)
+        self.tiers: dict[int, list] = {t: [] for t in tiers_of(window)}  # sorted (length, number, document, start, ids)
+        self.number = 0
+        self.waiting = self.packed = 0  # tokens in the tiers, and in windows
 
     def add(self, doc: tuple, ids: np.ndarray) -> None:
         """doc: (key, tokens)."""
         at = 0
         while len(ids) - at >= self.window:
-            self.done.append([(doc, at, ids[at : at + self.window])])
+            self._close(self.window, [(doc, at, ids[at : at + self.window])])
             at += self.window
         if at < len(ids):
             self._route(doc, at, ids[at:])
 
+    def _close(self, length: int, pieces: list) -> None:
+        self.done.setdefault(length, []).append(pieces)
+        self.packed += length
+
     def _route(self, doc, start, ids) -> None:
         self.number += 1
-        insort(self.tiers.setdefault(tier_of(len(ids), self.window), []), (len(ids), self.number, doc, start, ids))
+        insort(self.tiers[tier_of(len(ids), self.window)], (len(ids), self.number, doc, start, ids))
         self.waiting += len(ids)
 
     def _take(self, most: int):
-        """The longest waiting piece of at most so many tokens."""
-        if most < 1:
-            return None
-        for tier in sorted((t for t, x in self.tiers.items() if x and t < 2 * most), reverse=True):
+        """The longest waiting piece of at most so many tokens, of the longest tier that has one."""
+        for tier in sorted(self.tiers, reverse=True):
             held = self.tiers[tier]
-            at = bisect_right(held, most, key=lambda x: x[0])
-            if at:
-                x = held.pop(at - 1)
+            if held and held[0][0] <= most:
+                x = held.pop(bisect_right(held, most, key=lambda x: x[0]) - 1)
                 self.waiting -= x[0]
                 return x
         return None
 
-    def _shortest(self):
-        tier = min((t for t, x in self.tiers.items() if x), default=None)
-        if tier is None:
-            return None
-        x = self.tiers[tier].pop(0)
-        self.waiting -= x[0]
-        return x
+    def _cut(self, most: int):
+        """The head of the shortest waiting piece, which is longer; its tail is routed again."""
+        held = next(self.tiers[t] for t in sorted(self.tiers) if self.tiers[t])
+        n, _, doc, start, ids = held.pop(0)
+        self.waiting -= n
+        self._route(doc, start + most, ids[most:])
+        return (most, 0, doc, start, ids[:most])
 
     def _fill(self, size: int) -> list:
         """A window of exactly ``size`` tokens; there must be as many."""
         out, gap = [], size
         while gap:
-            x = self._take(gap)
-            if x is None:
-                _, _, doc, start, ids = self._shortest()
-                self._route(doc, start + gap, ids[gap:])
-                x = (gap, 0, doc, start, ids[:gap])
+            x = self._take(gap) or self._cut(gap)
             out.append(x[2:])
             gap -= x[0]
         return out
 
+    def full(self) -> bool:
+        return self.packed + self.waiting >= self.pool * self.window
+
     def settle(self, last: bool = False) -> list[tuple]:
         """Rows of what can be packed now; all of it if ``last``."""
-        keep = 0 if last else self.window * 2
-        while self.waiting >= self.window + keep:
-            self.done.append(self._fill(self.window))
-        if last:
-            tier = self.window
-            while self.waiting:
-                while tier > self.waiting:
-                    tier //= 2
-                self.done.append(self._fill(tier))
+        keep = 0 if last else 2 * self.window
+        for tier in sorted(self.tiers, reverse=True):
+            held = self.tiers[tier]
+            while held and self.waiting >= tier + keep:
+                self._close(tier, self._fill(tier))
+        size = self.window
+        while last and self.waiting:
+            while size > self.waiting:
+                size //= 2
+            self._close(size, self._fill(size))
+        rows = []
+        for length in sorted(self.done, reverse=True):
+            rows += self._dealt(length, self.done[length])
+        self.done, self.packed = {}, 0
+        return rows
+
+    def _dealt(self, length: int, windows: list) -> list[tuple]:
+        """Rows of windows of one length, dealt to step groups there and back in order of their cost."""
+        cost = [sum(len(p[2]) ** 2 for p in w) for w in windows]
+        order = sorted(range(len(windows)), key=lambda i: (-cost[i], i))
+        n = -(-len(order) * length // (self.group * self.window))
         rows = []
-        cost = [sum(len(p[2]) ** 2 for p in w) for w in self.done]
-        order = sorted(range(len(self.done)), key=lambda i: (-cost[i], i))
-        n = max(1, -(-len(order) // self.group))
         for place, i in enumerate(order):
             turn, k = divmod(place, n)
-            group = self.groups + (k if turn % 2 == 0 else n - 1 - k)
-            offset, total = 0, sum(len(p[2]) for p in self.done[i])
-            for doc, start, ids in self.done[i]:
+            offset = 0
+            for doc, start, ids in windows[i]:
                 crc = zlib.crc32(np.ascontiguousarray(ids, "<u4").tobytes())
-                rows.append((*doc[:-1], start, len(ids), crc, doc[-1], self.next, offset, total, group))
+                rows.append((*doc[:-1], start, len(ids), crc, doc[-1], self.next, offset, length, self.groups + (k if turn % 2 == 0 else n - 1 - k)))
                 offset += len(ids)
             self.next += 1
-        self.groups += n if order else 0
-        self.done = []
+        self.groups += n
         return rows
 
 
@@ -244,7 +258,7 @@ def pack(docs: DataFrame, path: str, doc_id: str = "doc_id", text: str = "text",
                 for i in range(first, end):
                     own = np.append(ids[place[i - first] : place[i - first + 1]], np.uint32(END_ID))
                     packer.add((keys[i], len(own)), own)
-                if len(packer.done) + packer.waiting // window >= packer.pool:
+                if packer.full():
                     yield out(packer.settle())
         yield out(packer.settle(last=True))
 

@@ -251,20 +251,48 @@ def test_packer_tiers_and_groups():
     p = packing.Packer(0, window=64, pool=8, group=4)
     rows, ids = [], {}
     for i in range(400):
-        own = rng.integers(0, 9, int(rng.integers(1, 200))).astype(np.uint32)
+        own = rng.integers(0, 9, int(rng.choice([3, 8, 12, 30, 60, 190]) + rng.integers(0, 6))).astype(np.uint32)
         ids[i] = own.tolist()
         p.add((i, len(own)), own)
-        if i % 50 == 49:
+        if p.full():
             rows += p.settle()
     rows += p.settle(last=True)
     assert sum(r[2] for r in rows) == sum(map(len, ids.values()))
-    sizes, group = Counter(), {}
+    sizes, group, length, longest = Counter(), {}, {}, Counter()
     for r in rows:
         sizes[r[5]] += r[2]
-        group[r[5]] = r[8]
-    assert all(n == 64 or n & (n - 1) == 0 for n in sizes.values())
-    assert max(Counter(group.values()).values()) <= 4
-    assert [packing.tier_of(n, 64) for n in (1, 2, 3, 33, 64)] == [1, 2, 4, 64, 64]
+        group[r[5]], length[r[5]] = r[8], r[7]
+        longest[r[5]] = max(longest[r[5]], r[2])
+    assert sizes == length
+    kinds = Counter(length.values())
+    assert all(kinds[t] > 5 for t in packing.tiers_of(64)) and sum(n for t, n in kinds.items() if t not in packing.tiers_of(64)) <= 6
+    # a window of a tier holds a piece that no shorter tier holds, but for what ends a partition
+    assert sum(longest[w] <= n // 2 for w, n in length.items() if n > 8) <= 8
+    held = defaultdict(set)
+    for w, g in group.items():
+        held[g].add(length[w])
+    assert all(len(x) == 1 for x in held.values())
+    tokens_of = Counter()
+    for w, g in group.items():
+        tokens_of[g] += length[w]
+    assert max(tokens_of.values()) <= 4 * 64
+    assert [packing.tier_of(n, 64) for n in (1, 8, 9, 33, 64, 65)] == [8, 8, 16, 64, 64, 64]
+
+
+def test_step_groups_cost_alike():
+    rng = np.random.default_rng(3)
+    p = packing.Packer(0, window=64, pool=10**6, group=4)
+    for i in range(3000):
+        n = int(rng.integers(2, 64))
+        p.add((i, n), np.zeros(n, np.uint32))
+    cost, length = Counter(), {}
+    for r in p.settle():
+        cost[r[8]] += r[2] ** 2
+        length[r[8]] = r[7]
+    for t in packing.tiers_of(64):
+        own = [c for g, c in cost.items() if length[g] == t]
+        if len(own) > 3:
+            assert max(own) <= 1.3 * np.median(own)
 
 
 def test_targets_stop_at_caps_and_share_the_rest():
@@ -305,6 +333,15 @@ def test_mixed_documents_hold_the_words_taken(spark):
         have[int(w[1:].split("_")[0])] += n
     assert {k: have[k] for k in want} == want
     assert all(r.n_chars == len(r.text) for r in out)
+    # rows stand in the order of the schedule
+    first = {(r.doc_id, r.epoch): r.slot for r in m.pieces.groupBy("doc_id", "epoch").min("slot").withColumnRenamed("min(slot)", "slot").collect()}
+    turns, slots = Counter(), []
+    for r in out:
+        slots.append(first[r.doc_id, turns[r.doc_id]])
+        turns[r.doc_id] += 1
+    assert slots == sorted(slots)
+    firsts = {r.doc_id: r.first_slot for r in mixing.taken(m).collect()}
+    assert firsts == {i: min((s for (d, _), s in first.items() if d == i), default=None) for i in range(60)}
 
 
 def test_mixed_rows_that_share_an_id_keep_their_texts(spark):
