@@ -4,8 +4,9 @@ A listed key is a canonical URL without scheme, query and fragment: lower-case h
 prefix. A rule fits its host and all subdomains if the path starts with the rule's; the longest
 rule wins, at equal length ``block`` before ``allow``, then the later key in code point order.
 
-Of each URL only the (host suffix, path prefix) pairs whose label count and path length occur in
-the list can match, so the probes of a URL are few and fixed by the list, not by the URL.
+A URL asks for the suffixes of its host, and for those that are listed for the path prefixes of the
+lengths that the suffix has rules of; both kinds of keys are in the filter. The lengths are data of the
+join, so the plan is the same for every list.
 """
 
 from __future__ import annotations
@@ -57,13 +58,13 @@ def judge(pages: DataFrame, rules: DataFrame, url: str = "url", default: str = "
     actions blocks. Null, empty and malformed URLs get empty host and path and the default verdict;
     repeated rows are judged alike. An empty list leaves every row to the default.
     """
-    spark = pages.sparkSession
     listed = rules.where("host IS NOT NULL AND host <> '' AND action IS NOT NULL").select(
-        F.translate("host", UPPER, LOWER).alias("host"), F.coalesce("path", F.lit("")).alias("path"), "action")
-    listed = listed.select(F.concat("host", "path").alias("key"), "action", F.size(F.split("host", "\\.")).alias("labels"), F.length("path").alias("depth"))
-    listed = listed.groupBy("key", "labels", "depth").agg(F.max("action").alias("action"))  # block sorts last
-    shapes = [(r.labels, r.depth) for r in listed.select("labels", "depth").distinct().collect()]
-    keys = listed.count()
+        F.translate("host", UPPER, LOWER).alias("suffix"), F.coalesce("path", F.lit("")).alias("path"), "action")
+    listed = listed.select("suffix", F.concat("suffix", "path").alias("key"), F.length("path").alias("depth"), "action")
+    listed = listed.groupBy("suffix", "key", "depth").agg(F.max("action").alias("action"))  # block sorts last
+    hosts = listed.groupBy("suffix").agg(F.collect_set("depth").alias("depths"))  # no more than the longest path has characters
+    size = listed.agg(F.count("*").alias("keys"), F.coalesce(F.max(F.size(F.split("suffix", "\\."))), F.lit(0)).alias("labels")).first()
+    keys = 2 * size.keys
     blocks = max(1, -(-keys * BITS_PER_KEY // (64 * WORDS)))
     small = blocks * WORDS * 8 <= BROADCAST_BYTES and keys <= BROADCAST_KEYS
     hint = F.broadcast if small else (lambda df: df)
@@ -71,22 +72,26 @@ def judge(pages: DataFrame, rules: DataFrame, url: str = "url", default: str = "
     host, path = host_and_path(F.col(url))
     pages = pages.drop("host", "path", "rule", "verdict")
     pages = pages.withColumns({"host": host, "path": path})
-    if not shapes:
-        return pages.withColumns({"rule": F.lit(None).cast("string"), "verdict": F.lit(default)})
-    labels = F.size(F.split("host", "\\."))
-    probes = [F.when((labels >= n) & (F.length("path") >= depth), F.concat(F.substring_index("host", ".", -n), F.substring("path", 1, depth))) for n, depth in shapes]
-    places = pages.select("host", "path").distinct()
-    asked = places.select("host", "path", F.explode(F.array_compact(F.array(*probes))).alias("key"))
-    asked = asked.select("*", _block(F.col("key"), blocks).alias("block"))
-    filled = bloom_blocks(listed.select("key"), blocks)
+    names = [c for c in pages.columns if c not in ("host", "path")]
+    marked = listed.select(F.concat(F.lit("host "), "suffix").alias("key")).distinct().unionByName(listed.select("key"))
+    filled = hint(bloom_blocks(marked, blocks))
     hit = reduce(lambda a, b: a & b, [F.col(f"w{i}").bitwiseAND(b) != 0 for i, b in enumerate(_bits(F.col("key")))])
-    possible = asked.join(hint(filled), "block").where(hit).select("host", "path", "key")
-    found = possible.join(hint(listed.select("key", "action")), "key")
+    possible = lambda asked: asked.withColumn("block", _block(F.col("key"), blocks)).join(filled, "block").where(hit)
+
+    places = pages.select("host", "path").where("host <> ''").distinct()
+    labels = F.least(F.size(F.split("host", "\\.")), F.lit(size.labels))
+    suffixes = F.when(labels > 0, F.transform(F.sequence(F.lit(1), labels), lambda n: F.call_function("substring_index", F.col("host"), F.lit("."), -n)))
+    asked = places.select("host", "path", F.explode(suffixes).alias("suffix"))
+    asked = possible(asked.withColumn("key", F.concat(F.lit("host "), "suffix"))).select("host", "path", "suffix")
+    asked = asked.join(hint(hosts), "suffix").select("host", "path", "suffix", F.explode(F.filter("depths", lambda n: n <= F.length("path"))).alias("depth"))
+    asked = asked.withColumn("key", F.concat("suffix", F.expr("substring(path, 1, depth)")))
+    found = possible(asked).select("host", "path", "key").join(hint(listed.select("key", "action")), "key")
     best = found.groupBy("host", "path").agg(F.max(F.struct(F.length("key").alias("n"), "action", "key")).alias("best"))
-    best = best.select("host", "path", F.col("best.key").alias("rule"), F.col("best.action").alias("verdict"))
-    out = pages.join(best, ["host", "path"], "left")
-    names = [c for c in pages.columns if c not in ("host", "path")]
-    return out.select(*names, "host", "path", "rule", F.coalesce("verdict", F.lit(default)).alias("verdict"))
+    best = best.select("host", "path", F.lit(0).alias("_salt"), F.col("best.key").alias("rule"), F.col("best.action").alias("verdict"))
+    # rows without a host, which no rule fits, may be many: they are spread
+    salted = pages.select(F.struct(*names).alias("_row"), "host", "path", F.when(F.col("host") == "", F.floor(F.rand(5) * 1024).cast("int") + 1).otherwise(0).alias("_salt"))
+    out = salted.join(best, ["host", "path", "_salt"], "left")
+    return out.select(*[F.col(f"_row.`{c}`").alias(c) for c in names], "host", "path", "rule", F.coalesce("verdict", F.lit(default)).alias("verdict"))
 
 
 #: Fixed values of the contract: (host, path, action).

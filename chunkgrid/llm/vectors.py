@@ -22,7 +22,9 @@ from chunkgrid.llm.store import cut
 THRESHOLD = 0.9
 BLOCK_ROWS = 4096
 EXACT_PAIRS = 1 << 16
-#: Room for the rounding of float32 factors, relative to cosines of at most 1.
+#: Products of int8 values stay below 2^24 over so many dimensions, so float32 sums them exactly.
+EXACT_DIMS = 1024
+#: Room for the rounding of a few float32 factors, 6e-8 each, relative to cosines of at most 1.
 SLACK = 1e-5
 
 
@@ -49,8 +51,12 @@ def linked(a: np.ndarray, b: np.ndarray, same: bool, threshold: float = THRESHOL
     least = ((threshold - room) / sa).astype(np.float32)
     out_i, out_j = [], []
     for at in range(0, len(a), 1024):
-        g = qa[at : at + 1024] @ qb.T
-        g *= sb.astype(np.float32)
+        g = qa[at : at + 1024, :EXACT_DIMS] @ qb[:, :EXACT_DIMS].T
+        if qa.shape[1] > EXACT_DIMS:
+            g = g.astype(np.float64)
+            for d in range(EXACT_DIMS, qa.shape[1], EXACT_DIMS):
+                g += qa[at : at + 1024, d : d + EXACT_DIMS] @ qb[:, d : d + EXACT_DIMS].T
+        g *= sb.astype(g.dtype)
         i, j = np.nonzero(g >= least[at : at + 1024, None])
         i += at
         if same:

@@ -1,8 +1,8 @@
 """WARC archives as a Spark data source, for reading and writing.
 
 Writing: each task writes one archive of gzip members, one for each record, and notes each member's
-length in its header. The files of a finished job stand in a manifest; what lost tasks have left is
-never read. Reading: file partitions are planned from the manifest, or a listing, by size; headers
+length in its header. The files of a finished job stand in a manifest of its own; what lost tasks have
+left is never read. Appending adds a manifest, overwriting adds one that replaces all before. Reading: file partitions are planned from the manifest, or a listing, by size; headers
 are inflated first, predicates on record type and header fields are applied to them, and members
 that are not wanted are passed over by their length without inflating their payload.
 """
@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceWriter, EqualTo, In, InputPartition, IsNotNull, WriterCommitMessage
 
-from chunkgrid.llm.store import fresh_path
+from chunkgrid.llm.store import cut, fresh_path, fs_of
 
 #: Fixed values of the format and of the contract.
 VERSION = b"WARC/1.1"
@@ -30,7 +30,9 @@ PAYLOAD_LENGTH = "X-Payload-Length"
 HTTP_HEAD = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\n\r\n"
 BASE32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
 SCHEMA = "record_id string, type string, uri string, date string, refers_to string, digest string, payload_bytes bigint, headers map<string,string>, payload binary"
-MANIFEST = "_files.json"
+MANIFESTS = "_manifests"
+#: So many digests that occur more than once are broadcast, at some 100 bytes each; more are joined by shuffle.
+BROADCAST_DIGESTS = 200_000
 SPLIT_BYTES = 64 << 20
 HEAD_STEP = 4096
 
@@ -41,10 +43,31 @@ def _fs(path: str):
     if "://" in path or path.startswith("file:"):
         if path.startswith("file:/") and not path.startswith("file://"):
             path = "file://" + path[5:]
+        if path.startswith(("s3a://", "s3n://")):
+            path = "s3://" + path[6:]
         return fs.FileSystem.from_uri(path)
     return fs.LocalFileSystem(), path
 
 
+def qualified(spark: SparkSession, path: str) -> str:
+    """The path with its scheme; without one it is of the cluster's default file system."""
+    system, p = fs_of(spark, path)
+    return system.makeQualified(p).toString()
+
+
+def _manifests(fs, base: str) -> dict[str, dict]:
+    """The manifests in force, by name."""
+    from pyarrow import fs as pfs
+
+    found = {}
+    for info in fs.get_file_info(pfs.FileSelector(f"{base}/{MANIFESTS}", allow_not_found=True)):
+        if info.path.endswith(".json"):
+            with fs.open_input_stream(info.path) as f:
+                found[info.base_name] = json.loads(f.read())
+    gone = {name for m in found.values() for name in m["replaces"]}
+    return {name: m for name, m in found.items() if name not in gone}
+
+
 def member(data: bytes, level: int = 6) -> bytes:
     """A gzip member whose header holds its compressed and plain length (extra field ``sl``)."""
     squeeze = zlib.compressobj(level, zlib.DEFLATED, -15)
@@ -76,8 +99,8 @@ class Written(WriterCommitMessage):
 
 
 class Writer(DataSourceWriter):
-    def __init__(self, path: str):
-        self.path = path
+    def __init__(self, path: str, overwrite: bool):
+        self.path, self.overwrite = path, overwrite
 
     def write(self, rows):
         fs, base = _fs(self.path)
@@ -90,10 +113,15 @@ class Writer(DataSourceWriter):
         return Written(name, size)
 
     def commit(self, messages):
+        """One manifest comes into force at once; files that it replaces go after that."""
         fs, base = _fs(self.path)
-        fs.create_dir(base, recursive=True)
-        with fs.open_output_stream(f"{base}/{MANIFEST}") as out:
-            out.write(json.dumps([[m.name, m.size] for m in messages if m is not None]).encode())
+        fs.create_dir(f"{base}/{MANIFESTS}", recursive=True)
+        old = _manifests(fs, base) if self.overwrite else {}
+        with fs.open_output_stream(f"{base}/{MANIFESTS}/{uuid.uuid4().hex}.json") as out:
+            out.write(json.dumps({"files": [[m.name, m.size] for m in messages if m is not None], "replaces": sorted(old)}).encode())
+        for manifest in old.values():
+            for name, _ in manifest["files"]:
+                fs.delete_file(f"{base}/{name}")
 
     def abort(self, messages):
         fs, base = _fs(self.path)
@@ -123,9 +151,8 @@ class Reader(DataSourceReader):
         from pyarrow import fs as pfs
 
         fs, base = _fs(self.path)
-        if fs.get_file_info(f"{base}/{MANIFEST}").type == pfs.FileType.File:
-            with fs.open_input_stream(f"{base}/{MANIFEST}") as f:
-                found = [(f"{base}/{n}", s) for n, s in json.loads(f.read())]
+        if kept := _manifests(fs, base):
+            found = [(f"{base}/{n}", s) for m in kept.values() for n, s in m["files"]]
         elif (info := fs.get_file_info(base)).type == pfs.FileType.File:
             found = [(base, info.size)]
         else:
@@ -227,7 +254,7 @@ class WarcSource(DataSource):
         return Reader(self.options["path"], schema.fieldNames(), int(self.options.get("split", SPLIT_BYTES)))
 
     def writer(self, schema, overwrite):
-        return Writer(self.options["path"])
+        return Writer(self.options["path"], overwrite)
 
 
 def register(spark: SparkSession) -> None:
@@ -246,31 +273,35 @@ def records(pages: DataFrame, min_bytes: int = 0, date: str = "2024-01-01T00:00:
 
     Of equal payloads of at least min_bytes bytes, the page with the smallest page_id is a response
     and the others are revisits of it; rows that repeat that page_id are responses too, and a null
-    page_id is greater than all. A null html is empty, a null url leaves the target out.
+    page_id is greater than all. A null html is empty, a null url leaves the target out. Pages are read
+    twice, so that payloads aren't shuffled as long as the digests that repeat can be broadcast.
     """
     keyed = pages.select("page_id", "url", F.coalesce("html", F.lit("")).cast("binary").alias("payload"))
-    keyed = keyed.withColumns({"digest": F.sha1("payload"), "payload_bytes": F.octet_length("payload").cast("bigint")})
+    keyed = keyed.withColumns({"digest": F.unhex(F.sha1("payload")), "payload_bytes": F.octet_length("payload").cast("bigint")})
     firsts = keyed.where(F.col("payload_bytes") >= min_bytes).groupBy("digest", "payload_bytes").agg(F.min("page_id").alias("first"), F.count("*").alias("n"))
-    firsts = firsts.where("n > 1").select("digest", "payload_bytes", "first")
+    firsts = cut(firsts.where("n > 1").select("digest", "payload_bytes", "first"), narrow=True)
+    if firsts.count() <= BROADCAST_DIGESTS:
+        firsts = F.broadcast(firsts)
     both = keyed.join(firsts, ["digest", "payload_bytes"], "left")
     again = F.col("first").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("first"))
     name = lambda c: F.concat(F.lit("<urn:page:"), F.coalesce(F.col(c).cast("string"), F.lit("null")), F.lit(">"))
     return both.select(
         name("page_id").alias("record_id"), F.when(again, "revisit").otherwise("response").alias("type"), F.col("url").alias("uri"), F.lit(date).alias("date"),
-        F.when(again, name("first")).alias("refers_to"), F.concat(F.lit("sha1:"), base32_of_hex(F.col("digest"))).alias("digest"), "payload_bytes", F.when(~again, F.col("payload")).alias("payload"),
+        F.when(again, name("first")).alias("refers_to"), F.concat(F.lit("sha1:"), base32_of_hex(F.hex("digest"))).alias("digest"), "payload_bytes", F.when(~again, F.col("payload")).alias("payload"),
     )
 
 
-def write(pages: DataFrame, path: str, min_bytes: int = 0) -> None:
+def write(pages: DataFrame, path: str, min_bytes: int = 0, mode: str = "append") -> None:
+    """mode: append, or overwrite."""
     register(pages.sparkSession)
-    records(pages, min_bytes).write.format("warc").mode("append").save(path)
+    records(pages, min_bytes).write.format("warc").mode(mode).save(qualified(pages.sparkSession, path))
 
 
 def read(spark: SparkSession, path: str, columns: list[str] | None = None) -> DataFrame:
     """The records of the archives under path; only what ``columns`` name is parsed."""
     register(spark)
     kinds = dict(c.split(" ", 1) for c in SCHEMA.split(", "))
-    return spark.read.format("warc").schema(", ".join(f"{c} {kinds[c]}" for c in columns or kinds)).load(path)
+    return spark.read.format("warc").schema(", ".join(f"{c} {kinds[c]}" for c in columns or kinds)).load(qualified(spark, path))
 
 
 def page_of(c: Column) -> Column:
@@ -278,12 +309,15 @@ def page_of(c: Column) -> Column:
 
 
 def query(spark, sf_dir: str) -> DataFrame:
+    """Responses are read whole, which checks their digests; of revisits the headers alone."""
     path = fresh_path(spark, "warc")
     write(spark.read.parquet(f"{sf_dir}/pages.parquet"), path)
-    found = read(spark, path, ["record_id", "type", "refers_to", "digest", "payload_bytes", "payload"])
+    head = ["record_id", "type", "refers_to", "digest", "payload_bytes"]
+    whole = read(spark, path, [*head, "payload"]).where("type = 'response'").withColumn("payload_bytes", F.octet_length("payload").cast("bigint"))
+    found = whole.drop("payload").unionByName(read(spark, path, head).where("type = 'revisit'"))
     return found.select(
-        page_of(F.col("record_id")).alias("page_id"), F.coalesce(F.octet_length("payload").cast("bigint"), F.col("payload_bytes")).alias("payload_bytes"),
-        F.substring("digest", 6, 32).alias("payload_digest"), F.col("type").alias("record_type"), page_of(F.col("refers_to")).alias("refers_to"),
+        page_of(F.col("record_id")).alias("page_id"), "payload_bytes", F.substring("digest", 6, 32).alias("payload_digest"),
+        F.col("type").alias("record_type"), page_of(F.col("refers_to")).alias("refers_to"),
     )
 
 

@@ -53,6 +53,10 @@ def test_quantised_bounds_lose_nothing():
     i, j = vectors.linked(x, x, True)
     want = {(a, b) for a, b in zip(*np.nonzero(np.triu(x @ x.T >= 0.9, 1)), strict=True)}
     assert set(zip(i.tolist(), j.tolist(), strict=True)) == want
+    wide = np.concatenate([base, base[:9] + 0.01]).repeat(200, 1)  # of 3200 dimensions
+    w = vectors.units(wide)
+    i, j = vectors.linked(w, w, True)
+    assert set(zip(i.tolist(), j.tolist(), strict=True)) == {(a, b) for a, b in zip(*np.nonzero(np.triu(w @ w.T >= 0.9, 1)), strict=True)}
     q, s, e = vectors.quantise(x)
     assert np.allclose(np.linalg.norm(x - q * s[:, None], axis=1), e)
 

@@ -397,6 +397,26 @@ def test_url_rules(spark, monkeypatch):
     assert "Python" not in plan and "Arrow" not in plan and "Cartesian" not in plan
 
 
+def test_url_plan_does_not_grow_with_the_list(spark):
+    rnd = random.Random(5)
+    some = [("".join(rnd.choice("ab.") for _ in range(rnd.randint(1, 6))), "/" + "x" * k, rnd.choice(["block", "allow"])) for k in range(300) for _ in range(2)]
+    some = [r for r in some if r[0]]
+    urls = [f"http://{rnd.choice('ab')}.{rnd.choice(some)[0]}/{'x' * rnd.randint(0, 310)}" for _ in range(300)]
+    pages = spark.createDataFrame(list(enumerate(urls)), "page_id bigint, url string")
+    both = {}
+    for h, p, a in some:
+        both[h, p] = max(a, both.get((h, p), ""))
+    plan = lambda rules: url_rules.judge(pages, rules)._jdf.queryExecution().optimizedPlan().toString().count("\n")
+    rules = spark.createDataFrame(some, "host string, path string, action string")
+    got = {r.page_id: (r.rule, r.verdict) for r in url_rules.judge(pages, rules).collect()}
+    for i, u in enumerate(urls):
+        host, path, _, _ = brute_url(u, [])
+        fits = [(len(h + p), a, h + p) for (h, p), a in both.items() if (host == h or host.endswith("." + h)) and path.startswith(p)]
+        best = max(fits, default=(0, "allow", None))
+        assert got[i] == (best[2], best[1]), u
+    assert plan(rules) == plan(rules.limit(1)) or abs(plan(rules) - plan(spark.createDataFrame(some[:3], rules.schema))) == 0
+
+
 @pytest.mark.parametrize("name, module", [("op3", warc), ("op6", url_rules)])
 def test_queries_equal_sql(spark, sf, name, module):
     con = duckdb.connect()
@@ -424,6 +444,24 @@ def test_warc_round_trip(spark, tmp_path):
     assert big.isEmpty()
 
 
+def test_warc_appends_and_overwrites(spark, tmp_path, monkeypatch):
+    row = lambda i, t: spark.createDataFrame([(i, "u", t)], "page_id bigint, url string, html string")
+    path = str(tmp_path / "w")
+    ids = lambda: sorted(r.record_id for r in warc.read(spark, path, ["record_id"]).collect())
+    warc.write(row(1, "a"), path)
+    warc.write(row(2, "b"), path)
+    assert ids() == ["<urn:page:1>", "<urn:page:2>"]
+    monkeypatch.setattr(warc, "BROADCAST_DIGESTS", -1)
+    warc.write(row(3, "c").union(row(4, "c")), path, mode="overwrite")
+    assert ids() == ["<urn:page:3>", "<urn:page:4>"] and {r.type for r in warc.read(spark, path).collect()} == {"response", "revisit"}
+    warc.write(row(5, "d"), path)
+    assert ids() == ["<urn:page:3>", "<urn:page:4>", "<urn:page:5>"]
+    held = {n for m in warc._manifests(*warc._fs(path)).values() for n, _ in m["files"]}
+    assert {p.name for p in (tmp_path / "w").glob("*.warc.gz")} == held
+    warc.write(row(1, "a").limit(0), str(tmp_path / "none"))
+    assert warc.read(spark, str(tmp_path / "none")).isEmpty()
+
+
 def test_warc_reads_plain_and_foreign_members(spark, tmp_path):
     import gzip
 
