@@ -13,20 +13,16 @@ from chunkgrid.llm.store import cut
 def local_labels(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """The smallest node that each of nodes 0..n-1 reaches over links a-b."""
     label = np.arange(n)
-    while len(a):
-        low = np.minimum(label[a], label[b])
-        old = label.copy()
-        np.minimum.at(label, a, low)
-        np.minimum.at(label, b, low)
-        np.minimum.at(label, old, label)
-        label = label[label]
-        if (label == old).all():
-            break
-        open_ = label[a] != label[b]
-        a, b = a[open_], b[open_]
-    while (label != label[label]).any():
-        label = label[label]
-    return label
+    while True:
+        x, y = label[a], label[b]
+        open_ = x != y
+        a, b, x, y = a[open_], b[open_], x[open_], y[open_]
+        if not len(a):
+            return label
+        # x and y are roots here; of several links that hook a root the others stay open
+        np.minimum.at(label, np.maximum(x, y), np.minimum(x, y))
+        while (label != (up := label[label])).any():
+            label = up
 
 
 def star_links(ids_a: np.ndarray, ids_b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -45,15 +41,28 @@ def _thin(batches):
         yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
 
-def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
+#: Up to so many links, 16 bytes each, are joined within one task.
+LOCAL_LINKS = 500_000
+
+
+def _whole(batches):
+    parts = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches]
+    if parts:
+        a, b = star_links(*map(np.concatenate, zip(*parts, strict=True)))
+        yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["node", "label"])
+
+
+def components(links: DataFrame, local_links: int = LOCAL_LINKS) -> DataFrame:
     """(node, label): for every node of links (a, b), the smallest node of its component, if that is another.
 
     Links with a null end and links to oneself join nothing.
     """
     links = links.select(F.col("a").cast("bigint").alias("a"), F.col("b").cast("bigint").alias("b")).where("a <> b")
     links = cut(links.mapInArrow(_thin, "a bigint, b bigint").distinct(), narrow=True)
+    if links.count() <= local_links:
+        return links.coalesce(1).mapInArrow(_whole, "node bigint, label bigint")
     seen = None
-    for _ in range(most_rounds):
+    while True:  # labels only fall, so this ends; the number of rounds grows with the logarithm of the longest chain
         both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
         low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
         large = both.where("b > a").join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
@@ -64,4 +73,3 @@ def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
         if now == seen:
             return links.select(F.col("a").alias("node"), F.col("b").alias("label"))
         seen = now
-    raise RuntimeError("the components did not settle")
