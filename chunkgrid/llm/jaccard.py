@@ -1,15 +1,17 @@
 """Jaccard join of word n-grams by a MinHash LSH forest with exact verification.
 
-A document's MinHash signature is cut into trees; the values of a tree, in order, are a path in a
-sorted prefix trie. Two documents meet where they share a prefix in some tree. The prefix is
-shortened from the full depth until pairs at the threshold meet with the target recall. Documents
-that meet are joined into tentative groups (by stars, so a bucket of n gives n links), and within
-each group every pair is verified on whole sets of n-grams, large groups in tiles. A tile returns
-link counts and a star forest of its links, never the links themselves.
+A document's MinHash signature is cut into trees; the values of a tree, in order, are a path, and the
+sorted paths of all documents are the tree's prefix trie. Neighbours in that order that share a prefix
+are linked with its length, so a prefix that n documents share gives n - 1 links. The join begins with
+prefixes of full depth: documents that links join are tentative groups, and pairs in them that share a
+prefix are verified on whole sets of n-grams, large groups in tiles. Prefixes are then shortened until
+every similarity that was seen is met with the target recall, and those that were not seen yet would
+have shown up. A tile returns link counts and a star forest of its links, never the links themselves.
 """
 
 from __future__ import annotations
 
+from dataclasses import dataclass
 from fractions import Fraction
 
 import numpy as np
@@ -23,18 +25,34 @@ from chunkgrid.llm.store import cut, lean
 
 NGRAM = 5
 THRESHOLD = 0.8
-TREES, DEPTH = 32, 8
+#: Trees, values of a path, and bits of a value: a path is two 64-bit numbers.
+TREES, DEPTH, BITS = 32, 8, 16
 RECALL = 0.99999
+#: Similarities are told apart in so many steps above the threshold; one of which no pair was seen has to be met with this chance.
+STEPS, EMPTY_RECALL = 20, 0.98
 #: A tile's side holds about so many n-grams, and so many documents, at most.
-TILE_NGRAMS, TILE_DOCS = 1_000_000, 2048
+TILE_NGRAMS, TILE_DOCS = 1_000_000, 512
+#: Up to so many rows of five numbers are broadcast.
+BROADCAST_ROWS = 200_000
+
+
+def chance(similarity: float, depth: int, trees: int = TREES) -> float:
+    """Of a pair to share a prefix in some tree."""
+    return 1 - (1 - similarity**depth) ** trees
 
 
 def prefix_length(threshold: float = THRESHOLD, recall: float = RECALL, trees: int = TREES, depth: int = DEPTH) -> int:
-    """The longest shared prefix at which pairs at the threshold meet in some tree with the recall."""
+    """The longest shared prefix at which pairs at the threshold meet in some tree with the recall; no join needs shorter ones."""
     for d in range(depth, 0, -1):
-        if 1 - (1 - threshold**d) ** trees >= recall:
+        if chance(threshold, d, trees) >= recall:
             return d
-    return 1
+    raise ValueError(f"{trees} trees can't meet pairs of similarity {threshold} with a recall of {recall}")
+
+
+def enough(depth: int, seen: set[int], threshold: float, recall: float, trees: int) -> bool:
+    """Whether prefixes of that length will do, after similarities of the steps ``seen`` were found."""
+    low = [threshold + k * (1 - threshold) / STEPS for k in range(STEPS)]
+    return all(chance(s, depth, trees) >= (recall if k in seen else min(recall, EMPTY_RECALL)) for k, s in enumerate(low))
 
 
 def ngram_hashes(words: np.ndarray, at: np.ndarray, size: int = NGRAM) -> tuple[np.ndarray, np.ndarray]:
@@ -71,17 +89,27 @@ def signatures(grams: np.ndarray, base: np.ndarray, size: int, seed: int = 3) ->
     return out
 
 
-def tree_keys(signature: np.ndarray, trees: int, depth: int) -> np.ndarray:
-    """For each text and tree, a hash of the tree and its prefix of ``depth`` values."""
-    values = signature.reshape(len(signature), trees, depth).astype(np.uint64)
-    key = np.tile(np.arange(1, trees + 1, dtype=np.uint64), (len(signature), 1))
-    for i in range(depth):
-        key = bytetext.mix(key * np.uint64(0x9E3779B97F4A7C15) + values[:, :, i])
-    return bytetext.signed(key)
+def paths(signature: np.ndarray, trees: int = TREES) -> tuple[np.ndarray, np.ndarray]:
+    """For each text and tree, the first and the last four values of its path in 64 bits each."""
+    values = (signature & np.uint32((1 << BITS) - 1)).reshape(len(signature), trees, 2, DEPTH // 2).astype(np.uint64)
+    both = sum(values[..., i] << np.uint64(64 - BITS * (i + 1)) for i in range(DEPTH // 2))
+    return bytetext.signed(np.ascontiguousarray(both[..., 0])), bytetext.signed(np.ascontiguousarray(both[..., 1]))
+
+
+def shared_values(hi: np.ndarray, lo: np.ndarray) -> np.ndarray:
+    """Of each path but the first, how many values it begins with like the one before."""
+    out = np.zeros(max(0, len(hi) - 1), np.int64)
+    going = np.ones(len(out), bool)
+    for half in (hi, lo):
+        differ = half[1:] ^ half[:-1]
+        for i in range(DEPTH // 2):
+            going &= (differ.view(np.uint64) >> np.uint64(64 - BITS * (i + 1))) == 0
+            out += going
+    return out
 
 
-def sketches(docs: DataFrame, ngram: int, trees: int, depth: int) -> DataFrame:
-    """(doc_id, node, n_words, keys): node names the sequence of words; copies share it."""
+def sketches(docs: DataFrame, ngram: int, trees: int) -> DataFrame:
+    """(doc_id, node, n_words, hi, lo): node names the sequence of words; copies share it."""
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches):
@@ -90,11 +118,59 @@ def sketches(docs: DataFrame, ngram: int, trees: int, depth: int) -> DataFrame:
             for first, end, part, at in bytetext.chunks(data, offsets):
                 words, place = bytetext.word_hashes(part, at)
                 grams, base = ngram_hashes(words, place, ngram)
-                keys = tree_keys(signatures(grams, base, trees * depth), trees, depth)
-                lists = pa.ListArray.from_arrays(pa.array(np.arange(len(keys) + 1, dtype=np.int32) * trees), pa.array(keys.ravel()))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, end - first), pa.array(bytetext.signed(bytetext.sequences(words, place))), pa.array(np.diff(place).astype(np.int64)), lists], ["doc_id", "node", "n_words", "keys"])
+                ends = pa.array(np.arange(end - first + 1, dtype=np.int32) * trees)
+                halves = [pa.ListArray.from_arrays(ends, pa.array(half.ravel())) for half in paths(signatures(grams, base, trees * DEPTH), trees)]
+                node = pa.array(bytetext.signed(bytetext.sequences(words, place)))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, end - first), node, pa.array(np.diff(place).astype(np.int64)), *halves], ["doc_id", "node", "n_words", "hi", "lo"])
+
+    return lean(docs).select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, node bigint, n_words bigint, hi array<bigint>, lo array<bigint>")
+
+
+def _neighbours(least: int, ends: bool):
+    """Over sorted (tree, hi, lo, node): links (a, b, depth) of neighbours that share ``least`` values; with ``ends`` also the first and the last row."""
+    names = ["a", "b", "depth", "tree", "hi", "lo"]
+
+    def row(held):
+        tree, hi, lo, node = (int(c[0]) for c in held)
+        return pa.RecordBatch.from_arrays([pa.array([node]), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([tree]), pa.array([hi]), pa.array([lo])], names)
+
+    def run(batches):
+        held = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            new = [batch.column(i).to_numpy() for i in range(4)]
+            if held is None and ends:
+                yield row([c[:1] for c in new])
+            tree, hi, lo, node = [np.concatenate([h, c]) for h, c in zip(held, new, strict=True)] if held else new
+            held = [c[-1:] for c in (tree, hi, lo, node)]
+            depth = np.where(tree[1:] == tree[:-1], shared_values(hi, lo), 0)
+            at = np.flatnonzero((depth >= least) & (node[1:] != node[:-1]))
+            a, b = node[at], node[at + 1]
+            none = pa.nulls(len(at), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(np.maximum(a, b)), pa.array(np.minimum(a, b)), pa.array(depth[at]), none, none, none], names)
+        if held is not None and ends:
+            yield row(held)
+
+    return run
+
+
+LINKED = "a bigint, b bigint, depth bigint, tree bigint, hi bigint, lo bigint"
+
+
+def forest_links(nodes: DataFrame, least: int) -> DataFrame:
+    """(a, b, depth): nodes next to each other in the sorted trie of some tree, and the longest prefix of
+    at least that many values that they share. nodes: node, hi, lo.
 
-    return lean(docs).select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, node bigint, n_words bigint, keys array<bigint>")
+    Tries are sorted over all partitions, so that a prefix that very many share spans several of them.
+    """
+    order = ["tree", "hi", "lo", "node"]
+    rows = nodes.select("node", F.posexplode(F.arrays_zip("hi", "lo")).alias("tree", "x")).select(F.col("tree").cast("bigint").alias("tree"), "x.hi", "x.lo", "node")
+    met = cut(rows.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(_neighbours(least, True), LINKED))
+    # the ends of partitions, two rows of each, stand side by side once more
+    ends = met.where("b IS NULL").select("tree", "hi", "lo", F.col("a").alias("node")).coalesce(1).sortWithinPartitions(*order)
+    every = met.where("b IS NOT NULL").unionByName(ends.mapInArrow(_neighbours(least, False), LINKED))
+    return every.groupBy("a", "b").agg(F.max("depth").alias("depth"))
 
 
 def overlaps(sets: list[np.ndarray], rows: np.ndarray, columns: np.ndarray) -> np.ndarray:
@@ -118,29 +194,36 @@ def overlaps(sets: list[np.ndarray], rows: np.ndarray, columns: np.ndarray) -> n
     return out
 
 
-def verify_tile(nodes: np.ndarray, copies: np.ndarray, side: np.ndarray, sets: list[np.ndarray], threshold: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Rows (a, b, n): a = b with n linked copies, or a star link with n = 0. side: 0 and 1, or 0 only for pairs within."""
+def verify_tile(nodes: np.ndarray, copies: np.ndarray, side: np.ndarray, sets: list[np.ndarray], threshold: float) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Rows (a, b, n): a = b with n linked copies, or a star link with n = 0; and the steps of similarity of
+    the linked pairs. side: 0 and 1, or 0 only for pairs within."""
     within = not side.any()
     rows, columns = np.flatnonzero(side == 0), np.flatnonzero(side == 0 if within else side == 1)
     none = np.zeros(0, np.int64)
     if not len(rows) or not len(columns) or (within and len(rows) < 2):
-        return none, none, none
+        return none, none, none, none
     t = Fraction(threshold).limit_denominator(10_000)
     common = np.rint(overlaps(sets, rows, columns)).astype(np.int64)
     sizes = np.array([len(s) for s in sets], np.int64)
-    good = common * (t.numerator + t.denominator) >= t.numerator * (sizes[rows][:, None] + sizes[columns][None, :])
+    both = sizes[rows][:, None] + sizes[columns][None, :]
+    good = common * (t.numerator + t.denominator) >= t.numerator * both
     if within:
         good = np.triu(good, 1)
     i, j = np.nonzero(good)
+    alike = common[i, j] / np.maximum(both[i, j] - common[i, j], 1)
+    steps = np.unique(np.clip((alike - threshold) / max(1 - threshold, 1e-9) * STEPS, 0, STEPS - 1).astype(np.int64))
     i, j = rows[i], columns[j]
     n = np.bincount(i, copies[j], len(nodes)) + np.bincount(j, copies[i], len(nodes))
     a, b = star_links(nodes[i], nodes[j])
     some = np.flatnonzero(n)
-    return np.concatenate([nodes[some], a]), np.concatenate([nodes[some], b]), np.concatenate([n[some].astype(np.int64), np.zeros(len(a), np.int64)])
+    return np.concatenate([nodes[some], a]), np.concatenate([nodes[some], b]), np.concatenate([n[some].astype(np.int64), np.zeros(len(a), np.int64)]), steps
+
+
+FOUND = "a bigint, b bigint, n bigint, step bigint"
 
 
 def _verify(threshold: float):
-    """Over rows sorted by (comp, low, high): node, copies, side, grams."""
+    """Over rows sorted by (low, high): node, copies, side, grams. Rows of FOUND; those with a step say that it was seen."""
 
     def run(batches):
         held: list = []
@@ -154,16 +237,19 @@ def _verify(threshold: float):
                 if (x[0], x[2]) not in seen:
                     seen.add((x[0], x[2]))
                     keep.append(x)
-            a, b, n = verify_tile(np.array([x[0] for x in keep], np.int64), np.array([x[1] for x in keep], np.int64), np.array([x[2] for x in keep]), [x[3] for x in keep], threshold)
-            return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(n)], ["a", "b", "n"]) if len(a) else None
+            a, b, n, steps = verify_tile(np.array([x[0] for x in keep], np.int64), np.array([x[1] for x in keep], np.int64), np.array([x[2] for x in keep]), [x[3] for x in keep], threshold)
+            if not len(a):
+                return None
+            m, k = pa.nulls(len(a), pa.int64()), pa.nulls(len(steps), pa.int64())
+            return pa.RecordBatch.from_arrays([pa.concat_arrays([x, y]) for x, y in ((pa.array(a), k), (pa.array(b), k), (pa.array(n), k), (m, pa.array(steps)))], ["a", "b", "n", "step"])
 
         for batch in batches:
-            comp, low, high = (batch.column(i).to_numpy() for i in range(3))
-            node, copies, side = (batch.column(i).to_numpy() for i in range(3, 6))
-            lists = batch.column(6)
+            low, high = (batch.column(i).to_numpy() for i in range(2))
+            node, copies, side = (batch.column(i).to_numpy() for i in range(2, 5))
+            lists = batch.column(5)
             flat, at = lists.values.to_numpy(), lists.offsets.to_numpy()
-            for i in range(len(comp)):
-                key = (comp[i], low[i], high[i])
+            for i in range(len(low)):
+                key = (low[i], high[i])
                 if key != now:
                     if (x := out()) is not None:
                         yield x
@@ -190,47 +276,95 @@ def _gram_sets(ngram: int):
                 ends = np.concatenate([[0], np.cumsum([len(s) for s in sets], dtype=np.int64)]).astype(np.int32)
                 flat = bytetext.signed(np.concatenate([np.zeros(0, np.uint64), *sets]))
                 picked = batch.slice(first, end - first).take(pa.array(fits))
-                yield pa.RecordBatch.from_arrays([picked.column(2), picked.column(3), picked.column(4), picked.column(5), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))], ["node", "copies", "comp", "chunks", "grams"])
+                yield pa.RecordBatch.from_arrays([picked.column(2), picked.column(3), picked.column(4), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))], ["node", "copies", "tiles", "grams"])
 
     return run
 
 
-def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, ngram: int = NGRAM, trees: int = TREES, recall: float = RECALL) -> DataFrame:
-    """(doc_id, class_id, n_links), a row for each row of docs (doc_id, text; other columns are not read).
+def tiles_of(nodes: DataFrame, links: DataFrame, depth: int) -> DataFrame:
+    """(node, low, high, side): the tiles that hold all pairs of nodes that share a prefix of so many values in some tree.
 
-    n_links counts the other rows whose sets of n-grams have a Jaccard similarity of at least the
-    threshold; class_id is the smallest doc_id that links reach. A text of fewer words than an n-gram
-    is one n-gram; null texts and texts without words link with nothing, nor do rows without doc_id.
-    Rows that repeat a doc_id are documents of their own.
+    A group of links that fits a tile is one. The nodes of larger groups are dealt to chunks; two chunks
+    have a tile where prefixes have members in both, and those members alone are in it.
     """
+    tentative = components(links.where(F.col("depth") >= depth).select("a", "b"))
+    tentative = cut(tentative.unionByName(tentative.select(F.col("label").alias("node"), "label").distinct()), narrow=True)
+    active = nodes.select("node", "n_words").join(tentative.withColumnRenamed("label", "comp"), "node")
+    sizes = active.groupBy("comp").agg(F.greatest(F.ceil(F.sum("n_words") / TILE_NGRAMS), F.ceil(F.count("*") / TILE_DOCS)).alias("chunks"))
+    active = active.join(sizes, "comp")
+    alone = active.where("chunks <= 1").select("node", F.col("comp").alias("low"), F.col("comp").alias("high"), F.lit(0).alias("side"))
+    dealt = active.where("chunks > 1").select("node", F.xxhash64("comp", F.pmod(F.xxhash64("node"), "chunks")).alias("chunk"))
+    full = DEPTH // 2
+    mask = lambda c, n: F.expr(f"shiftright({c}, {64 - BITS * n})") if n < full else F.col(c)
+    rest = mask("x.lo", depth - full) if depth > full else F.lit(0).cast("bigint")
+    keys = dealt.join(nodes.select("node", "hi", "lo"), "node").select("node", "chunk", F.posexplode(F.arrays_zip("hi", "lo")).alias("tree", "x"))
+    keys = keys.select("node", "chunk", F.xxhash64("tree", mask("x.hi", min(depth, full)), rest).alias("key"))
+    others = keys.groupBy("key").agg(F.collect_set("chunk").alias("others"), F.min("node").alias("first"), F.max("node").alias("last")).where("first < last").select("key", "others")
+    pairs = keys.join(others, "key").select("node", "chunk", F.explode("others").alias("other")).distinct()
+    spread = pairs.select("node", F.least("chunk", "other").alias("low"), F.greatest("chunk", "other").alias("high"), F.when(F.col("chunk") > F.col("other"), 1).otherwise(0).alias("side"))
+    return alone.unionByName(spread)
+
+
+@dataclass
+class Joined:
+    classes: DataFrame  # doc_id, class_id, n_links
+    #: Of each step: the length of prefixes, the chance to meet the least similar pair of which one was seen, and that similarity.
+    steps: list[tuple[int, float, float]]
+
+
+def join(docs: DataFrame, threshold: float = THRESHOLD, ngram: int = NGRAM, trees: int = TREES, recall: float = RECALL) -> Joined:
+    """As near_duplicates, with the steps that the prefixes were shortened by."""
     docs = docs.select("doc_id", "text")
-    sketch = cut(sketches(docs, ngram, trees, prefix_length(threshold, recall, trees)))
+    least = prefix_length(threshold, recall, trees)
+    sketch = cut(sketches(docs, ngram, trees))
     real = sketch.where("n_words > 0 AND doc_id IS NOT NULL")
-    nodes = real.groupBy("node").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("n_words").alias("n_words"), F.first("keys").alias("keys"))
-    met = nodes.select("node", F.explode("keys").alias("key"))
-    hubs = met.groupBy("key").agg(F.min("node").alias("hub"), F.max("node").alias("last")).where("hub < last").select("key", "hub")
-    tentative = components(met.join(hubs, "key").where("node <> hub").select(F.col("node").alias("a"), F.col("hub").alias("b")))
-    tentative = tentative.unionByName(tentative.select(F.col("label").alias("node"), "label").distinct())
-    active = nodes.drop("keys").join(tentative.withColumnRenamed("label", "comp"), "node")
-    sizes = active.groupBy("comp").agg(F.greatest(F.ceil(F.sum("n_words") / TILE_NGRAMS), F.ceil(F.count("*") / TILE_DOCS)).alias("chunks"))
-    active = cut(active.join(sizes, "comp").select("rep", "node", "copies", "comp", "chunks"), narrow=True)
-
-    whole = docs.join(active, docs.doc_id == active.rep).select("doc_id", "text", "node", "copies", "comp", "chunks")
-    grams = whole.mapInArrow(_gram_sets(ngram), "node bigint, copies bigint, comp bigint, chunks bigint, grams array<bigint>")
-    own = F.pmod(F.xxhash64("node"), F.col("chunks"))
-    tiles = grams.select("*", own.alias("own"), F.explode(F.expr("sequence(0L, chunks - 1)")).alias("other"))
-    tiles = tiles.select("comp", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "node", "copies", F.when(F.col("own") > F.col("other"), 1).otherwise(0).alias("side"), "grams")
-    dealt = tiles.repartition("comp", "low", "high").sortWithinPartitions("comp", "low", "high")
-    found = cut(dealt.mapInArrow(_verify(threshold), "a bigint, b bigint, n bigint"))
+    nodes = cut(real.groupBy("node").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("n_words").alias("n_words"), F.first("hi").alias("hi"), F.first("lo").alias("lo")))
+    links = cut(forest_links(nodes, least), narrow=True)
+
+    def verified(depth: int) -> DataFrame:
+        tiles = tiles_of(nodes, links, depth).groupBy("node").agg(F.collect_list(F.struct("low", "high", "side")).alias("tiles"))
+        tiles = cut(nodes.select("node", "rep", "copies").join(tiles, "node"), narrow=True)
+        if tiles.count() <= BROADCAST_ROWS:
+            tiles = F.broadcast(tiles)
+        whole = docs.join(tiles, docs.doc_id == tiles.rep).select("doc_id", "text", "node", "copies", "tiles")
+        kind = "array<struct<low:bigint,high:bigint,side:int>>"
+        grams = whole.mapInArrow(_gram_sets(ngram), f"node bigint, copies bigint, tiles {kind}, grams array<bigint>")
+        grams = grams.select("node", "copies", "grams", F.explode("tiles").alias("x")).select("x.low", "x.high", "node", "copies", "x.side", "grams")
+        dealt = grams.repartition("low", "high").sortWithinPartitions("low", "high")
+        return cut(dealt.mapInArrow(_verify(threshold), FOUND))
+
+    depth, steps = DEPTH, []
+    while True:
+        found = verified(depth)
+        seen = {r.step for r in found.where("step IS NOT NULL").select("step").distinct().collect()}
+        lowest = threshold + min(seen, default=STEPS) * (1 - threshold) / STEPS
+        steps.append((depth, chance(lowest, depth, trees), lowest))
+        need = next((d for d in range(depth, least, -1) if enough(d, seen, threshold, recall, trees)), least)
+        if need == depth:
+            break
+        depth = need
+
+    found = found.where("step IS NULL")
     counts = found.where("n > 0").groupBy(F.col("a").alias("node")).agg(F.sum("n").alias("n"))
     labels = components(found.where("n = 0").select("a", "b"))
     reps = nodes.select("node", "rep", "copies")
     named = reps.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
-    least = named.groupBy("label").agg(F.min("rep").alias("class_id"))
-    named = named.join(least, "label").join(counts, "node", "left").select("node", "class_id", (F.col("copies") - 1 + F.coalesce("n", F.lit(0))).alias("n_links"))
+    smallest = named.groupBy("label").agg(F.min("rep").alias("class_id"))
+    named = named.join(smallest, "label").join(counts, "node", "left").select("node", "class_id", (F.col("copies") - 1 + F.coalesce("n", F.lit(0))).alias("n_links"))
     linked = real.select("doc_id", "node").join(named, "node").select("doc_id", "class_id", "n_links")
     alone = sketch.where("n_words = 0 OR doc_id IS NULL").select("doc_id", F.col("doc_id").alias("class_id"), F.lit(0).cast("bigint").alias("n_links"))
-    return linked.unionByName(alone)
+    return Joined(linked.unionByName(alone), steps)
+
+
+def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, ngram: int = NGRAM, trees: int = TREES, recall: float = RECALL) -> DataFrame:
+    """(doc_id, class_id, n_links), a row for each row of docs (doc_id, text; other columns are not read).
+
+    n_links counts the other rows whose sets of n-grams have a Jaccard similarity of at least the
+    threshold; class_id is the smallest doc_id that links reach. A text of fewer words than an n-gram
+    is one n-gram; null texts and texts without words link with nothing, nor do rows without doc_id.
+    Rows that repeat a doc_id are documents of their own. Raises where the trees can't reach the recall.
+    """
+    return join(docs, threshold, ngram, trees, recall).classes
 
 
 def representatives(docs: DataFrame, classes: DataFrame) -> DataFrame:

@@ -7,6 +7,8 @@ from collections import Counter, defaultdict
 import numpy as np
 import pytest
 
+from pyspark.sql import functions as F
+
 from chunkgrid.llm import components, jaccard, passages, vectors
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -27,11 +29,21 @@ def test_components(spark):
         if a is not None:
             lo, hi = sorted((top(a), top(b)))
             up[hi] = lo
-    got = {r.node: r.label for r in components.components(spark.createDataFrame(edges, "a bigint, b bigint").repartition(5)).collect()}
-    assert got == {x: top(x) for x in up if top(x) != x}
+    for local in (0, 10**6):
+        got = {r.node: r.label for r in components.components(spark.createDataFrame(edges, "a bigint, b bigint").repartition(5), local).collect()}
+        assert got == {x: top(x) for x in up if top(x) != x}
     assert components.components(spark.createDataFrame([], "a bigint, b bigint")).isEmpty()
 
 
+def test_local_labels():
+    rng = np.random.default_rng(1)
+    for n, m in ((2, 1), (30, 20), (300, 280), (2000, 1900), (2000, 4000)):
+        for _ in range(20):
+            a, b = rng.integers(0, n, m), rng.integers(0, n, m)
+            want = classes(range(n), zip(a.tolist(), b.tolist(), strict=True))
+            assert components.local_labels(n, a, b).tolist() == [want[i] for i in range(n)]
+
+
 def classes(ids, linked, copies=lambda i: 1):
     up = {i: i for i in ids}
 
@@ -114,10 +126,53 @@ def test_jaccard_join_equals_brute_force(spark, corpus, tile, monkeypatch):
     s = sets_of(corpus)
     links = [(a, b) for a in s for b in s if a < b and s[a] and 9 * len(s[a] & s[b]) >= 4 * (len(s[a]) + len(s[b]))]
     n, c = Counter(i for p in links for i in p), classes(s, links)
+    if tile == 40:
+        monkeypatch.setattr(jaccard, "BROADCAST_ROWS", 0)
     df = spark.createDataFrame([*corpus, (None, corpus[0][1], None, None, None)], DOCS).repartition(3)
-    got = {r.doc_id: (r.class_id, r.n_links) for r in jaccard.near_duplicates(df).collect()}
+    joined = jaccard.join(df)
+    got = {r.doc_id: (r.class_id, r.n_links) for r in joined.classes.collect()}
     assert got.pop(None) == (None, 0)
     assert got == {i: (c[i], n[i]) for i in s}
+    assert joined.steps[0][0] == jaccard.DEPTH and joined.steps[-1][1] >= jaccard.RECALL
+
+
+def test_prefixes_stay_long_where_pairs_are_much_alike(spark):
+    rnd, vocab = random.Random(31), vocabulary(seed=9)
+    rows = []
+    for k in range(40):
+        w = [rnd.choice(vocab) for _ in range(300)]
+        rows += [(2 * k, " ".join(w)), (2 * k + 1, " ".join([*w[:299], "zz"]))]
+    joined = jaccard.join(spark.createDataFrame(rows, "doc_id bigint, text string"))
+    assert [d for d, *_ in joined.steps] == [jaccard.DEPTH]
+    assert all(r.n_links == 1 and r.class_id == r.doc_id // 2 * 2 for r in joined.classes.collect())
+    with pytest.raises(ValueError):
+        jaccard.near_duplicates(joined.classes.withColumn("text", F.lit("")), threshold=0.01)
+
+
+@pytest.mark.parametrize("depth", [3, 4, 5, 8])
+def test_sorted_tries_link_all_that_share_a_prefix(spark, depth):
+    rng = np.random.default_rng(4)
+    sig = rng.integers(0, 2, (90, jaccard.TREES * jaccard.DEPTH)).astype(np.uint32)
+    hi, lo = jaccard.paths(sig)
+    nodes = spark.createDataFrame([(i, 10, hi[i].tolist(), lo[i].tolist()) for i in range(90)], "node bigint, n_words bigint, hi array<bigint>, lo array<bigint>")
+    value = sig.reshape(90, jaccard.TREES, jaccard.DEPTH)
+    share = lambda a, b: any((value[a, t, :depth] == value[b, t, :depth]).all() for t in range(jaccard.TREES))
+    pairs = {(a, b) for a in range(90) for b in range(a) if share(a, b)}
+    links = jaccard.forest_links(nodes.repartition(4), depth)
+    got = {(r.a, r.b) for r in links.collect()}
+    assert got <= pairs and classes(range(90), got) == classes(range(90), pairs)
+    for most in (7, 10**6):
+        old, jaccard.TILE_DOCS = jaccard.TILE_DOCS, most
+        try:
+            held = defaultdict(lambda: (set(), set()))
+            for r in jaccard.tiles_of(nodes, links, depth).collect():
+                held[r.low, r.high][r.side].add(r.node)
+        finally:
+            jaccard.TILE_DOCS = old
+        met = set()
+        for (low, high), (x, y) in held.items():
+            met |= {(max(a, b), min(a, b)) for a in x for b in (x if low == high else y) if a != b}
+        assert met >= pairs
 
 
 def test_forest_depth_meets_the_recall():
