@@ -20,8 +20,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from chunkgrid.llm import bytetext
+from chunkgrid.llm.bloom import may_hold
 from chunkgrid.llm.components import components, star_links
-from chunkgrid.llm.store import cut, lean
+from chunkgrid.llm.store import cut, join_copies, lean
 
 NGRAM = 5
 THRESHOLD = 0.8
@@ -31,9 +32,9 @@ RECALL = 0.99999
 #: Similarities are told apart in so many steps above the threshold; one of which no pair was seen has to be met with this chance.
 STEPS, EMPTY_RECALL = 20, 0.98
 #: A tile's side holds about so many n-grams, and so many documents, at most.
-TILE_NGRAMS, TILE_DOCS = 1_000_000, 512
+TILE_NGRAMS, TILE_DOCS = 1_000_000, 256
 #: Up to so many rows of five numbers are broadcast.
-BROADCAST_ROWS = 200_000
+BROADCAST_ROWS = 100_000
 
 
 def chance(similarity: float, depth: int, trees: int = TREES) -> float:
@@ -324,9 +325,13 @@ def join(docs: DataFrame, threshold: float = THRESHOLD, ngram: int = NGRAM, tree
     def verified(depth: int) -> DataFrame:
         tiles = tiles_of(nodes, links, depth).groupBy("node").agg(F.collect_list(F.struct("low", "high", "side")).alias("tiles"))
         tiles = cut(nodes.select("node", "rep", "copies").join(tiles, "node"), narrow=True)
-        if tiles.count() <= BROADCAST_ROWS:
+        n = tiles.count()
+        held = docs
+        if n <= BROADCAST_ROWS:
             tiles = F.broadcast(tiles)
-        whole = docs.join(tiles, docs.doc_id == tiles.rep).select("doc_id", "text", "node", "copies", "tiles")
+        else:
+            held = may_hold(docs, "doc_id", tiles.select(F.col("rep").alias("key")), n)
+        whole = held.join(tiles, held.doc_id == tiles.rep).select("doc_id", "text", "node", "copies", "tiles")
         kind = "array<struct<low:bigint,high:bigint,side:int>>"
         grams = whole.mapInArrow(_gram_sets(ngram), f"node bigint, copies bigint, tiles {kind}, grams array<bigint>")
         grams = grams.select("node", "copies", "grams", F.explode("tiles").alias("x")).select("x.low", "x.high", "node", "copies", "x.side", "grams")
@@ -350,8 +355,8 @@ def join(docs: DataFrame, threshold: float = THRESHOLD, ngram: int = NGRAM, tree
     reps = nodes.select("node", "rep", "copies")
     named = reps.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
     smallest = named.groupBy("label").agg(F.min("rep").alias("class_id"))
-    named = named.join(smallest, "label").join(counts, "node", "left").select("node", "class_id", (F.col("copies") - 1 + F.coalesce("n", F.lit(0))).alias("n_links"))
-    linked = real.select("doc_id", "node").join(named, "node").select("doc_id", "class_id", "n_links")
+    named = named.join(smallest, "label").join(counts, "node", "left").select("node", "copies", "class_id", (F.col("copies") - 1 + F.coalesce("n", F.lit(0))).alias("n_links"))
+    linked = join_copies(real.select("doc_id", "node"), cut(named, narrow=True), "node", "copies", sketch.count()).select("doc_id", "class_id", "n_links")
     alone = sketch.where("n_words = 0 OR doc_id IS NULL").select("doc_id", F.col("doc_id").alias("class_id"), F.lit(0).cast("bigint").alias("n_links"))
     return Joined(linked.unionByName(alone), steps)
 

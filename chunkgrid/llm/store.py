@@ -5,6 +5,7 @@ from __future__ import annotations
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -56,6 +57,24 @@ def lean(df: DataFrame) -> DataFrame:
     return df
 
 
+#: Keys that hold more than one in so many rows, and more than HOT_ROWS, are hot: there are no more of them than that.
+HOT_SHARE, HOT_ROWS = 10_000, 1_000
+
+
+def join_copies(rows: DataFrame, known: DataFrame, key: str, copies: str, total: int) -> DataFrame:
+    """rows joined with known on the key, of which ``copies`` says how many rows have it and total how many there are.
+
+    known has a row for each key of rows. Hot keys, at most HOT_SHARE, are broadcast, so that their rows
+    stay where they are; all others meet by shuffle.
+    """
+    limit = max(HOT_ROWS, total // HOT_SHARE)
+    flag = spare(rows, "_hot")
+    hot = known.where(F.col(copies) > limit).withColumn(flag, F.lit(True))
+    met = rows.join(F.broadcast(hot), key, "left")
+    rest = met.where(F.col(flag).isNull()).select(*rows.columns).join(known.where(F.col(copies) <= limit), key)
+    return met.where(F.col(flag)).drop(flag).unionByName(rest)
+
+
 def fs_of(spark: SparkSession, path: str):
     """Hadoop's file system of a path, and the path as Hadoop's object."""
     jvm = spark._jvm

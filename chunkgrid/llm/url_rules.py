@@ -11,13 +11,11 @@ join, so the plan is the same for every list.
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-BITS_PER_KEY = 16
-WORDS = 8  # of 64 bits: a block is one cache line
+from chunkgrid.llm import bloom
+
 #: Lists up to so many bytes of blocks, and so many keys, are broadcast; longer ones are joined by shuffle.
 BROADCAST_BYTES = 64 << 20
 BROADCAST_KEYS = 500_000
@@ -34,22 +32,6 @@ def host_and_path(url: Column) -> tuple[Column, Column]:
     return F.translate(host, UPPER, LOWER), path
 
 
-def _bits(key: Column) -> list[Column]:
-    """One bit for each word of the key's block."""
-    h = F.xxhash64(F.lit("bit"), key)
-    return [F.call_function("shiftleft", F.lit(1).cast("bigint"), F.shiftright(h, 6 * i).bitwiseAND(63).cast("int")) for i in range(WORDS)]
-
-
-def _block(key: Column, blocks: int) -> Column:
-    return F.pmod(F.xxhash64(F.lit("block"), key), F.lit(blocks))
-
-
-def bloom_blocks(keys: DataFrame, blocks: int) -> DataFrame:
-    """(block, w0..w7) of the keys; blocks without a key have no row."""
-    words = keys.select(_block(F.col("key"), blocks).alias("block"), *[b.alias(f"w{i}") for i, b in enumerate(_bits(F.col("key")))])
-    return words.groupBy("block").agg(*[F.bit_or(f"w{i}").alias(f"w{i}") for i in range(WORDS)])
-
-
 def judge(pages: DataFrame, rules: DataFrame, url: str = "url", default: str = "allow") -> DataFrame:
     """Every row of pages with ``host``, ``path``, ``rule`` (null if none fits) and ``verdict``.
 
@@ -65,8 +47,8 @@ def judge(pages: DataFrame, rules: DataFrame, url: str = "url", default: str = "
     hosts = listed.groupBy("suffix").agg(F.collect_set("depth").alias("depths"))  # no more than the longest path has characters
     size = listed.agg(F.count("*").alias("keys"), F.coalesce(F.max(F.size(F.split("suffix", "\\."))), F.lit(0)).alias("labels")).first()
     keys = 2 * size.keys
-    blocks = max(1, -(-keys * BITS_PER_KEY // (64 * WORDS)))
-    small = blocks * WORDS * 8 <= BROADCAST_BYTES and keys <= BROADCAST_KEYS
+    blocks = bloom.blocks_for(keys)
+    small = blocks * bloom.WORDS * 8 <= BROADCAST_BYTES and keys <= BROADCAST_KEYS
     hint = F.broadcast if small else (lambda df: df)
 
     host, path = host_and_path(F.col(url))
@@ -74,9 +56,8 @@ def judge(pages: DataFrame, rules: DataFrame, url: str = "url", default: str = "
     pages = pages.withColumns({"host": host, "path": path})
     names = [c for c in pages.columns if c not in ("host", "path")]
     marked = listed.select(F.concat(F.lit("host "), "suffix").alias("key")).distinct().unionByName(listed.select("key"))
-    filled = hint(bloom_blocks(marked, blocks))
-    hit = reduce(lambda a, b: a & b, [F.col(f"w{i}").bitwiseAND(b) != 0 for i, b in enumerate(_bits(F.col("key")))])
-    possible = lambda asked: asked.withColumn("block", _block(F.col("key"), blocks)).join(filled, "block").where(hit)
+    filled = hint(bloom.filled(marked, blocks))
+    possible = lambda asked: asked.withColumn("block", bloom.block(F.col("key"), blocks)).join(filled, "block").where(bloom.hit(F.col("key")))
 
     places = pages.select("host", "path").where("host <> ''").distinct()
     labels = F.least(F.size(F.split("host", "\\.")), F.lit(size.labels))

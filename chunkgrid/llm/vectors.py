@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from chunkgrid.llm.components import components, star_links
-from chunkgrid.llm.store import cut
+from chunkgrid.llm.store import cut, join_copies
 
 THRESHOLD = 0.9
 BLOCK_ROWS = 4096
@@ -122,7 +122,8 @@ def near_duplicates(vectors: DataFrame, vec_id: str = "vec_id", embedding: str =
     found = cut(pairs.groupBy("dim", "low", "high").applyInPandas(_tile(kind, threshold), "a bigint, b bigint, n bigint"))
     counts = found.where("n > 0").groupBy(F.col("a").alias("rep")).agg(F.sum("n").alias("n"))
     labels = components(found.where("n = 0").select("a", "b")).select(F.col("node").alias("rep"), "label")
-    known = good.join(reps.select("vector", "rep", "copies"), "vector").join(counts, "rep", "left").join(labels, "rep", "left")
+    known = reps.select("vector", "rep", "copies").join(counts, "rep", "left").join(labels, "rep", "left")
+    known = join_copies(good, cut(known), "vector", "copies", vectors.count())
     known = known.select("vec_id", (F.col("copies") - 1 + F.coalesce("n", F.lit(0))).alias("n_links"), F.coalesce("label", "rep").alias("component_id"))
     alone = rows.where("NOT sound").select("vec_id", F.lit(0).cast("bigint").alias("n_links"), F.col("vec_id").alias("component_id"))
     return known.unionByName(alone).withColumn("kept", F.col("vec_id").eqNullSafe(F.col("component_id")))

@@ -9,7 +9,7 @@ import pytest
 
 from pyspark.sql import functions as F
 
-from chunkgrid.llm import components, jaccard, passages, vectors
+from chunkgrid.llm import components, jaccard, passages, store, vectors
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 DOCS = "doc_id bigint, text string, lang string, source string, n_chars bigint"
@@ -74,7 +74,9 @@ def test_quantised_bounds_lose_nothing():
 
 
 @pytest.mark.parametrize("block_rows", [30, 4096])
-def test_vectors(spark, block_rows):
+def test_vectors(spark, block_rows, monkeypatch):
+    if block_rows == 30:
+        monkeypatch.setattr(store, "HOT_ROWS", 1)
     rng = np.random.default_rng(6)
     base = rng.normal(size=(60, 8))
     x = np.concatenate([base, base[:20] + 0.15 * rng.normal(size=(20, 8)), base[:5], base[:1].repeat(9, 0), 3 * base[5:8]])
@@ -123,6 +125,8 @@ def sets_of(rows):
 @pytest.mark.parametrize("tile", [2048, 40])
 def test_jaccard_join_equals_brute_force(spark, corpus, tile, monkeypatch):
     monkeypatch.setattr(jaccard, "TILE_DOCS", tile)
+    if tile == 40:
+        monkeypatch.setattr(store, "HOT_ROWS", 1)
     s = sets_of(corpus)
     links = [(a, b) for a in s for b in s if a < b and s[a] and 9 * len(s[a] & s[b]) >= 4 * (len(s[a]) + len(s[b]))]
     n, c = Counter(i for p in links for i in p), classes(s, links)
