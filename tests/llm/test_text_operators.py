@@ -9,6 +9,7 @@ import duckdb
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from chunkgrid.llm import bytetext, lm, mixing, packing, quality, tokens, url_rules, warc
 
@@ -496,13 +497,38 @@ def test_lm_tail_words_meet_their_counts(spark, docs, monkeypatch):
     assert np.allclose(whole.base_score, few.base_score) and (whole.n_known.to_numpy() == few.n_known.to_numpy()).all()
 
 
-def test_lm_is_normalised_and_beats_the_base(spark, sf01):
-    counts = np.random.default_rng(0).poisson(2.0, (lm.CLASSES,) * 3)
-    counts[:, 3, :] = 0
-    counts[:, 3, 5] = 5000
-    model = lm.train_model(counts)
-    assert np.allclose(np.exp(model).sum(-1), 1, atol=1e-4) and np.exp(model[0, 3, 5]) > 0.5
-    assert np.allclose(lm.train_model(np.zeros((4, 4, 4), int)), -np.log(4))
-    out = lm.query(spark, sf01).toPandas()
+def test_lm_learns_contexts_and_is_normalised():
+    rng = np.random.default_rng(0)
+    n = 40
+    share = np.full(n, 1 / n)
+    model = lm.Model(share)
+    two, one = rng.integers(0, n, 60_000), rng.integers(0, n, 60_000)
+    nxt = np.where(rng.random(60_000) < 0.8, (one * 7 + 3) % n, rng.integers(0, n, 60_000))  # mostly given by the last symbol
+    for i in range(0, len(nxt), 500):
+        at = slice(i, i + 500)
+        model.learn(two[at], one[at], nxt[at], rng, 32)
+    log_sum = model.normalisers(np.arange(n))
+    ahead, behind = model.ahead()
+    scores = (ahead[None] + behind[:, None]) @ model.p["q"].T + model.p["b"] - log_sum[..., None]
+    assert np.allclose(np.exp(scores).sum(-1), 1, atol=1e-4)
+    assert np.mean([np.exp(scores[t, o, (o * 7 + 3) % n]) for t in range(n) for o in range(n)]) > 0.5
+    assert np.array_equal(lm.Model(share).put(model.flat()).flat(), model.flat())
+
+
+def test_lm_parameters_are_averaged_by_tokens(spark):
+    rows = [(i, float(w), np.full(5, v, np.float32).tobytes()) for i, (w, v) in enumerate([(1, 1.0), (3, 2.0), (6, 10.0)])]
+    out = spark.createDataFrame(rows, "part bigint, weight double, flat binary").groupBy(F.lit(0).cast("bigint").alias("part")).applyInPandas(lm._average, "part bigint, weight double, flat binary").first()
+    assert out.weight == 10 and np.allclose(np.frombuffer(out.flat, np.float32), (1 + 6 + 60) / 10)
+
+
+def test_lm_vocabulary_grows_with_the_corpus():
+    sizes = [lm.own_words(10**k) for k in range(12)]
+    assert sizes == sorted(sizes) and sizes[0] == lm.OWN_LEAST and sizes[-1] == lm.OWN_MOST and len(set(sizes)) > 4
+    assert lm.passes_over(10**9) == 1 and lm.passes_over(0) == lm.MOST_PASSES
+
+
+def test_lm_beats_the_base_on_held_out_texts(spark, sf01, monkeypatch):
+    monkeypatch.setattr(lm, "TASK_TOKENS", 60_000)  # several tasks, which are averaged
+    out = lm.scores(spark.read.parquet(f"{sf01}/documents.parquet").repartition(4)).toPandas()
     held = out[out.held_out]
-    assert held.score.sum() > held.base_score.sum()
+    assert held.score.sum() > held.base_score.sum() + 0.08 * held.n_tokens.sum()
