@@ -28,7 +28,9 @@ class GridConfig:
 
     r_bp: the threshold of both ratio gates in basis points; a pair passes if its ratio is greater.
     stages: any of range, bloom, exact, in that order of cost. ratio_base: keys of the new chunk, or
-    of the target. dim: floats of a vector. shards: parts of a table that decide for themselves.
+    of the target. bloom_hashes: functions of a filter, at most as many as BLOOM_A. bundle: whether
+    the chunks that an extraction makes for a row share a file. dim: floats of a vector. shards: parts
+    of a table that decide for themselves. lineage_every: waves between two cuts of the lineage.
     """
 
     r_bp: int = 200
@@ -37,14 +39,15 @@ class GridConfig:
     ratio_base: str = "new"
     stages: tuple[str, ...] = ("range", "bloom", "exact")
     bloom_bits: int = BLOOM_BITS
+    bloom_hashes: int = len(BLOOM_A)
     bundle: bool = True
     reset: str = "none"  # none, fixed, cost, history
     reset_every: int = 20
     device: str = "hdd"
     dim: int = 64
     shards: int = 1
-    lineage_every: int = 8
-    extract_mode: str = "rewrite"  # or tombstone
+    lineage_every: int = 2
+    extract_mode: str = "rewrite"  # or tombstone: vectors stay where they are, deaths are written beside them
     blocking: str = "g2c"  # or g2c+c2s: what of a construction holds up training
 
     @property

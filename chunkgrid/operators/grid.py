@@ -6,6 +6,8 @@ A version is pulled out of row 0 by the interval that next touches its key. Its
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
@@ -40,11 +42,13 @@ def replay(d: DataFrame, lineage_every: int = 8) -> DataFrame:
     """Inserts all intervals one after another; equals layout_full. Lineage is cut in the shared folder."""
     cols = sorted(r.col for r in d.select("col").distinct().collect())
     d = d.repartition("table_id", "key").cache()
+    last = len(cols) - 1
     state = d.limit(0).select("table_id", "key", "col", F.lit(None).cast("bigint").alias("died"), "val")
     for i, j in enumerate(cols):
         state = insert(state, d.where(F.col("col") == j), j)
-        if i % lineage_every == lineage_every - 1:
+        if i % lineage_every == lineage_every - 1 or i == last:
             state = _cut(state)
+    d.unpersist()
     return state
 
 
@@ -84,12 +88,14 @@ def replay_shard(key: np.ndarray, col: np.ndarray, cfg: GridConfig) -> tuple[np.
     died = np.full(len(k), -1, np.int64)
     t = int(c.max()) + 1 if len(c) else 0
     starts = np.searchsorted(c, np.arange(t + 1))
-    a, b, m = np.array(BLOOM_A), np.array(BLOOM_B), cfg.bloom_bits
+    a, b, m = np.array(BLOOM_A)[: cfg.bloom_hashes], np.array(BLOOM_B)[: cfg.bloom_hashes], cfg.bloom_bits
+    filters_: dict[int, np.ndarray] = {}  # kept until an extraction changes the chunk
     hashes = lambda x: (a[:, None] * (x % 1000003) + b[:, None]) % 2147483647 % m
     live = [np.arange(starts[i], starts[i + 1]) for i in range(t)]
     log = []
     for j in range(1, t):
         new = k[starts[j] : starts[j + 1]]
+        probes = hashes(new) if "bloom" in cfg.stages else None
         n = [0] * 8
         for i in range(j):
             mine = live[i]
@@ -101,9 +107,12 @@ def replay_shard(key: np.ndarray, col: np.ndarray, cfg: GridConfig) -> tuple[np.
             n[1] += 1
             base = len(new) if cfg.ratio_base == "new" else len(mine)
             if "bloom" in cfg.stages:
-                bits = np.zeros(m, bool)
-                bits[hashes(k[mine]).ravel()] = True
-                if int(bits[hashes(new)].all(0).sum()) * 10000 <= cfg.bloom_bp * base:
+                if i not in filters_:
+                    bits = np.zeros(m, bool)
+                    bits[hashes(k[mine]).ravel()] = True
+                    filters_[i] = np.packbits(bits)
+                held = filters_[i][probes >> 3] >> (7 - (probes & 7)).astype(np.uint8) & 1
+                if int(held.all(0).sum()) * 10000 <= cfg.bloom_bp * base:
                     continue
             n[2] += 1
             n[4] += len(mine)
@@ -118,6 +127,7 @@ def replay_shard(key: np.ndarray, col: np.ndarray, cfg: GridConfig) -> tuple[np.
             n[7] += dup
             died[mine[hit]] = j
             live[i] = mine[~hit]
+            filters_.pop(i, None)
         log.append((j, *n))
     out = np.empty(len(k), np.int64)
     out[order] = died
@@ -128,60 +138,103 @@ def replay_shard(key: np.ndarray, col: np.ndarray, cfg: GridConfig) -> tuple[np.
 REPLAY_ROWS = 4_000_000
 
 
+def _shard(cfg: GridConfig) -> Column:
+    return F.pmod(F.xxhash64("key"), F.lit(cfg.shards))
+
+
+def _fits(d: DataFrame, cfg: GridConfig, rows: int) -> bool:
+    largest = d.groupBy("table_id", _shard(cfg).alias("shard")).count().agg(F.max("count")).first()[0] or 0
+    return largest <= rows
+
+
+def _split(d: DataFrame, cfg: GridConfig) -> DataFrame:
+    return d.withColumn("table_id", F.concat_ws("/", "table_id", _shard(cfg))) if cfg.shards > 1 else d
+
+
+def _whole(df: DataFrame, cfg: GridConfig) -> DataFrame:
+    return df.withColumn("table_id", F.regexp_replace("table_id", "/[0-9]+$", "")) if cfg.shards > 1 else df
+
+
 def layout_selective(d: DataFrame, cfg: GridConfig, replay_rows: int = REPLAY_ROWS) -> DataFrame:
     """Layout under the gates of cfg. Shards that fit a task are replayed there; if one does not, all go by waves.
 
     With shards > 1 each part of a table, by hash of the key, decides by its own ratios.
     """
-    shard = F.pmod(F.xxhash64("key"), F.lit(cfg.shards))
-    largest = d.groupBy("table_id", shard.alias("shard")).count().agg(F.max("count")).first()[0] or 0
-    if largest > replay_rows:
-        parts = layout_waves(d.withColumn("table_id", F.concat_ws("/", "table_id", shard)), cfg)
-        return parts.withColumn("table_id", F.regexp_replace("table_id", "/[0-9]+$", "")).select(*VERSIONS)
+    if not _fits(d, cfg, replay_rows):
+        return _whole(layout_waves(_split(d, cfg), cfg), cfg).select(*VERSIONS)
 
     def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
         died, _ = replay_shard(pdf["key"].to_numpy(), pdf["col"].to_numpy(), cfg)
         return pdf[["table_id", "key", "col", "val"]].assign(died=pd.array(np.where(died < 0, None, died), "Int64"))
 
-    out = d.withColumn("shard", shard).groupBy("table_id", "shard").applyInPandas(run, "table_id string, key bigint, col bigint, val bigint, died bigint")
+    out = d.withColumn("shard", _shard(cfg)).groupBy("table_id", "shard").applyInPandas(run, "table_id string, key bigint, col bigint, val bigint, died bigint")
     return out.select(*VERSIONS)
 
 
-def extraction_log(d: DataFrame, cfg: GridConfig) -> DataFrame:
+def extraction_log(d: DataFrame, cfg: GridConfig, replay_rows: int = REPLAY_ROWS) -> DataFrame:
     """Counters of each insert: pairs considered, passed by each gate, rows loaded, useless loads, rows rewritten and moved."""
-    def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
-        _, log = replay_shard(pdf["key"].to_numpy(), pdf["col"].to_numpy(), cfg)
-        names = [c.split()[0] for c in LOG.split(", ")]
-        return pd.DataFrame([(key[0], *r) for r in log], columns=names)
+    names = [c.split()[0] for c in LOG.split(", ")]
+    if not _fits(d, cfg, replay_rows):
+        log = _whole(waves(_split(d, cfg), cfg)[1], cfg)
+    else:
 
-    shard = F.pmod(F.xxhash64("key"), F.lit(cfg.shards))
-    out = d.withColumn("shard", shard).groupBy("table_id", "shard").applyInPandas(run, LOG)
-    return out.groupBy("table_id", "j").agg(*[F.sum(c).alias(c) for c in [x.split()[0] for x in LOG.split(", ")][2:]]) if cfg.shards > 1 else out
+        def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
+            _, log = replay_shard(pdf["key"].to_numpy(), pdf["col"].to_numpy(), cfg)
+            return pd.DataFrame([(key[0], *r) for r in log], columns=names)
 
+        log = d.withColumn("shard", _shard(cfg)).groupBy("table_id", "shard").applyInPandas(run, LOG)
+    return log.groupBy("table_id", "j").agg(*[F.sum(c).alias(c) for c in names[2:]]) if cfg.shards > 1 else log
 
-def layout_waves(d: DataFrame, cfg: GridConfig) -> DataFrame:
-    """As layout_selective with one shard, for tables of any size: one wave of joins for each interval.
 
-    What crosses to the driver is one row for each surviving (table, target); keys never do. Live rows and
-    chunk are partitioned alike, so the gates' joins on the key don't shuffle the state again.
+def wave(state: DataFrame, chunk: DataFrame, j: int, cfg: GridConfig) -> tuple[DataFrame, list[tuple]]:
+    """State after interval j under the gates, and a row of LOG for each table of the chunk.
+
+    What crosses to the driver is one row of counts for each pair of a table's new chunk with a live one;
+    keys never do. Filters are built for the chunks that the range gate has left, and packed.
+    """
+    spark, live = state.sparkSession, state.where("died IS NULL")
+    tables = [r.table_id for r in chunk.select("table_id").distinct().collect()]
+    every = filters.candidate_pairs(live, chunk, replace(cfg, stages=())).select("table_id", "col").collect()
+    pairs = filters.candidate_pairs(live, chunk, cfg)
+    ranged = pairs.collect()
+    kind = "table_id string, col bigint, n bigint, n_new bigint"
+    passed = ranged
+    if "bloom" in cfg.stages and ranged:
+        passed = filters.bloom_gate(live, chunk, spark.createDataFrame(ranged, kind), cfg).select("table_id", "col", "n", "n_new").collect()
+    loaded = filters.duplicates(live, chunk, F.broadcast(spark.createDataFrame(passed, kind))).withColumn("ok", filters.worth(cfg)).collect() if passed else []
+    log = []
+    for t in tables:
+        own = [r for r in loaded if r.table_id == t]
+        won = [r for r in own if r.ok]
+        count = lambda rows, t=t: sum(r.table_id == t for r in rows)
+        log.append((t, j, count(every), count(ranged), count(passed), len(won), sum(r.n for r in own), len(own) - len(won), sum(r.n for r in won), sum(r.dup for r in won)))
+    picks = spark.createDataFrame([(r.table_id, r.col) for r in loaded if r.ok], "table_id string, col bigint").withColumn("picked", F.lit(True))
+    hit = chunk.select("table_id", "key", F.lit(True).alias("hit"))
+    moved = state.join(F.broadcast(picks), ["table_id", "col"], "left").join(hit, ["table_id", "key"], "left")
+    died = F.when(F.col("died").isNull() & F.col("hit") & F.col("picked"), F.lit(j).cast("bigint")).otherwise(F.col("died"))
+    fresh = chunk.select("table_id", "key", F.lit(j).cast("bigint").alias("col"), F.lit(None).cast("bigint").alias("died"), "val")
+    return moved.withColumn("died", died).select(*VERSIONS).unionByName(fresh), log
+
+
+def waves(d: DataFrame, cfg: GridConfig) -> tuple[DataFrame, DataFrame]:
+    """The layout and the extraction log of tables of any size: one wave of joins for each interval.
+
+    Live rows and chunk are partitioned alike, so the gates' joins on the key don't shuffle the state again.
     """
     spark = d.sparkSession
     d = d.repartition("table_id", "key").cache()
     cols = sorted(r.col for r in d.select("col").distinct().collect())
-    state = d.select("table_id", "key", "col", F.lit(None).cast("bigint").alias("died"), "val").where("false")
+    state, log = d.select("table_id", "key", "col", F.lit(None).cast("bigint").alias("died"), "val").where("false"), []
     for i, j in enumerate(cols):
-        chunk = d.where(F.col("col") == j).select("table_id", "key", "val")
-        live = state.where("died IS NULL")
-        pairs = filters.candidate_pairs(live, chunk, cfg)
-        if "bloom" in cfg.stages:
-            pairs = filters.bloom_gate(live, chunk, pairs, cfg)
-        decided = filters.exact_gate(live, chunk, pairs, cfg).select("table_id", "col").collect()
-        picks = spark.createDataFrame([(r.table_id, r.col) for r in decided], "table_id string, col bigint").withColumn("picked", F.lit(True))
-        hit = chunk.select("table_id", "key", F.lit(True).alias("hit"))
-        moved = state.join(F.broadcast(picks), ["table_id", "col"], "left").join(hit, ["table_id", "key"], "left")
-        died = F.when(F.col("died").isNull() & F.col("hit") & F.col("picked"), F.lit(j).cast("bigint")).otherwise(F.col("died"))
-        fresh = chunk.select("table_id", "key", F.lit(j).cast("bigint").alias("col"), F.lit(None).cast("bigint").alias("died"), "val")
-        state = moved.withColumn("died", died).select(*VERSIONS).unionByName(fresh)
-        if i % 2:
+        state, rows = wave(state, d.where(F.col("col") == j).select("table_id", "key", "val"), j, cfg)
+        log += [r for r in rows if j > 0]
+        if i % cfg.lineage_every == cfg.lineage_every - 1:
             state = _cut(state)
-    return state
+    state = _cut(state)
+    d.unpersist()
+    return state, spark.createDataFrame(log, LOG)
+
+
+def layout_waves(d: DataFrame, cfg: GridConfig) -> DataFrame:
+    """As layout_selective with one shard, for tables of any size."""
+    return waves(d, cfg)[0]

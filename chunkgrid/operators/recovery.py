@@ -15,10 +15,15 @@ def grid(layout: DataFrame, c: int, dedup: bool = False) -> DataFrame:
     """State (table_id, key, val) at checkpoint c. Layouts with gates hold stale rows and need dedup: the highest column wins."""
     rows = rectangle_rows(layout, c)
     if dedup:
-        return rows.groupBy("table_id", "key").agg(F.max_by("val", "col").alias("val"))
+        return newest(rows)
     return rows.select("table_id", "key", "val")
 
 
+def newest(rows: DataFrame) -> DataFrame:
+    """Of each key the value of the highest column."""
+    return rows.groupBy("table_id", "key").agg(F.max_by("val", "col").alias("val"))
+
+
 def rectangle(cells: DataFrame, c: int) -> DataFrame:
     """The cells of checkpoint c: columns up to c, rows above T - c."""
     t = Window.partitionBy("table_id")

@@ -1,14 +1,19 @@
-"""Baseline resets: when a checkpoint becomes a full snapshot and a new list begins.
+"""Baseline resets: when a checkpoint becomes a full snapshot and a new list begins, and what is stored then.
 
-Rules run over a handful of numbers for each interval; they stay on the driver, keys never come there.
+Rules run over a handful of numbers for each interval, one table after another in a task's memory.
 """
 
 from __future__ import annotations
 
+from functools import reduce
+
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from chunkgrid.config import DESER_NS, DEVICES, GridConfig
+from chunkgrid.operators import grid, recovery
+from chunkgrid.sources import chunk_store
 
 DECISIONS = "table_id string, c bigint, epoch bigint, start bigint, n bigint, loaded bigint, forecast bigint, full bigint, reset boolean"
 
@@ -38,43 +43,70 @@ def touch_ages(d: DataFrame) -> DataFrame:
     return d.select("table_id", F.col("col").alias("c"), F.coalesce(F.lag("col").over(w), F.lit(-1)).alias("prev")).groupBy("table_id", "c", "prev").agg(F.count("*").alias("n"))
 
 
-def run(d: DataFrame, cfg: GridConfig) -> DataFrame:
-    """DECISIONS for every checkpoint of each table, under cfg.reset.
-
-    loaded: rows that recovery of c reads beyond the baseline (under thorough extraction, and under
-    the differential strategy: keys touched since it). On a reset the checkpoint itself is the
-    baseline and the next interval begins an epoch. The forecast continues the last two loads; an
-    epoch's first checkpoint has its own increment as forecast.
-    """
-    spark: SparkSession = d.sparkSession
-    ages: dict[str, dict[int, list]] = {}
-    for r in touch_ages(d).collect():
-        ages.setdefault(r.table_id, {}).setdefault(r.c, []).append((r.prev, r.n))
-    full = {r.table_id: r.keys for r in d.groupBy("table_id").agg(F.count_distinct("key").alias("keys")).collect()}
+def _rule(cfg: GridConfig):
+    """Over rows sorted by (table_id, c, prev): rows of DECISIONS. What is held is one interval's sums."""
     write, load = unit_costs(cfg)
-    out = []
-    for table, by in sorted(ages.items()):
-        epoch, start, one, two, share = 0, 0, 0, 0, 0
-        for c in range(max(by) + 1):
-            n = sum(k for _, k in by.get(c, []))
-            loaded = one + sum(k for prev, k in by.get(c, []) if prev < start)
-            forecast = n if c == start else 2 * one - two
+    held = 2 if cfg.blocking == "g2c+c2s" else 1
+    names = [c.split()[0] for c in DECISIONS.split(", ")]
+
+    def run(batches):
+        table, out, size = None, [], None
+        c = n = fresh = epoch = start = one = two = share = full = 0
+
+        def close():
+            nonlocal epoch, start, one, two, share
+            loaded, forecast = one + fresh, n if c == start else 2 * one - two
             share += n
             if cfg.reset == "cost":
-                held = 2 if cfg.blocking == "g2c+c2s" else 1
-                now = decide(held * write * full[table], held * write * n, 0, load * forecast)
+                now = decide(held * write * (size or full), held * write * n, 0, load * forecast)
             elif cfg.reset == "fixed":
                 now = c - start == cfg.reset_every
             elif cfg.reset == "history":
-                now = full[table] + share <= (c - start + 2) * n
+                now = (size or full) + share <= (c - start + 2) * n
             else:
                 now = False
-            out.append((table, c, epoch, start, n, 0 if now else loaded, forecast, full[table], now))
+            out.append((table, c, epoch, start, n, 0 if now else loaded, forecast, size or full, now))
             if now:
                 epoch, start, one, two, share = epoch + 1, c + 1, 0, 0, 0
             else:
                 one, two = loaded, one
-    return spark.createDataFrame(out, DECISIONS)
+
+        for batch in batches:
+            for t, at, prev, k, keys in zip(*(batch.column(i).to_pylist() for i in range(5)), strict=True):
+                if t != table:
+                    if table is not None:
+                        close()
+                    table, size = t, keys
+                    c = n = fresh = epoch = start = one = two = share = full = 0
+                while c < at:  # intervals without a touch are checkpoints too
+                    close()
+                    c, n, fresh = c + 1, 0, 0
+                n, full = n + k, full + (k if prev < 0 else 0)
+                fresh += k if prev < start else 0
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in zip(*out, strict=True)], names)
+                out = []
+        if table is not None:
+            close()
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in zip(*out, strict=True)], names)
+
+    return run
+
+
+def run(d: DataFrame, cfg: GridConfig, sizes: DataFrame | None = None) -> DataFrame:
+    """DECISIONS for every checkpoint of each table, under cfg.reset.
+
+    loaded: rows that recovery of c reads beyond the baseline (under thorough extraction, and under
+    the differential strategy: keys touched since it). On a reset the checkpoint itself is the
+    baseline and the next interval begins an epoch. The forecast continues the last two loads; an
+    epoch's first checkpoint has its own increment as forecast. full: rows of a snapshot, which are the
+    keys seen up to c, or those of sizes (table_id, keys) where tables are declared with all their keys.
+    A table's rule is run by one task over sums by interval and last touch, which it reads in order.
+    """
+    ages = touch_ages(d)
+    ages = ages.join(F.broadcast(sizes), "table_id", "left") if sizes is not None else ages.withColumn("keys", F.lit(None).cast("bigint"))
+    dealt = ages.select("table_id", "c", "prev", "n", "keys").repartition("table_id").sortWithinPartitions("table_id", "c", "prev")
+    return dealt.mapInArrow(_rule(cfg), DECISIONS)
 
 
 def epochs(decisions: DataFrame) -> DataFrame:
@@ -82,14 +114,49 @@ def epochs(decisions: DataFrame) -> DataFrame:
     return decisions.groupBy("table_id", "epoch").agg((F.min("start") - 1).alias("base"))
 
 
-def layout_with_resets(d: DataFrame, decisions: DataFrame) -> DataFrame:
-    """Thorough layout by epoch; touches of an interval that became a baseline are in its snapshot, not in a list."""
+def layout_with_resets(d: DataFrame, decisions: DataFrame, cfg: GridConfig | None = None) -> DataFrame:
+    """Layout by epoch, thorough or under the gates of cfg; touches of an interval that became a baseline
+    are in its snapshot, not in a list."""
     marks = decisions.select("table_id", F.col("c").alias("col"), "epoch", "reset")
     rows = d.join(F.broadcast(marks), ["table_id", "col"]).where("NOT reset")
+    if cfg is not None:
+        lists = rows.select(F.concat_ws("@", "table_id", "epoch").alias("table_id"), "key", "col", "val")
+        return grid.layout_selective(lists, cfg).select(
+            F.regexp_replace("table_id", "@[0-9]+$", "").alias("table_id"), F.regexp_extract("table_id", "@([0-9]+)$", 1).cast("bigint").alias("epoch"), "key", "col", "died", "val")
     w = Window.partitionBy("table_id", "epoch", "key").orderBy("col")
     return rows.select("table_id", "epoch", "key", "col", F.lead("col").over(w).alias("died"), "val")
 
 
-def apply(state: DataFrame, path: str) -> None:
-    """Writes a snapshot: the state sorted by key."""
-    state.repartitionByRange("table_id", "key").sortWithinPartitions("table_id", "key").write.parquet(path)
+def snapshots(d: DataFrame, decisions: DataFrame) -> DataFrame:
+    """(table_id, epoch, key, val): the state at the baseline of each epoch but the first, which has none.
+
+    A version is in the snapshots of the baselines within its life.
+    """
+    bases = epochs(decisions).where("base >= 0")
+    met = grid.layout_full(d).join(F.broadcast(bases), "table_id").where("col <= base AND (died IS NULL OR died > base)")
+    return met.select("table_id", "epoch", "key", "val")
+
+
+def apply(d: DataFrame, decisions: DataFrame, path: str, cfg: GridConfig | None = None) -> None:
+    """Writes what a run with resets leaves: path/snapshots by table and epoch, sorted by key, path/lists in
+    the chunk store, and path/epochs."""
+    decisions = decisions.cache()
+    snaps = snapshots(d, decisions).repartitionByRange("table_id", "epoch", "key").sortWithinPartitions("table_id", "epoch", "key")
+    snaps.write.partitionBy("table_id", "epoch").parquet(f"{path}/snapshots")
+    chunk_store.write(layout_with_resets(d, decisions, cfg), f"{path}/lists")
+    epochs(decisions).coalesce(1).write.parquet(f"{path}/epochs")
+    decisions.unpersist()
+
+
+def recover(spark: SparkSession, path: str, c: int, dedup: bool = False) -> DataFrame:
+    """State (table_id, key, val) at checkpoint c of what apply has written: of each table the latest
+    baseline not after c, and over it the rectangle of that epoch's list. dedup: the lists were gated."""
+    bases = spark.read.parquet(f"{path}/epochs")
+    at = recovery.resolve_epoch(bases, bases.select("table_id").distinct().withColumn("c", F.lit(c).cast("bigint"))).select("table_id", "epoch")
+    wanted = [(r.table_id, int(r.epoch)) for r in at.collect()]  # one row a table
+    pick = lambda df: reduce(DataFrame.unionByName, [df.where((F.col("table_id") == t) & (F.col("epoch") == e)) for t, e in wanted])
+    rows = chunk_store.rectangle(spark, f"{path}/lists", c)
+    lists = recovery.newest(pick(rows)) if dedup else pick(rows).select("table_id", "key", "val")
+    base = pick(spark.read.schema("key bigint, val bigint, table_id string, epoch bigint").parquet(f"{path}/snapshots")).select("table_id", "key", F.col("val").alias("base_val"))
+    both = base.join(lists, ["table_id", "key"], "full_outer")
+    return both.select("table_id", "key", F.coalesce("val", "base_val").alias("val"))

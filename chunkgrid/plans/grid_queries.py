@@ -176,6 +176,12 @@ def _(spark, sf):
     return filters.bloom_build(deltas(spark, sf, *TRIO))
 
 
+def older_pairs(d: DataFrame) -> DataFrame:
+    """(table_id, i, j): all chunks i before j."""
+    n = tracker.interval_sizes(d)
+    return n.select("table_id", F.col("col").alias("i")).join(n.select("table_id", F.col("col").alias("j")), "table_id").where("i < j")
+
+
 _HITS = _BITS + ", pr AS (SELECT table_id, col AS j, key, unnest(list_distinct(" + o.hashes("key") + ")) AS bit, len(list_distinct(" + o.hashes("key") + """)) AS need FROM d),
  hk AS (SELECT pr.table_id, bb.col AS i, j, key FROM pr JOIN bb ON bb.table_id = pr.table_id AND bb.bit = pr.bit AND bb.col < j GROUP BY ALL, need HAVING count(*) = need),
  hh AS (SELECT table_id, i, j, count(*) AS hits FROM hk GROUP BY ALL)"""
@@ -185,8 +191,8 @@ _HITS = _HITS.replace("GROUP BY ALL, need HAVING", "GROUP BY pr.table_id, bb.col
 @register("bloom_hit_ratio", "WITH " + o.deltas("user_x_k") + _HITS + " SELECT hh.table_id, i, hh.j, hits, hits * 10000 // n AS ratio_bp FROM hh JOIN (SELECT table_id, col AS j, count(*) AS n FROM d GROUP BY ALL) USING (table_id, j)")
 def _(spark, sf):
     d = deltas(spark, sf, "user_x_k")
-    hits = filters.bloom_hits(filters.bloom_build(d), d.select("table_id", "col", "key"))
     n = tracker.interval_sizes(d).withColumnRenamed("col", "j")
+    hits = filters.bloom_hits(filters.bloom_packed(d), d.select("table_id", "col", "key"), older_pairs(d))
     return hits.join(n, ["table_id", "j"]).select("table_id", "i", "j", "hits", F.expr("hits * 10000 div n").alias("ratio_bp"))
 
 
@@ -208,7 +214,7 @@ def _(spark, sf):
     d = deltas(spark, sf, "user_x_k")
     n = tracker.interval_sizes(d)
     pairs = n.select("table_id", F.col("col").alias("i")).join(n.select("table_id", F.col("col").alias("j"), "n"), "table_id").where("i < j")
-    hits = filters.bloom_hits(filters.bloom_build(d), d.select("table_id", "col", "key"))
+    hits = filters.bloom_hits(filters.bloom_packed(d), d.select("table_id", "col", "key"), older_pairs(d))
     x = pairs.join(hits, ["table_id", "i", "j"], "left").join(filters.exact_pairs(d), ["table_id", "i", "j"], "left")
     wrong = F.coalesce("hits", F.lit(0)) - F.coalesce("dup", F.lit(0))
     strange = F.col("n") - F.coalesce("dup", F.lit(0))

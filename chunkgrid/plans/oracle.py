@@ -77,7 +77,7 @@ def resets(rule: str) -> str:
     """Recursive CTE r with one row for each checkpoint; rule over n, full_, share, c, start, forecast."""
     return f""", ag AS (SELECT table_id, col AS c, coalesce(lag(col) OVER (PARTITION BY table_id, key ORDER BY col), -1) AS prev FROM d),
  ap AS (SELECT table_id, c, prev, count(*) AS n FROM ag GROUP BY ALL),
- fk AS (SELECT table_id, count(DISTINCT key) AS full_ FROM d GROUP BY 1),
+ fk AS (SELECT DISTINCT table_id, 0::BIGINT AS full_ FROM d),
  r AS (SELECT table_id, -1::BIGINT AS c, 0::BIGINT AS epoch, 0::BIGINT AS start, 0::BIGINT AS n, 0::BIGINT AS loaded, 0::BIGINT AS forecast, full_, false AS reset,
     0::BIGINT AS nepoch, 0::BIGINT AS nstart, 0::BIGINT AS one, 0::BIGINT AS two, 0::BIGINT AS share FROM fk
   UNION ALL
@@ -85,5 +85,5 @@ def resets(rule: str) -> str:
     CASE WHEN now THEN epoch + 1 ELSE epoch END, CASE WHEN now THEN c + 1 ELSE start END, CASE WHEN now THEN 0 ELSE loaded END, CASE WHEN now THEN 0 ELSE one END, CASE WHEN now THEN 0 ELSE share END
   FROM (SELECT *, ({rule}) AS now FROM (
     SELECT table_id, c, epoch, start, n, one + fresh AS loaded, CASE WHEN c = start THEN n ELSE 2 * one - two END AS forecast, full_, one, share + n AS share
-    FROM (SELECT r.table_id, r.c + 1 AS c, nepoch AS epoch, nstart AS start, CAST(sum(ap.n) AS BIGINT) AS n, CAST(coalesce(sum(ap.n) FILTER (ap.prev < nstart), 0) AS BIGINT) AS fresh, r.full_, one, two, share
+    FROM (SELECT r.table_id, r.c + 1 AS c, nepoch AS epoch, nstart AS start, CAST(sum(ap.n) AS BIGINT) AS n, CAST(coalesce(sum(ap.n) FILTER (ap.prev < nstart), 0) AS BIGINT) AS fresh, CAST(r.full_ + coalesce(sum(ap.n) FILTER (ap.prev < 0), 0) AS BIGINT) AS full_, one, two, share
       FROM r JOIN ap ON ap.table_id = r.table_id AND ap.c = r.c + 1 GROUP BY r.table_id, r.c, nepoch, nstart, r.full_, one, two, share))))"""

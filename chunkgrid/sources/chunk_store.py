@@ -10,6 +10,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from chunkgrid.config import GridConfig
+
 LIVE = (1 << 62) - 1
 #: Deaths of so many intervals share a directory.
 DIED_SPAN = 16
@@ -27,13 +29,34 @@ def write(versions: DataFrame, path: str, rows_a_file: int = 4_000_000, mode: st
     out.option("parquet.bloom.filter.enabled#key", "true").parquet(path)
 
 
+def rectangle(spark: SparkSession, path: str, c: int) -> DataFrame:
+    """The stored rows of all epochs that recovery of checkpoint c loads, with table_id and epoch."""
+    rows = spark.read.parquet(path)
+    return rows.where((F.col("col") <= c) & (F.col("died") > c) & (F.col("died_bucket") >= c // DIED_SPAN))
+
+
 def read(spark: SparkSession, path: str, c: int | None = None, epoch: int = 0) -> DataFrame:
     """All stored versions of an epoch, or those that recovery of checkpoint c loads."""
-    rows = spark.read.parquet(path).where(F.col("epoch") == epoch)
-    if c is not None:
-        rows = rows.where((F.col("col") <= c) & (F.col("died") > c) & (F.col("died_bucket") >= c // DIED_SPAN))
+    every = spark.read.parquet(path)
+    rows = (every if c is None else rectangle(spark, path, c)).where(F.col("epoch") == epoch)
     live = F.when(F.col("died") != LIVE, F.col("died")).alias("died")
-    return rows.select("table_id", *[live if n == "died" else F.col(n) for n in spark.read.parquet(path).columns if n not in ("table_id", "epoch", "died_bucket")])
+    return rows.select("table_id", *[live if n == "died" else F.col(n) for n in every.columns if n not in ("table_id", "epoch", "died_bucket")])
+
+
+def save(layout: DataFrame, path: str, cfg: GridConfig) -> None:
+    """The layout as cfg.extract_mode has it: chunks by their deaths, or increments with tombstones beside them."""
+    if cfg.extract_mode == "rewrite":
+        write(layout, f"{path}/chunks")
+    else:
+        layout.drop("died").repartitionByRange("table_id", "col", "key").sortWithinPartitions("table_id", "col", "key").write.partitionBy("table_id").parquet(f"{path}/increments")
+        write_tombstones(layout, f"{path}/tombstones")
+
+
+def load(spark: SparkSession, path: str, c: int, cfg: GridConfig) -> DataFrame:
+    """What recovery of c loads of a saved layout."""
+    if cfg.extract_mode == "rewrite":
+        return read(spark, f"{path}/chunks", c)
+    return read_with_tombstones(spark.read.parquet(f"{path}/increments"), spark.read.parquet(f"{path}/tombstones"), c)
 
 
 def write_tombstones(layout: DataFrame, path: str) -> None:
