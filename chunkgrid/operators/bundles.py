@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from chunkgrid.operators.recovery import axis
+from chunkgrid.operators.recovery import axis, newest, prefix
 
 
 def participants(layout: DataFrame) -> DataFrame:
@@ -37,17 +37,60 @@ def lifecycle(p: DataFrame) -> DataFrame:
     return m.groupBy("table_id", "j").agg(F.count("*").alias("members"), live.alias("live"), F.when(live == 0, F.max("invalid_from")).alias("removed_at"))
 
 
+def _lives(p: DataFrame) -> DataFrame:
+    """Side-0 members with ``gone``: when their bundle is removed (null: it stands)."""
+    m = members(p)
+    whole = Window.partitionBy("table_id", "j")
+    return m.withColumn("gone", F.when(F.count_if(F.col("invalid_from").isNull()).over(whole) == 0, F.max("invalid_from").over(whole)))
+
+
+def dead_steps(p: DataFrame) -> DataFrame:
+    """(table_id, c, step): by how much the rows that stand invalid in bundles change at each extraction."""
+    m = _lives(p)
+    steps = F.array(F.struct(F.col("invalid_from").alias("c"), F.col("left").alias("step")), F.struct(F.when(F.col("invalid_from").isNotNull(), F.col("gone")).alias("c"), (-F.col("left")).alias("step")))
+    return m.select("table_id", F.explode(steps).alias("x")).where("x.c IS NOT NULL").select("table_id", "x.c", "x.step")
+
+
 def dead_space(p: DataFrame) -> DataFrame:
     """(table_id, t, dead): rows that stand invalid in bundles not yet removed, after each extraction."""
-    m = members(p)
-    removed = Window.partitionBy("table_id", "j")
-    gone = F.when(F.count_if(F.col("invalid_from").isNull()).over(removed) == 0, F.max("invalid_from").over(removed))
-    m = m.withColumn("gone", gone)
-    steps = F.array(F.struct(F.col("invalid_from").alias("t"), F.col("left").alias("step")), F.struct(F.when(F.col("invalid_from").isNotNull(), F.col("gone")).alias("t"), (-F.col("left")).alias("step")))
-    s = m.select("table_id", F.explode(steps).alias("x")).where("x.t IS NOT NULL").groupBy("table_id", F.col("x.t").alias("t")).agg(F.sum("x.step").alias("step"))
-    times = p.select("table_id", F.col("j").alias("t")).distinct()
-    w = Window.partitionBy("table_id").orderBy("t")
-    return times.join(s, ["table_id", "t"], "left").select("table_id", "t", F.sum(F.coalesce("step", F.lit(0))).over(w).alias("dead"))
+    times = p.select("table_id", F.col("j").alias("c")).distinct()
+    return prefix(dead_steps(p), times, "dead").withColumnRenamed("c", "t")
+
+
+def write(layout: DataFrame, path: str, rows_a_file: int = 4_000_000) -> None:
+    """Writes the bundle files that stand after the last interval, and their manifest.
+
+    path/files holds a folder for each table, interval and side: side 1 what its extraction pulled out,
+    side 0 the remainders it left, members that have become invalid included, for as long as the bundle
+    stands; chunks that nothing was pulled out of are a file of their own, at interval -1 - col. Rows of a
+    member stand together, at [offset, offset + length). path/manifest: table_id, j, side, col, offset,
+    length, valid. Members of removed bundles are not written.
+    """
+    p = participants(layout).cache()
+    standing = _lives(p).where("gone IS NULL").select("table_id", "j", "col", "left", F.col("invalid_from").isNull().alias("valid"))
+    whole = layout.groupBy("table_id", "col").agg(F.count("*").alias("left"), F.count("died").alias("dead")).where("dead = 0")
+    whole = whole.select("table_id", (-1 - F.col("col")).alias("j"), "col", "left", F.lit(True).alias("valid"))
+    side0 = standing.unionByName(whole)
+    pulled = p.select("table_id", "j", "col", F.col("moved").alias("left"), F.lit(True).alias("valid"))
+    m = side0.withColumn("side", F.lit(0)).unionByName(pulled.withColumn("side", F.lit(1)))
+    before = Window.partitionBy("table_id", "j", "side").orderBy("col").rowsBetween(Window.unboundedPreceding, -1)
+    m = m.select("table_id", "j", "side", "col", F.coalesce(F.sum("left").over(before), F.lit(0)).alias("offset"), F.col("left").alias("length"), "valid")
+    m.coalesce(8).write.parquet(f"{path}/manifest")
+    values = [c for c in layout.columns if c not in ("table_id", "col", "died")]
+    rows0 = layout.join(side0, ["table_id", "col"]).where("died IS NULL OR died > j").select("table_id", "j", F.lit(0).alias("side"), "col", *values)
+    rows1 = layout.where("died IS NOT NULL").select("table_id", F.col("died").alias("j"), F.lit(1).alias("side"), "col", *values)
+    rows = rows0.unionByName(rows1).repartitionByRange("table_id", "j", "side", "col", "key").sortWithinPartitions("table_id", "j", "side", "col", "key")
+    rows.write.partitionBy("table_id", "j", "side").option("maxRecordsPerFile", rows_a_file).parquet(f"{path}/files")
+    p.unpersist()
+
+
+def recover(spark: SparkSession, path: str, c: int) -> DataFrame:
+    """State (table_id, key, val) at checkpoint c from bundle files: of each row below T - c the members of columns
+    up to c, and the valid members of row 0. Folders and columns are pruned; the highest column wins."""
+    files = spark.read.parquet(f"{path}/files").where((F.col("col") <= c) & ((F.col("side") == 0) | (F.col("j") > c)))
+    valid = spark.read.parquet(f"{path}/manifest").where(F.col("valid") & (F.col("col") <= c) & ((F.col("side") == 0) | (F.col("j") > c)))
+    rows = files.join(F.broadcast(valid.select("table_id", "j", "side", "col")), ["table_id", "j", "side", "col"])
+    return newest(rows)
 
 
 def files_accessed(layout: DataFrame) -> DataFrame:

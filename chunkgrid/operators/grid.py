@@ -193,20 +193,23 @@ def wave(state: DataFrame, chunk: DataFrame, j: int, cfg: GridConfig) -> tuple[D
     keys never do. Filters are built for the chunks that the range gate has left, and packed.
     """
     spark, live = state.sparkSession, state.where("died IS NULL")
-    tables = [r.table_id for r in chunk.select("table_id").distinct().collect()]
-    every = filters.candidate_pairs(live, chunk, replace(cfg, stages=())).select("table_id", "col").collect()
-    pairs = filters.candidate_pairs(live, chunk, cfg)
-    ranged = pairs.collect()
-    kind = "table_id string, col bigint, n bigint, n_new bigint"
-    passed = ranged
+    sizes = live.select("table_id", "col", "key").unionByName(chunk.select("table_id", F.lit(-1).cast("bigint").alias("col"), "key"))
+    sizes = sizes.groupBy("table_id", "col").agg(F.count("*").alias("n"), F.min("key").alias("lo"), F.max("key").alias("hi")).collect()
+    new = {r.table_id: r for r in sizes if r.col < 0}
+    tables = sorted(new)
+    found = [r for r in sizes if r.col >= 0 and r.table_id in new]
+    every = [(r.table_id, r.col, r.n, new[r.table_id].n) for r in found]
+    near = "range" not in cfg.stages
+    ranged = [p for p, r in zip(every, found, strict=True) if near or (r.lo <= new[r.table_id].hi and new[r.table_id].lo <= r.hi)]
+    kind, passed = "table_id string, col bigint, n bigint, n_new bigint", ranged
     if "bloom" in cfg.stages and ranged:
-        passed = filters.bloom_gate(live, chunk, spark.createDataFrame(ranged, kind), cfg).select("table_id", "col", "n", "n_new").collect()
+        passed = [tuple(r) for r in filters.bloom_gate(live, chunk, spark.createDataFrame(ranged, kind), cfg).select("table_id", "col", "n", "n_new").collect()]
     loaded = filters.duplicates(live, chunk, F.broadcast(spark.createDataFrame(passed, kind))).withColumn("ok", filters.worth(cfg)).collect() if passed else []
     log = []
     for t in tables:
         own = [r for r in loaded if r.table_id == t]
         won = [r for r in own if r.ok]
-        count = lambda rows, t=t: sum(r.table_id == t for r in rows)
+        count = lambda rows, t=t: sum(r[0] == t for r in rows)
         log.append((t, j, count(every), count(ranged), count(passed), len(won), sum(r.n for r in own), len(own) - len(won), sum(r.n for r in won), sum(r.dup for r in won)))
     picks = spark.createDataFrame([(r.table_id, r.col) for r in loaded if r.ok], "table_id string, col bigint").withColumn("picked", F.lit(True))
     hit = chunk.select("table_id", "key", F.lit(True).alias("hit"))

@@ -35,7 +35,7 @@ def axis(d: DataFrame) -> DataFrame:
     return d.groupBy("table_id").agg((F.max("col")).alias("last")).select("table_id", F.explode(F.expr("sequence(0L, last)")).alias("c"))
 
 
-def _prefix(steps: DataFrame, marks: DataFrame, name: str) -> DataFrame:
+def prefix(steps: DataFrame, marks: DataFrame, name: str) -> DataFrame:
     """Running sums of (table_id, c, step) at every checkpoint of marks (table_id, c)."""
     sums = steps.groupBy("table_id", "c").agg(F.sum("step").alias("step"))
     w = Window.partitionBy("table_id").orderBy("c")
@@ -47,17 +47,17 @@ def profile(layout: DataFrame) -> DataFrame:
     """(table_id, c, rows): rows that recovery of each checkpoint loads, by +1 at birth and -1 at death."""
     ends = F.array(F.struct(F.col("col").alias("c"), F.lit(1).alias("step")), F.struct(F.col("died").alias("c"), F.lit(-1).alias("step")))
     steps = layout.select("table_id", F.explode(ends).alias("x")).where("x.c IS NOT NULL").select("table_id", "x.c", "x.step")
-    return _prefix(steps, axis(layout), "rows")
+    return prefix(steps, axis(layout), "rows")
 
 
 def incremental_profile(d: DataFrame) -> DataFrame:
-    return _prefix(d.groupBy("table_id", F.col("col").alias("c")).agg(F.count("*").alias("step")), axis(d), "rows")
+    return prefix(d.groupBy("table_id", F.col("col").alias("c")).agg(F.count("*").alias("step")), axis(d), "rows")
 
 
 def differential_profile(d: DataFrame) -> DataFrame:
     """Keys touched since the baseline, by first touches."""
     first = d.groupBy("table_id", "key").agg(F.min("col").alias("c"))
-    return _prefix(first.groupBy("table_id", "c").agg(F.count("*").alias("step")), axis(d), "rows")
+    return prefix(first.groupBy("table_id", "c").agg(F.count("*").alias("step")), axis(d), "rows")
 
 
 def incremental(d: DataFrame, c: int) -> DataFrame:

@@ -110,8 +110,10 @@ def run(d: DataFrame, cfg: GridConfig, sizes: DataFrame | None = None) -> DataFr
 
 
 def epochs(decisions: DataFrame) -> DataFrame:
-    """(table_id, epoch, base): each epoch's baseline checkpoint, -1 for the first."""
-    return decisions.groupBy("table_id", "epoch").agg((F.min("start") - 1).alias("base"))
+    """(table_id, epoch, base): each epoch's baseline checkpoint, -1 for the first. A reset of the last checkpoint begins an epoch too."""
+    begun = decisions.where("reset").select("table_id", (F.col("epoch") + 1).alias("epoch"), F.col("c").alias("base"))
+    first = decisions.select("table_id", F.lit(0).cast("bigint").alias("epoch"), F.lit(-1).cast("bigint").alias("base")).distinct()
+    return first.unionByName(begun)
 
 
 def layout_with_resets(d: DataFrame, decisions: DataFrame, cfg: GridConfig | None = None) -> DataFrame:

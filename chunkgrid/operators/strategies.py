@@ -23,37 +23,47 @@ def differential(d: DataFrame, c: int) -> DataFrame:
     return recovery.incremental(d, c)
 
 
+def merged_up_to(c, max_runs: int):
+    """The last interval that is in the merged run after interval c; -1 if there is none.
+
+    Older runs are merged whenever run number max_runs arrives, so every max_runs - 2 intervals from the first time on.
+    """
+    first, step = max_runs - 1, max(1, max_runs - 2)
+    return F.when(c < first, F.lit(-1).cast("bigint")).otherwise(first - 1 + F.floor((c - first) / step).cast("bigint") * step)
+
+
+def merge_tree_runs(d: DataFrame, c: int, max_runs: int = 3) -> DataFrame:
+    """The rows of the runs that exist after interval c: (table_id, run, key, val, col). Run 0 is the merged one,
+    in which each key stands once; fresh runs are as they came."""
+    merged = merged_up_to(F.lit(c).cast("bigint"), max_runs)
+    run = F.when(F.col("col") <= merged, F.lit(0).cast("bigint")).otherwise(F.col("col") - merged)
+    rows = d.where(F.col("col") <= c).withColumn("run", run)
+    return rows.groupBy("table_id", "run", "key").agg(F.max_by("val", "col").alias("val"), F.max("col").alias("col"))
+
+
 def merge_tree(d: DataFrame, max_runs: int = 3) -> DataFrame:
-    """(table_id, c, runs, rows, merged_rows, oldest): after each interval, under compaction of older runs.
+    """(table_id, c, runs, rows, dups, rewritten, oldest): the store after each interval.
 
-    When run number max_runs arrives all but the freshest are merged, duplicates dropped. rows: rows
-    read by a recovery of c, the only checkpoint of the merged span that can be recovered; oldest:
-    the smallest checkpoint that still can.
+    rows: rows that a recovery of c reads; dups: those of keys that stand in several runs, dropped only
+    then; rewritten: rows that compaction has read and written at c; oldest: the smallest checkpoint
+    that can still be recovered, since merging loses those within the merged run.
     """
-    last = {r.table_id: r.last for r in d.groupBy("table_id").agg(F.max("col").alias("last")).collect()}
-    marks = []
-    for table, t in last.items():
-        merged, fresh = -1, []  # intervals up to merged are one run
-        for c in range(t + 1):
-            fresh.append(c)
-            compact = len(fresh) + (merged >= 0) >= max_runs
-            if compact:
-                merged, fresh = c - 1, [c]
-            marks.append((table, c, len(fresh) + (merged >= 0), merged, compact))
-    marks = d.sparkSession.createDataFrame(marks, "table_id string, c bigint, runs int, merged bigint, compacted boolean")
-    seen = recovery.differential_profile(d).withColumnRenamed("rows", "distinct")
-    read = recovery.incremental_profile(d).withColumnRenamed("rows", "total")
-    both = seen.join(read, ["table_id", "c"])
-    at = both.select("table_id", F.col("c").alias("merged"), F.col("distinct").alias("held"), F.col("total").alias("held_total"))
-    out = marks.join(both, ["table_id", "c"]).join(at, ["table_id", "merged"], "left")
-    held, gone = F.coalesce("held", F.lit(0)), F.coalesce("held_total", F.lit(0))
-    return out.select("table_id", "c", "runs", (held + F.col("total") - gone).alias("rows"), F.when(F.col("compacted"), held).otherwise(0).alias("merged_rows"), F.greatest(F.col("merged"), F.lit(0)).alias("oldest"))
-
-
-def merge_tree_state(d: DataFrame) -> DataFrame:
-    """The newest checkpoint out of the runs: older runs merged by key, then the freshest over them."""
-    last = d.groupBy("table_id").agg(F.max("col").alias("last"))
-    rows = d.join(F.broadcast(last), "table_id")
-    old = rows.where("col < last").groupBy("table_id", "key").agg(F.max_by("val", "col").alias("val"), F.max("col").alias("col"))
-    fresh = rows.where("col = last").select("table_id", "key", "val", "col")
-    return old.unionByName(fresh).groupBy("table_id", "key").agg(F.max_by("val", "col").alias("val"))
+    if max_runs < 3:
+        raise ValueError("a merge tree needs room for the merged run, a fresh one and the one that arrives")
+    seen = recovery.differential_profile(d).withColumnRenamed("rows", "keys")
+    both = seen.join(recovery.incremental_profile(d).withColumnRenamed("rows", "total"), ["table_id", "c"])
+    c = F.col("c")
+    x = both.withColumns({"merged": merged_up_to(c, max_runs), "last": F.when(c > 0, merged_up_to(c - 1, max_runs)).otherwise(-1)})
+    at = lambda name: both.select("table_id", F.col("c").alias(name), F.col("keys").alias(f"{name}_keys"), F.col("total").alias(f"{name}_total"))
+    x = x.join(at("merged"), ["table_id", "merged"], "left").join(at("last"), ["table_id", "last"], "left").na.fill(0, ["merged_keys", "merged_total", "last_keys", "last_total"])
+    rows = F.col("merged_keys") + F.col("total") - F.col("merged_total")
+    came = F.col("last_keys") + F.col("merged_total") - F.col("last_total")
+    return x.select(
+        "table_id", "c", (c - F.col("merged") + (F.col("merged") >= 0).cast("bigint")).alias("runs"), rows.alias("rows"), (rows - F.col("keys")).alias("dups"),
+        F.when(F.col("merged") > F.col("last"), came + F.col("merged_keys")).otherwise(0).alias("rewritten"), F.greatest("merged", F.lit(0)).alias("oldest"),
+    )
+
+
+def merge_tree_state(runs: DataFrame) -> DataFrame:
+    """The newest checkpoint out of the runs."""
+    return recovery.newest(runs)

@@ -19,6 +19,8 @@ SQL: dict[str, str] = {}
 TRIO = ("user", "user_x_k", "valbucket")
 FOUR = ("part", "supp", "order", "cust")
 CFG = GridConfig()
+#: Configurations whose counters have SQL: no gate at all, and the exact gate alone.
+NO_GATE, EXACT = GridConfig(stages=()), GridConfig(stages=("exact",))
 
 
 def register(name: str, sql: str | None = None):
@@ -206,19 +208,24 @@ def _(spark, sf):
     return filters.exact_pairs(d).join(n, ["table_id", "j"]).select("table_id", "i", "j", "dup", F.expr("dup * 10000 div n").alias("ratio_bp"))
 
 
-@register("bloom_fpp", "WITH " + o.deltas("user_x_k") + _HITS + _DUPS + """, sz AS (SELECT table_id, col, count(*) AS n FROM d GROUP BY ALL)
+_H = CFG.bloom_hashes
+_THEORY = f"pow(1 - pow(1 - 1 / {CFG.bloom_bits}.0::DOUBLE, {_H} * a.n), {_H})"
+
+
+@register("bloom_fpp", "WITH " + o.deltas("user_x_k") + _HITS + _DUPS + f""", sz AS (SELECT table_id, col, count(*) AS n FROM d GROUP BY ALL)
 SELECT a.table_id, CAST(sum(coalesce(hits, 0) - coalesce(dup, 0)) AS BIGINT) AS false_hits, CAST(sum(b.n - coalesce(dup, 0)) AS BIGINT) AS strangers,
- round(sum(coalesce(hits, 0) - coalesce(dup, 0)) / sum(b.n - coalesce(dup, 0)), 6) AS measured
+ round(sum(coalesce(hits, 0) - coalesce(dup, 0)) / sum(b.n - coalesce(dup, 0)), 6) AS measured, round(sum((b.n - coalesce(dup, 0)) * {_THEORY}) / sum(b.n - coalesce(dup, 0)), 6) AS theoretical
 FROM sz a JOIN sz b ON a.table_id = b.table_id AND a.col < b.col LEFT JOIN hh ON hh.table_id = a.table_id AND hh.i = a.col AND hh.j = b.col LEFT JOIN dd ON dd.table_id = a.table_id AND dd.i = a.col AND dd.j = b.col GROUP BY 1""")
 def _(spark, sf):
     d = deltas(spark, sf, "user_x_k")
     n = tracker.interval_sizes(d)
-    pairs = n.select("table_id", F.col("col").alias("i")).join(n.select("table_id", F.col("col").alias("j"), "n"), "table_id").where("i < j")
+    pairs = n.select("table_id", F.col("col").alias("i"), F.col("n").alias("held")).join(n.select("table_id", F.col("col").alias("j"), "n"), "table_id").where("i < j")
     hits = filters.bloom_hits(filters.bloom_packed(d), d.select("table_id", "col", "key"), older_pairs(d))
     x = pairs.join(hits, ["table_id", "i", "j"], "left").join(filters.exact_pairs(d), ["table_id", "i", "j"], "left")
     wrong = F.coalesce("hits", F.lit(0)) - F.coalesce("dup", F.lit(0))
     strange = F.col("n") - F.coalesce("dup", F.lit(0))
-    return x.groupBy("table_id").agg(F.sum(wrong).alias("false_hits"), F.sum(strange).alias("strangers"), F.round(F.sum(wrong) / F.sum(strange), 6).alias("measured"))
+    theory = F.pow(1 - F.pow(F.lit(1 - 1 / CFG.bloom_bits), _H * F.col("held")), F.lit(_H))
+    return x.groupBy("table_id").agg(F.sum(wrong).alias("false_hits"), F.sum(strange).alias("strangers"), F.round(F.sum(wrong) / F.sum(strange), 6).alias("measured"), F.round(F.sum(strange * theory) / F.sum(strange), 6).alias("theoretical"))
 
 
 def rec(*features: str, r: int = 200, how=o.deltas) -> str:
@@ -230,9 +237,20 @@ def _(spark, sf):
     return grid.layout_selective(deltas(spark, sf, *TRIO), CFG)
 
 
-@register("grid_selective_waves", rec("user") + " SELECT * FROM v")
+#: Iterations of an interval where every interval is a round of jobs.
+LONG = 50
+_LONG = "WITH RECURSIVE " + o.deltas("user", "user_x_k", every=str(LONG)) + o.AXIS + o.selective(200)
+
+
+@register("grid_selective_waves", _LONG + " SELECT * FROM v")
+def _(spark, sf):
+    return grid.layout_waves(deltas(spark, sf, "user", "user_x_k", every=LONG), CFG)
+
+
+@register("extraction_waves", _LONG + o.PARTS + """ SELECT tt.table_id, x.j, count(pt.col) AS extracted, CAST(coalesce(sum(moved + "left"), 0) AS BIGINT) AS rewritten_rows, CAST(coalesce(sum(moved), 0) AS BIGINT) AS moved_rows
+FROM tt JOIN (SELECT table_id, c AS j FROM ax WHERE c > 0) x USING (table_id) LEFT JOIN pt ON pt.table_id = tt.table_id AND pt.j = x.j GROUP BY ALL""")
 def _(spark, sf):
-    return grid.layout_waves(deltas(spark, sf, "user"), GridConfig(stages=("range", "exact")))
+    return grid.extraction_log(deltas(spark, sf, "user", "user_x_k", every=LONG), CFG, replay_rows=0).select("table_id", "j", "extracted", "rewritten_rows", "moved_rows")
 
 
 @register("recover_selective_mid", rec("user_x_k") + " SELECT table_id, key, max_by(val, col) AS val FROM d WHERE col <= (SELECT max(col) // 2 FROM d) GROUP BY ALL")
@@ -262,7 +280,7 @@ def _sweep_sql(features, how, rs, head=""):
 
 @register("grid_r_sweep", _sweep_sql(("user_x_k",), o.deltas, RS))
 def _(spark, sf):
-    d = deltas(spark, sf, "user_x_k").cache()
+    d = deltas(spark, sf, "user_x_k")
     return union(summary(f"r{r}", grid.layout_selective(d, GridConfig(r_bp=r))) for r in RS)
 
 
@@ -276,7 +294,7 @@ def _stage_sql(features):
 
 @register("grid_stages_ablation", _stage_sql(("user_x_k",)))
 def _(spark, sf):
-    d = deltas(spark, sf, "user_x_k").cache()
+    d = deltas(spark, sf, "user_x_k")
     return union(summary(k, grid.layout_selective(d, GridConfig(stages=s))) for k, s in STAGES.items())
 
 
@@ -330,6 +348,9 @@ _DECISIONS = 'SELECT table_id, c, epoch, start, n, loaded, forecast, full_ AS "f
 _COST3 = "WITH RECURSIVE " + o.deltas(*TRIO) + o.resets(_rule("hdd"))
 
 
+_EPOCHS = ", ep AS (SELECT DISTINCT table_id, 0::BIGINT AS epoch, -1::BIGINT AS base FROM r UNION ALL SELECT table_id, epoch + 1, c FROM r WHERE c >= 0 AND reset)"
+
+
 @register("reset_decisions", _COST3 + " " + _DECISIONS)
 def _(spark, sf):
     return reset.run(deltas(spark, sf, *TRIO), COST)
@@ -340,12 +361,12 @@ def _(spark, sf):
     return reset.run(deltas(spark, sf, *TRIO), HISTORY)
 
 
-@register("epoch_assignment", _COST3 + " SELECT table_id, epoch, min(start) - 1 AS base FROM r WHERE c >= 0 GROUP BY ALL")
+@register("epoch_assignment", _COST3 + _EPOCHS + " SELECT * FROM ep")
 def _(spark, sf):
     return reset.epochs(reset.run(deltas(spark, sf, *TRIO), COST))
 
 
-@register("epoch_for_checkpoint", _COST3 + """, ep AS (SELECT table_id, epoch, min(start) - 1 AS base FROM r WHERE c >= 0 GROUP BY ALL)
+@register("epoch_for_checkpoint", _COST3 + _EPOCHS + """
 SELECT r.table_id, r.c, max_by(ep.epoch, base) AS epoch, max(base) AS base, r.c - max(base) - 1 AS relative FROM r JOIN ep ON ep.table_id = r.table_id AND base <= r.c WHERE r.c >= 0 GROUP BY r.table_id, r.c""")
 def _(spark, sf):
     r = reset.run(deltas(spark, sf, *TRIO), COST)
@@ -361,7 +382,7 @@ def _(spark, sf):
 
 @register("w_reset_counts", "WITH RECURSIVE z AS (SELECT 1) " + " UNION ALL ".join(f"(WITH RECURSIVE {o.deltas(*TRIO)}{o.resets(_rule(dev))} SELECT '{dev}' AS device, table_id, count(*) FILTER (reset) AS resets, min(c) FILTER (reset) AS first_reset FROM r WHERE c >= 0 GROUP BY table_id)" for dev in DEVICES))
 def _(spark, sf):
-    d = deltas(spark, sf, *TRIO).cache()
+    d = deltas(spark, sf, *TRIO)
     one = lambda dev: reset.run(d, GridConfig(reset="cost", device=dev)).groupBy("table_id").agg(F.count_if("reset").alias("resets"), F.min(F.when(F.col("reset"), F.col("c"))).alias("first_reset")).select(F.lit(dev).alias("device"), "table_id", "resets", "first_reset")
     return union(one(dev) for dev in DEVICES)
 
@@ -396,16 +417,33 @@ def _(spark, sf):
     return recovery.differential_profile(deltas(spark, sf, *TRIO))
 
 
-@register("merge_tree_runs", D3 + o.AXIS + o.DIFFERENTIAL + """, x AS (SELECT ax.table_id, c, CASE WHEN c >= 2 THEN 2 ELSE c + 1 END::INT AS runs, c >= 2 AS compacted, CASE WHEN c >= 2 THEN c - 1 ELSE -1 END AS merged FROM ax)
-SELECT x.table_id, x.c, runs, coalesce((SELECT rows FROM dif WHERE dif.table_id = x.table_id AND dif.c = merged), 0) + (SELECT count(*) FROM d WHERE d.table_id = x.table_id AND col <= x.c AND col > merged) AS rows,
- CASE WHEN compacted THEN (SELECT rows FROM dif WHERE dif.table_id = x.table_id AND dif.c = merged) ELSE 0 END AS merged_rows, greatest(merged, 0) AS oldest FROM x""")
+def _tree_sql(m: int) -> str:
+    up = lambda c: f"CASE WHEN {c} < {m - 1} THEN -1 ELSE {m - 2} + ({c} - {m - 1}) // {m - 2} * {m - 2} END"
+    return f"""(WITH {o.deltas(*TRIO)}{o.LAYOUT}{o.AXIS}{o.PROFILE}, x AS (SELECT table_id, c, {up('c')} AS merged, CASE WHEN c > 0 THEN {up('(c - 1)')} ELSE -1 END AS last FROM ax),
+ rn AS (SELECT x.table_id, x.c, d.key, CASE WHEN d.col <= merged THEN 0 ELSE d.col - merged END AS run FROM x JOIN d ON d.table_id = x.table_id AND d.col <= x.c GROUP BY ALL),
+ cm AS (SELECT x.table_id, x.c, d.key, CASE WHEN d.col <= last THEN 0 ELSE d.col - last END AS run FROM x JOIN d ON d.table_id = x.table_id AND d.col <= x.merged WHERE merged > last GROUP BY ALL),
+ a AS (SELECT table_id, c, count(*) AS rows, count(*) - count(DISTINCT key) AS dups FROM rn GROUP BY ALL), b AS (SELECT table_id, c, count(*) + count(DISTINCT key) AS rewritten FROM cm GROUP BY ALL)
+ SELECT {m} AS max_runs, x.table_id, x.c, c - merged + (merged >= 0)::INT AS runs, a.rows, dups, coalesce(rewritten, 0) AS rewritten, greatest(merged, 0) AS oldest, pf.rows AS grid_rows
+ FROM x JOIN a USING (table_id, c) LEFT JOIN b USING (table_id, c) JOIN pf USING (table_id, c))"""
+
+
+@register("merge_tree_runs", " UNION ALL ".join(map(_tree_sql, (3, 5))))
 def _(spark, sf):
-    return strategies.merge_tree(deltas(spark, sf, *TRIO))
+    d = deltas(spark, sf, *TRIO)
+    loaded = recovery.profile(grid.layout_full(d)).withColumnRenamed("rows", "grid_rows")
+    return union(strategies.merge_tree(d, m).withColumn("max_runs", F.lit(m)) for m in (3, 5)).join(loaded, ["table_id", "c"])
+
+
+@register("merge_tree_files", D3 + " SELECT table_id, CASE WHEN col <= t THEN 0 ELSE col - t END AS run, key, max_by(val, col) AS val, max(col) AS col FROM d, (SELECT 3 + (max(col) - 4) // 3 * 3 AS t FROM d) GROUP BY ALL")
+def _(spark, sf):
+    d = deltas(spark, sf, *TRIO)
+    return strategies.merge_tree_runs(d, last_of(d), 5)
 
 
 @register("recover_merge_tree_latest", D3 + " SELECT table_id, key, max_by(val, col) AS val FROM d GROUP BY ALL")
 def _(spark, sf):
-    return strategies.merge_tree_state(deltas(spark, sf, *TRIO))
+    d = deltas(spark, sf, *TRIO)
+    return strategies.merge_tree_state(strategies.merge_tree_runs(d, last_of(d), 4))
 
 
 # ---- measures --------------------------------------------------------------------------------------
@@ -429,45 +467,46 @@ def _(spark, sf):
 
 @register("model_recovery_time", _MODEL + " SELECT device, strategy, table_id, c, round(io, 9) AS io_s, round(cpu, 9) AS cpu_s, round(io + cpu, 9) AS total_s FROM tm")
 def _(spark, sf):
-    d = deltas(spark, sf, *TRIO).cache()
+    d = deltas(spark, sf, *TRIO)
     return metrics.recovery_model(metrics.loads(d, grid.layout_full(d)), CFG.row_bytes)
 
 
 @register("recovery_breakdown", _MODEL + " SELECT device, strategy, round(sum(round(cpu, 9)) / sum(round(io + cpu, 9)), 6) AS cpu_share FROM tm GROUP BY ALL")
 def _(spark, sf):
-    d = deltas(spark, sf, *TRIO).cache()
+    d = deltas(spark, sf, *TRIO)
     m = metrics.recovery_model(metrics.loads(d, grid.layout_full(d)), CFG.row_bytes)
     return m.groupBy("device", "strategy").agg(F.round(F.sum("cpu_s") / F.sum("total_s"), 6).alias("cpu_share"))
 
 
-def _writes(r: str) -> str:
-    return o.DIFFERENTIAL + o.PARTS + f""", nn2 AS (SELECT table_id, col AS c, count(*) AS n FROM d GROUP BY ALL), mv AS (SELECT table_id, j AS c, sum(2 * (moved + "left")) AS more FROM pt GROUP BY ALL),
- wr AS (SELECT 'incremental' AS strategy, table_id, c, n AS g2c, n AS c2s FROM nn2 UNION ALL SELECT 'differential', table_id, c, rows, rows FROM dif UNION ALL SELECT 'grid', table_id, c, n, CAST(n + coalesce(more, 0) AS BIGINT) FROM nn2 LEFT JOIN mv USING (table_id, c))"""
+_WRITES = o.DIFFERENTIAL + o.PARTS + o.WRITES
 
 
-_EXACT_ONLY = GridConfig(stages=())
-
-
-@register("model_construction_time", V3 + _writes("") + _DEVS + f" SELECT device, strategy, table_id, c, round(g2c * {CFG.row_bytes} / (seq_wr * 1e6), 9) AS g2c_s FROM wr, dev")
+@register("model_construction_time", V3 + _WRITES + _DEVS + f" SELECT device, strategy, table_id, c, round(g2c * {CFG.row_bytes} / (seq_wr * 1e6), 9) AS g2c_s, round(c2s * {CFG.row_bytes} / (seq_wr * 1e6), 9) AS c2s_s FROM wr, dev")
 def _(spark, sf):
-    d = deltas(spark, sf, *TRIO).cache()
-    return metrics.construction_model(metrics.writes(d, grid.extraction_log(d, _EXACT_ONLY)), CFG.row_bytes).drop("c2s_s")
+    d = deltas(spark, sf, *TRIO)
+    return metrics.construction_model(metrics.writes(d, grid.extraction_log(d, NO_GATE)), CFG.row_bytes)
 
 
-@register("construction_rows", V3 + _writes("") + " SELECT strategy, table_id, c, g2c AS g2c_rows FROM wr")
+@register("construction_rows", rec(*TRIO) + _WRITES + " SELECT strategy, table_id, c, g2c AS g2c_rows, c2s AS c2s_rows FROM wr")
 def _(spark, sf):
-    d = deltas(spark, sf, *TRIO).cache()
-    return metrics.writes(d, grid.extraction_log(d, CFG)).drop("c2s_rows")
+    d = deltas(spark, sf, *TRIO)
+    return metrics.writes(d, grid.extraction_log(d, EXACT))
 
 
-_STORE = o.INCREMENTAL + o.DIFFERENTIAL + f""", kk AS (SELECT table_id, count(DISTINCT key) AS keys FROM d GROUP BY 1),
- sc AS (SELECT inc.table_id, inc.c, keys, inc.rows AS i, sum(dif.rows) OVER (PARTITION BY inc.table_id ORDER BY inc.c) AS s FROM inc JOIN dif ON dif.table_id = inc.table_id AND dif.c = inc.c JOIN kk ON kk.table_id = inc.table_id),
- cu AS (SELECT unnest(['full', 'incremental', 'differential', 'grid']) AS strategy, table_id, c, CAST((keys + unnest([keys * (c + 1), i, s, i])) * {CFG.row_bytes} AS BIGINT) AS bytes FROM sc)"""
+_META = f"48 * chunks + {metrics.filter_bytes(CFG)} * live"
+_CURVE = o.INCREMENTAL + o.DIFFERENTIAL + o.MEMBERS + o.LIVES + f""", kk AS (SELECT table_id, count(DISTINCT key) AS keys FROM d GROUP BY 1),
+ lv AS (SELECT table_id, col, count(*) FILTER (died IS NULL) AS open_, max(died) AS gone FROM ch GROUP BY ALL),
+ gs AS (SELECT ax.table_id, ax.c, (SELECT coalesce(sum(n), 0) FROM ch WHERE ch.table_id = ax.table_id AND col <= ax.c) + (SELECT coalesce(sum("left"), 0) FROM ev2 WHERE ev2.table_id = ax.table_id AND invalid_from <= ax.c AND (gone IS NULL OR gone > ax.c)) AS g,
+   (SELECT count(*) FROM ch WHERE ch.table_id = ax.table_id AND died <= ax.c) + (SELECT count(*) FROM lv WHERE lv.table_id = ax.table_id AND col <= ax.c AND (open_ > 0 OR gone > ax.c)) AS chunks,
+   (SELECT count(*) FROM lv WHERE lv.table_id = ax.table_id AND col <= ax.c AND (open_ > 0 OR gone > ax.c)) AS live FROM ax),
+ sc AS (SELECT inc.table_id, inc.c, keys, inc.rows AS i, sum(dif.rows) OVER (PARTITION BY inc.table_id ORDER BY inc.c) AS s, g, {_META} AS meta FROM inc JOIN dif ON dif.table_id = inc.table_id AND dif.c = inc.c JOIN kk ON kk.table_id = inc.table_id JOIN gs ON gs.table_id = inc.table_id AND gs.c = inc.c),
+ cu AS (SELECT unnest(['full', 'incremental', 'differential', 'grid']) AS strategy, table_id, c, CAST((keys + unnest([keys * (c + 1), i, s, g])) * {CFG.row_bytes} + unnest([0, 0, 0, meta]) AS BIGINT) AS bytes FROM sc)"""
 
 
-@register("storage_curve", D3 + o.AXIS + _STORE + " SELECT * FROM cu")
+@register("storage_curve", V3 + _CURVE + " SELECT * FROM cu")
 def _(spark, sf):
-    return metrics.storage_curve(deltas(spark, sf, *TRIO), CFG.row_bytes)
+    d = deltas(spark, sf, *TRIO)
+    return metrics.storage_curve(d, grid.layout_full(d), CFG)
 
 
 @register("metadata_overhead", V3 + f""", mm AS (SELECT table_id, col, died, count(*) AS n FROM v GROUP BY ALL),
@@ -489,22 +528,24 @@ def _(spark, sf):
 
 @register("duplicate_rows", V3 + _LOADS + " SELECT strategy, table_id, c, dups FROM ls")
 def _(spark, sf):
-    d = deltas(spark, sf, *TRIO).cache()
+    d = deltas(spark, sf, *TRIO)
     return metrics.loads(d, grid.layout_full(d)).select("strategy", "table_id", "c", "dups")
 
 
-_COMPARE = ", sm AS (SELECT table_id, strategy, CAST(sum(rows) AS BIGINT) AS sum_rows FROM ls GROUP BY ALL) SELECT a.table_id, a.strategy, a.sum_rows, round(a.sum_rows / b.sum_rows, 6) AS ratio FROM sm a JOIN sm b ON a.table_id = b.table_id AND b.strategy = 'grid'"
+_MEAN = f""", sm AS (SELECT table_id, strategy, CAST(sum(rows) AS BIGINT) AS rows, CAST(sum(files) AS BIGINT) AS files, CAST(sum(dups) AS BIGINT) AS dups, count(*) AS n FROM ls GROUP BY ALL),
+ ms AS (SELECT device, table_id, strategy, rows, (rows * {CFG.row_bytes} / (seq_rd * 1e6) + files * {BLOCK_BYTES} / (rand_rd * 1e6) + (rows * {DESER_NS} + dups * {DEDUP_NS}) / 1e9) / n AS s FROM sm, dev)
+ SELECT a.device, a.table_id, a.strategy, a.rows, round(a.s, 9) AS mean_s, round(a.s / b.s, 6) AS ratio FROM ms a JOIN ms b ON b.device = a.device AND b.table_id = a.table_id AND b.strategy = 'grid'"""
 
 
-@register("strategy_comparison", V3 + _LOADS + _COMPARE)
+@register("strategy_comparison", _MODEL + _MEAN)
 def _(spark, sf):
-    d = deltas(spark, sf, *TRIO).cache()
-    return metrics.compare(metrics.loads(d, grid.layout_full(d)))
+    d = deltas(spark, sf, *TRIO)
+    return metrics.mean_recovery(metrics.loads(d, grid.layout_full(d)), CFG.row_bytes)
 
 
 @register("state_equality", "SELECT 0::BIGINT AS only_a, 0::BIGINT AS only_b")
 def _(spark, sf):
-    d = deltas(spark, sf, *TRIO).cache()
+    d = deltas(spark, sf, *TRIO)
     c = last_of(d) // 2
     sel = grid.layout_selective(d, CFG)
     pairs = [(recovery.grid(grid.layout_full(d), c), recovery.incremental(d, c)), (recovery.grid(sel, c, dedup=True), strategies.differential(d, c))]
@@ -516,8 +557,8 @@ _E2E = reset.unit_costs(COST)
 
 @register("end_to_end_cost", "WITH RECURSIVE z AS (SELECT 1) " + " UNION ALL ".join(f"(WITH RECURSIVE {o.deltas('user', 'user_x_k')}{o.resets(rule)} SELECT '{k}' AS policy, table_id, c, CAST(sum(CASE WHEN reset THEN full_ ELSE n END * {_E2E[0]}) OVER (PARTITION BY table_id ORDER BY c) + (full_ + loaded) * {_E2E[1]} AS BIGINT) AS nanoseconds FROM r WHERE c >= 0)" for k, rule in (("none", "false"), ("fixed", "c - start = 20"), ("cost", _rule("hdd")))))
 def _(spark, sf):
-    d = deltas(spark, sf, "user", "user_x_k").cache()
-    one = lambda k: metrics.end_to_end(None, reset.run(d, GridConfig(reset=k)), COST, *_E2E).select(F.lit(k).alias("policy"), "table_id", "c", "nanoseconds")
+    d = deltas(spark, sf, "user", "user_x_k")
+    one = lambda k: metrics.end_to_end(reset.run(d, GridConfig(reset=k)), *_E2E).select(F.lit(k).alias("policy"), "table_id", "c", "nanoseconds")
     return union(one(k) for k in ("none", "fixed", "cost"))
 
 
@@ -532,34 +573,83 @@ def _(spark, sf):
 # ---- experiments -----------------------------------------------------------------------------------
 
 
-def _overall(how, features):
-    body = o.PARTS + o.PROFILE + o.INCREMENTAL + o.DIFFERENTIAL + o.FILES.replace(o.CHUNKS, "", 1)
-    return f"(WITH RECURSIVE {how(*features)}{o.AXIS}{o.selective(200)}{body} SELECT table_id, CAST((SELECT sum(rows) FROM pf WHERE pf.table_id = tt.table_id) AS BIGINT) AS grid_rows, CAST((SELECT sum(rows) FROM inc WHERE inc.table_id = tt.table_id) AS BIGINT) AS incremental_rows, CAST((SELECT sum(rows) FROM dif WHERE dif.table_id = tt.table_id) AS BIGINT) AS differential_rows, CAST((SELECT sum(bundled) FROM fl WHERE fl.table_id = tt.table_id) AS BIGINT) AS grid_files FROM tt)"
+HISTORY_RULE = "full_ + share <= (c - start + 2) * n"
+EVENTS2, MONTHS3 = ("user", "user_x_k"), ("part", "order", "supp")
+
+
+def _grid_of(how, features, r: int = 200) -> str:
+    """Recursive CTEs for the deltas of features, their resetting differential r and the selective layout v."""
+    return "WITH RECURSIVE " + how(*features) + o.resets(HISTORY_RULE) + o.AXIS + o.selective(r)
+
 
+_RESET_LOADS = _LOADS.replace("ls AS (SELECT strategy", "l0 AS (SELECT strategy") + ", ls AS (SELECT * FROM l0 UNION ALL SELECT 'differential_reset', table_id, c, loaded, 1, 0 FROM r WHERE c >= 0)"
 
-def _overall_of(d: DataFrame) -> DataFrame:
-    v = grid.layout_selective(d, CFG)
-    s = lambda df, name, c="rows": df.groupBy("table_id").agg(F.sum(c).alias(name))
-    return s(recovery.profile(v), "grid_rows").join(s(recovery.incremental_profile(d), "incremental_rows"), "table_id").join(s(recovery.differential_profile(d), "differential_rows"), "table_id").join(s(bundles.files_accessed(v), "grid_files", "bundled"), "table_id")
 
+def _overall_sql(body: str) -> str:
+    return " UNION ALL ".join(f"({_grid_of(how, features)}{body})" for how, features in ((o.deltas, EVENTS2), (o.months, MONTHS3)))
 
-@register("w_overall_recovery", _overall(o.deltas, ("user", "user_x_k")) + " UNION ALL " + _overall(o.months, ("part", "order", "supp")))
+
+def overall(spark, sf, one):
+    """one(deltas, selective layout) for the features by events and by months."""
+    frames = (deltas(spark, sf, *EVENTS2), month_deltas(spark, sf, *MONTHS3))
+    return union(one(d) for d in frames)
+
+
+@register("w_overall_recovery", _overall_sql(_RESET_LOADS + _DEVS + _MEAN))
 def _(spark, sf):
-    return _overall_of(deltas(spark, sf, "user", "user_x_k").cache()).unionByName(_overall_of(month_deltas(spark, sf, "part", "order", "supp").cache()))
+    def one(d):
+        loads = metrics.loads(d, grid.layout_selective(d, EXACT)).unionByName(metrics.reset_loads(reset.run(d, HISTORY)))
+        return metrics.mean_recovery(loads, CFG.row_bytes)
+
+    return overall(spark, sf, one)
 
 
-@register("w_overall_construction", "WITH " + o.months("part", "order", "supp") + o.AXIS + o.DIFFERENTIAL + """, n3 AS (SELECT table_id, col AS c, count(*) AS n FROM d GROUP BY ALL)
-SELECT dif.table_id, dif.c, coalesce(n, 0) AS grid_rows, coalesce(n, 0) AS incremental_rows, dif.rows AS differential_rows FROM dif LEFT JOIN n3 ON n3.table_id = dif.table_id AND n3.c = dif.c""")
+@register("w_overall_construction", _overall_sql(_WRITES + _DEVS + f""", w2 AS (SELECT * FROM wr UNION ALL SELECT 'differential_reset', table_id, c, x, x FROM (SELECT *, CASE WHEN reset THEN full_ ELSE loaded END AS x FROM r WHERE c >= 0)),
+ sw AS (SELECT table_id, strategy, CAST(sum(g2c) AS BIGINT) AS g2c_rows, CAST(sum(c2s) AS BIGINT) AS c2s_rows, count(*) AS n FROM w2 GROUP BY ALL)
+ SELECT device, table_id, strategy, g2c_rows, c2s_rows, round(g2c_rows * {CFG.row_bytes} / (seq_wr * 1e6) / n, 9) AS g2c_s, round(c2s_rows * {CFG.row_bytes} / (seq_wr * 1e6) / n, 9) AS c2s_s FROM sw, dev"""))
 def _(spark, sf):
-    d = month_deltas(spark, sf, "part", "order", "supp")
-    n = tracker.interval_sizes(d).withColumnRenamed("col", "c")
-    x = recovery.differential_profile(d).withColumnRenamed("rows", "differential_rows").join(n, ["table_id", "c"], "left")
-    return x.select("table_id", "c", F.coalesce("n", F.lit(0)).alias("grid_rows"), F.coalesce("n", F.lit(0)).alias("incremental_rows"), "differential_rows")
+    def one(d):
+        w = metrics.writes(d, grid.extraction_log(d, EXACT)).unionByName(metrics.reset_writes(reset.run(d, HISTORY)))
+        return metrics.mean_construction(w, CFG.row_bytes)
+
+    return overall(spark, sf, one)
+
+
+_BYTES = f"(rows + dead_rows) * {CFG.row_bytes} + {_META}"
+
+
+def _lists_sql(device: str, how, features) -> str:
+    return f"""(WITH RECURSIVE {how(*features)}{o.resets(_rule(device))}, v AS (SELECT d.table_id || '@' || r.epoch AS table_id, d.key, d.col, lead(d.col) OVER (PARTITION BY d.table_id, r.epoch, d.key ORDER BY d.col) AS died, d.val FROM d JOIN r ON r.table_id = d.table_id AND r.c = d.col WHERE NOT r.reset)
+ {o.MEMBERS}{o.LIVES}{o.STORED}, sn AS (SELECT table_id, CAST(coalesce(sum(full_) FILTER (reset), 0) AS BIGINT) AS snaps FROM r WHERE c >= 0 GROUP BY 1)
+ SELECT 'grid_reset_{device}' AS strategy, sn.table_id, CAST(max(snaps) * {CFG.row_bytes} + coalesce(sum({_BYTES}), 0) AS BIGINT) AS bytes FROM sn LEFT JOIN sto ON split_part(sto.table_id, '@', 1) = sn.table_id GROUP BY sn.table_id)"""
+
+
+def _stored_sql(how, features) -> str:
+    tail = f""" SELECT 'grid' AS strategy, table_id, CAST({_BYTES} AS BIGINT) AS bytes FROM sto UNION ALL SELECT 'incremental', table_id, count(*) * {CFG.row_bytes} FROM d GROUP BY table_id
+ UNION ALL SELECT 'differential', table_id, CAST(sum(rows) * {CFG.row_bytes} AS BIGINT) FROM dif GROUP BY table_id UNION ALL SELECT 'differential_reset', table_id, CAST(sum(CASE WHEN reset THEN full_ ELSE loaded END) * {CFG.row_bytes} AS BIGINT) FROM r WHERE c >= 0 GROUP BY table_id"""
+    return f"({_grid_of(how, features)}{o.MEMBERS}{o.LIVES}{o.STORED}{o.DIFFERENTIAL}{tail})"
 
 
-@register("w_overall_storage", "WITH " + o.months("part", "order", "supp") + o.AXIS + _STORE + " SELECT strategy, table_id, max(bytes) AS bytes FROM cu GROUP BY ALL")
+@register("w_overall_storage", " UNION ALL ".join(_stored_sql(how, f) + " UNION ALL " + " UNION ALL ".join(_lists_sql(dev, how, f) for dev in DEVICES) for how, f in ((o.deltas, EVENTS2), (o.months, MONTHS3))))
 def _(spark, sf):
-    return metrics.storage_curve(month_deltas(spark, sf, "part", "order", "supp"), CFG.row_bytes).groupBy("strategy", "table_id").agg(F.max("bytes").alias("bytes"))
+    def one(d):
+        size = F.lit(CFG.row_bytes)
+        sums = lambda df, c, name: df.groupBy("table_id").agg((F.sum(c) * size).cast("bigint").alias("bytes")).select(F.lit(name).alias("strategy"), "table_id", "bytes")
+        written = metrics.reset_writes(reset.run(d, HISTORY))
+        out = [
+            metrics.stored(grid.layout_selective(d, EXACT), CFG).select(F.lit("grid").alias("strategy"), "table_id", "bytes"), sums(d, F.lit(1), "incremental"),
+            sums(recovery.differential_profile(d), "rows", "differential"), sums(written, "c2s_rows", "differential_reset"),
+        ]
+        for device in DEVICES:
+            marks = reset.run(d, GridConfig(reset="cost", device=device))
+            lists = reset.layout_with_resets(d, marks).withColumn("table_id", F.concat_ws("@", "table_id", "epoch")).drop("epoch")
+            held = metrics.stored(lists, CFG).groupBy(F.substring_index("table_id", "@", 1).alias("table_id")).agg(F.sum("bytes").alias("lists"))
+            snaps = marks.groupBy("table_id").agg(F.coalesce(F.sum(F.when(F.col("reset"), F.col("full"))), F.lit(0)).alias("snaps"))
+            total = (F.col("snaps") * size + F.coalesce("lists", F.lit(0))).cast("bigint")
+            out.append(snaps.join(held, "table_id", "left").select(F.lit(f"grid_reset_{device}").alias("strategy"), "table_id", total.alias("bytes")))
+        return union(out)
+
+    return overall(spark, sf, one)
 
 
 def _fifty(sql: str) -> str:
@@ -568,13 +658,13 @@ def _fifty(sql: str) -> str:
 
 @register("w_r_sensitivity", " UNION ALL ".join(f"(WITH RECURSIVE {_fifty(o.deltas('user_x_k').replace(', d AS', ', d0 AS'))}{o.AXIS}{o.selective(r)}{o.PARTS}{o.PROFILE}{o.FILES.replace(o.CHUNKS, '', 1)} {o.summary(f'r{r}')})" for r in RS))
 def _(spark, sf):
-    d = deltas(spark, sf, "user_x_k").where("col < 50").cache()
+    d = deltas(spark, sf, "user_x_k").where("col < 50")
     return union(summary(f"r{r}", grid.layout_selective(d, GridConfig(r_bp=r))) for r in RS)
 
 
 @register("w_stage_ablation", _stage_sql(("user_x_k", "drift")))
 def _(spark, sf):
-    d = deltas(spark, sf, "user_x_k", "drift").cache()
+    d = deltas(spark, sf, "user_x_k", "drift")
     return union(summary(k, grid.layout_selective(d, GridConfig(stages=s))) for k, s in STAGES.items())
 
 
@@ -583,43 +673,90 @@ def _(spark, sf):
     return bundles.files_accessed(layout(spark, sf, "user_x_k")).select("table_id", "c", "plain", "bundled", "nominal_plain", "nominal_bundled")
 
 
-@register("w_models", V3 + _LOADS + ", tot AS (SELECT strategy, table_id, CAST(sum(rows) AS BIGINT) AS rows FROM ls GROUP BY ALL) SELECT dim, strategy, table_id, rows, rows * (8 + 4 * dim) AS bytes FROM tot, (SELECT unnest([16, 64]) AS dim)")
+#: Models: features and length of vectors.
+MODELS = {"A": (TRIO, 64), "B": (("drift", "valbucket"), 16), "C": (("part", "cust"), 128)}
+
+
+def _model_sql(name: str) -> str:
+    features, dim = MODELS[name]
+    how = o.months if features[0] in al.MONTH_FEATURES else o.deltas
+    return f"(WITH {how(*features)}{o.LAYOUT}{o.AXIS}{_LOADS} SELECT '{name}' AS model, {dim} AS dim, strategy, table_id, CAST(sum(rows) AS BIGINT) AS rows, CAST(sum(files) AS BIGINT) AS files, CAST(sum(rows) * {8 + 4 * dim} AS BIGINT) AS bytes FROM ls GROUP BY strategy, table_id)"
+
+
+@register("w_models", " UNION ALL ".join(map(_model_sql, MODELS)))
 def _(spark, sf):
-    d = deltas(spark, sf, *TRIO).cache()
-    tot = metrics.loads(d, grid.layout_full(d)).groupBy("strategy", "table_id").agg(F.sum("rows").alias("rows"))
-    return tot.select(F.explode(F.array(F.lit(16), F.lit(64))).alias("dim"), "strategy", "table_id", "rows").withColumn("bytes", F.col("rows") * (8 + 4 * F.col("dim")))
+    def one(name):
+        features, dim = MODELS[name]
+        d = (month_deltas if features[0] in al.MONTH_FEATURES else deltas)(spark, sf, *features)
+        tot = metrics.loads(d, grid.layout_full(d)).groupBy("strategy", "table_id").agg(F.sum("rows").alias("rows"), F.sum("files").alias("files"))
+        return tot.select(F.lit(name).alias("model"), F.lit(dim).alias("dim"), "strategy", "table_id", "rows", "files", (F.col("rows") * GridConfig(dim=dim).row_bytes).alias("bytes"))
+
+    return union(map(one, MODELS))
+
+
+NODES, SHARDED = 2, ("part", "cust")
 
 
-@register("w_sharded", M4 + o.LAYOUT + o.AXIS + o.PROFILE + " SELECT * FROM pf")
+@register("w_sharded", f"WITH RECURSIVE {o.months(*SHARDED).replace(', d AS', ', d0 AS')}, d AS (SELECT table_id || '/' || (key % {NODES}) AS table_id, col, key, val FROM d0 UNION ALL SELECT table_id || '/all', col, key, val FROM d0){o.AXIS}{o.selective(200)}{_LOADS}" + o.without(o.MEMBERS, o.CHUNKS) + o.LIVES + o.STORED + o.WRITES + """,
+ ws AS (SELECT strategy, table_id, CAST(sum(g2c) AS BIGINT) AS g2c_rows, CAST(sum(c2s) AS BIGINT) AS c2s_rows FROM wr GROUP BY ALL), rs AS (SELECT strategy, table_id, CAST(sum(rows) AS BIGINT) AS recovery_rows, CAST(sum(files) AS BIGINT) AS files FROM ls GROUP BY ALL),
+ sr AS (SELECT 'grid' AS strategy, table_id, rows + dead_rows AS stored_rows FROM sto UNION ALL SELECT 'incremental', table_id, count(*) FROM d GROUP BY table_id UNION ALL SELECT 'differential', table_id, CAST(sum(rows) AS BIGINT) FROM dif GROUP BY table_id)
+ SELECT split_part(table_id, '/', 1) AS table_id, split_part(table_id, '/', 2) AS node, strategy, recovery_rows, files, g2c_rows, c2s_rows, stored_rows FROM rs JOIN ws USING (strategy, table_id) JOIN sr USING (strategy, table_id)""")
 def _(spark, sf):
-    d = month_deltas(spark, sf, *FOUR)
-    shard = F.concat_ws("/", "table_id", F.pmod(F.xxhash64("key"), F.lit(4)))
-    v = grid.layout_full(d.withColumn("table_id", shard))
-    ends = F.array(F.struct(F.col("col").alias("c"), F.lit(1).alias("step")), F.struct(F.col("died").alias("c"), F.lit(-1).alias("step")))
-    steps = v.select(F.substring_index("table_id", "/", 1).alias("table_id"), F.explode(ends).alias("x")).where("x.c IS NOT NULL").select("table_id", "x.c", "x.step")
-    return recovery._prefix(steps, recovery.axis(d), "rows")
+    d = month_deltas(spark, sf, *SHARDED)
+    node = lambda c: F.concat_ws("/", "table_id", c)
+    d = d.withColumn("table_id", node(F.col("key") % NODES)).unionByName(d.withColumn("table_id", node(F.lit("all"))))
+    return sides(d).select(F.substring_index("table_id", "/", 1).alias("table_id"), F.substring_index("table_id", "/", -1).alias("node"), "strategy", "recovery_rows", "files", "g2c_rows", "c2s_rows", "stored_rows")
 
 
-_SWEEP = (80, 120, 160, 200)
+def sides(d: DataFrame, at: int | None = None) -> DataFrame:
+    """(strategy, table_id, recovery_rows, files, g2c_rows, c2s_rows, stored_rows) of the three strategies, the grid
+    behind the exact gate: sums over all checkpoints, or, but for what is stored, of one."""
+    v = grid.layout_selective(d, EXACT)
+    here = (lambda df: df) if at is None else lambda df: df.where(F.col("c") == at)
+    r = here(metrics.loads(d, v)).groupBy("strategy", "table_id").agg(F.sum("rows").alias("recovery_rows"), F.sum("files").alias("files"))
+    w = here(metrics.writes(d, grid.extraction_log(d, EXACT))).groupBy("strategy", "table_id").agg(F.sum("g2c_rows").alias("g2c_rows"), F.sum("c2s_rows").alias("c2s_rows"))
+    kept = lambda df, name, n: df.groupBy("table_id").agg(n.alias("stored_rows")).select(F.lit(name).alias("strategy"), "table_id", "stored_rows")
+    stored = metrics.stored(v, CFG).select(F.lit("grid").alias("strategy"), "table_id", (F.col("rows") + F.col("dead_rows")).alias("stored_rows"))
+    stored = stored.unionByName(kept(d, "incremental", F.count("*"))).unionByName(kept(recovery.differential_profile(d), "differential", F.sum("rows")))
+    return r.join(w, ["strategy", "table_id"]).join(stored, ["strategy", "table_id"])
+
+
+_SWEEP, _TENTH = (80, 120, 160, 200), 9
 
 
 def _interval_sql(n: int) -> str:
-    return f"(WITH d AS (SELECT event_id // {n} AS col, user_id * 100 + CAST(json_extract_string(props, '$.k') AS BIGINT) AS key FROM events GROUP BY ALL) SELECT {n} AS every, count(*) FILTER (col = 9) AS increment, count(DISTINCT key) AS differential, count(*) AS incremental FROM d WHERE col <= 9)"
+    return f"""(WITH RECURSIVE d AS (SELECT 'user_x_k' AS table_id, event_id // {n} AS col, user_id * 100 + CAST(json_extract_string(props, '$.k') AS BIGINT) AS key, max_by(CAST(round(value * 100) AS BIGINT), event_id) AS val FROM events WHERE event_id // {n} <= {_TENTH} GROUP BY ALL)
+ {o.AXIS}{o.selective(200)}{_LOADS}{o.without(o.MEMBERS, o.CHUNKS)}{o.LIVES}{o.STORED}{o.WRITES},
+ sr AS (SELECT 'grid' AS strategy, rows + dead_rows AS stored_rows FROM sto UNION ALL SELECT 'incremental', count(*) FROM d UNION ALL SELECT 'differential', CAST(sum(rows) AS BIGINT) FROM dif)
+ SELECT {n} AS every, strategy, ls.rows AS recovery_rows, files, g2c AS g2c_rows, c2s AS c2s_rows, stored_rows FROM ls JOIN wr USING (strategy, table_id, c) JOIN sr USING (strategy) WHERE c = {_TENTH})"""
 
 
 @register("w_interval_sweep", " UNION ALL ".join(map(_interval_sql, _SWEEP)))
 def _(spark, sf):
     def one(n):
-        d = tracker.deltas(tracker.assign_interval(al.events_log(spark, sf, ("user_x_k",), batch=1), n)).where("col <= 9")
-        return d.agg(F.count_if(F.col("col") == 9).alias("increment"), F.count_distinct("key").alias("differential"), F.count("*").alias("incremental")).select(F.lit(n).alias("every"), "increment", "differential", "incremental")
+        d = tracker.deltas(tracker.assign_interval(al.events_log(spark, sf, ("user_x_k",), batch=1), n)).where(F.col("col") <= _TENTH)
+        return sides(d, _TENTH).select(F.lit(n).alias("every"), "strategy", "recovery_rows", "files", "g2c_rows", "c2s_rows", "stored_rows")
+
+    return union(map(one, _SWEEP))
+
 
-    return union(one(n) for n in _SWEEP)
+_BATCHES = (8, 16, 32)
 
 
-@register("w_batch_sweep", " UNION ALL ".join(f"(SELECT {b} AS batch, event_id // {b * 10} AS col, count(DISTINCT user_id * 100 + CAST(json_extract_string(props, '$.k') AS BIGINT)) AS n FROM events GROUP BY ALL)" for b in (8, 16, 32)))
+def _batch_sql(b: int) -> str:
+    body = f"d AS (SELECT 'user_x_k' AS table_id, event_id // {b * 10} AS col, user_id * 100 + CAST(json_extract_string(props, '$.k') AS BIGINT) AS key, max_by(CAST(round(value * 100) AS BIGINT), event_id) AS val FROM events GROUP BY ALL)"
+    return f"(WITH {body}{o.LAYOUT}{o.AXIS}{_LOADS} SELECT {b} AS batch, strategy, (SELECT max(t) FROM tt) AS intervals, (SELECT count(*) FROM d) AS touched, CAST(sum(rows) AS BIGINT) AS recovery_rows, CAST(max(rows) AS BIGINT) AS last_rows FROM ls GROUP BY strategy)"
+
+
+@register("w_batch_sweep", " UNION ALL ".join(map(_batch_sql, _BATCHES)))
 def _(spark, sf):
-    one = lambda b: tracker.interval_sizes(tracker.deltas(tracker.assign_interval(al.events_log(spark, sf, ("user_x_k",), batch=b), 10))).select(F.lit(b).alias("batch"), "col", "n")
-    return union(one(b) for b in (8, 16, 32))
+    def one(b):
+        d = tracker.deltas(tracker.assign_interval(al.events_log(spark, sf, ("user_x_k",), batch=b), 10))
+        n = d.agg((F.max("col") + 1).alias("intervals"), F.count("*").alias("touched"))
+        s = metrics.loads(d, grid.layout_full(d)).groupBy("strategy").agg(F.sum("rows").alias("recovery_rows"), F.max("rows").alias("last_rows"))
+        return s.crossJoin(F.broadcast(n)).select(F.lit(b).alias("batch"), "strategy", "intervals", "touched", "recovery_rows", "last_rows")  # n is one row
+
+    return union(map(one, _BATCHES))
 
 
 @register("vector_state", "WITH " + o.deltas("vec") + ", s AS (SELECT key, max_by(val, col) AS val FROM d GROUP BY 1) SELECT vec_id, coalesce(val, 0) AS val, CAST(list_sum(list_transform(embedding, lambda x: CAST(round(CAST(x AS DOUBLE) * 10000) AS BIGINT) + coalesce(val, 0))) AS BIGINT) AS total FROM embeddings LEFT JOIN s ON s.key = vec_id")

@@ -38,6 +38,8 @@ AXIS = ", tt AS (SELECT table_id, max(col) + 1 AS t FROM d GROUP BY 1), ax AS (S
 CHUNKS = ", ch AS (SELECT table_id, col, died, count(*) AS n FROM v GROUP BY ALL)"
 PARTS = CHUNKS + ", pt AS (SELECT a.table_id, a.died AS j, a.col, a.n AS moved, CAST(coalesce((SELECT sum(b.n) FROM ch b WHERE b.table_id = a.table_id AND b.col = a.col AND (b.died IS NULL OR b.died > a.died)), 0) AS BIGINT) AS \"left\" FROM ch a WHERE a.died IS NOT NULL)"
 MEMBERS = PARTS + ", mb AS (SELECT * FROM (SELECT *, lead(j) OVER (PARTITION BY table_id, col ORDER BY j) AS invalid_from FROM pt) WHERE \"left\" > 0)"
+#: Of members mb: when their bundle is removed.
+LIVES = ", ev2 AS (SELECT *, CASE WHEN count(*) FILTER (invalid_from IS NULL) OVER (PARTITION BY table_id, j) = 0 THEN max(invalid_from) OVER (PARTITION BY table_id, j) END AS gone FROM mb)"
 PROFILE = ", pf AS (SELECT ax.table_id, c, count(v.key) AS rows FROM ax LEFT JOIN v ON v.table_id = ax.table_id AND col <= c AND (died IS NULL OR died > c) GROUP BY ALL)"
 INCREMENTAL = ", inc AS (SELECT ax.table_id, c, count(d.key) AS rows FROM ax LEFT JOIN d ON d.table_id = ax.table_id AND col <= c GROUP BY ALL)"
 DIFFERENTIAL = ", dif AS (SELECT ax.table_id, c, count(DISTINCT d.key) AS rows FROM ax LEFT JOIN d ON d.table_id = ax.table_id AND col <= c GROUP BY ALL)"
@@ -45,6 +47,20 @@ FILES = CHUNKS + """, hm AS (SELECT table_id, col, coalesce(max(died), -col - 1)
  fl AS (SELECT ax.table_id, c, (c + 1) + (t - c - 1) * (c + 1) AS nominal_plain, t AS nominal_bundled,
    (SELECT count(*) FROM ch WHERE ch.table_id = ax.table_id AND col <= c AND (died IS NULL OR died > c)) AS plain,
    (SELECT count(DISTINCT died) FROM ch WHERE ch.table_id = ax.table_id AND col <= c AND died > c) + (SELECT count(DISTINCT home) FROM hm WHERE hm.table_id = ax.table_id AND col <= c) AS bundled FROM ax)"""
+#: For chunks ch and members' lives ev2: what the layout takes after its last interval.
+STORED = """, sto AS (SELECT table_id, CAST(sum(n) AS BIGINT) AS rows, CAST(coalesce((SELECT sum("left") FROM ev2 WHERE ev2.table_id = ch.table_id AND invalid_from IS NOT NULL AND gone IS NULL), 0) AS BIGINT) AS dead_rows,
+  count(*) AS chunks, count(*) FILTER (died IS NULL) AS live FROM ch GROUP BY table_id)"""
+#: For the layout v of the exact gate alone, or of none: rows that cross to the host and to storage for each checkpoint.
+WRITES = """, nn2 AS (SELECT table_id, col AS c, count(*) AS n FROM d GROUP BY ALL),
+ ld AS (SELECT x.table_id, x.c, coalesce(sum(ch.n), 0) AS loaded FROM nn2 x LEFT JOIN ch ON ch.table_id = x.table_id AND ch.col < x.c AND (ch.died IS NULL OR ch.died >= x.c) GROUP BY ALL),
+ mv AS (SELECT table_id, j AS c, sum(moved + "left") AS more FROM pt GROUP BY ALL),
+ wr AS (SELECT 'incremental' AS strategy, table_id, c, n AS g2c, n AS c2s FROM nn2 UNION ALL SELECT 'differential', table_id, c, rows, rows FROM dif
+  UNION ALL SELECT 'grid', table_id, c, n, CAST(n + loaded + coalesce(more, 0) AS BIGINT) FROM nn2 JOIN ld USING (table_id, c) LEFT JOIN mv USING (table_id, c))"""
+
+
+def without(sql: str, head: str) -> str:
+    """sql without the CTEs that it begins with."""
+    return sql.replace(head, "", 1)
 
 
 def selective(r_bp: int, name: str = "v", base: str = "d") -> str:

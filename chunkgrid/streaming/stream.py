@@ -1,7 +1,8 @@
 """The grid fed by a stream of touches.
 
-Two ways: ``grow`` inserts closed intervals batch by batch (one writer, idempotent by interval), and
-``deaths`` keeps each key's last version in Spark's state store and emits versions as they die.
+Three ways: ``grow`` appends increments batch by batch, for a layout that is computed when it is read;
+``extract`` inserts intervals as they close, with the gates, one after another; and ``deaths`` keeps each
+key's last version in Spark's state store and emits versions as they die.
 """
 
 from __future__ import annotations
@@ -13,6 +14,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
+from chunkgrid.config import GridConfig
+from chunkgrid.operators import grid
 from chunkgrid.sources.tables import SCHEMAS
 
 EVENTS = SCHEMAS["events"]
@@ -92,6 +95,64 @@ def deaths(t: DataFrame) -> DataFrame:
     return t.drop("ts").groupBy("table_id", "key").transformWithStateInPandas(LastVersion(), outputStructType=DEAD, outputMode="append", timeMode="none")
 
 
+def _exists(spark: SparkSession, path: str) -> bool:
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return p.getFileSystem(spark._jsc.hadoopConfiguration()).exists(p)
+
+
+def _newest(spark: SparkSession, path: str, batch_id: int):
+    """The newest interval of all batches up to one, as that one noted it; None before the first."""
+    mark = f"{path}/_newest-{batch_id}"
+    return spark.read.schema("newest bigint").parquet(mark).first()[0] if batch_id >= 0 and _exists(spark, mark) else None
+
+
+TOUCH = "table_id string, col bigint, key bigint, val bigint, ord bigint"
+STATE = "table_id string, key bigint, col bigint, died bigint, val bigint"
+
+
+def extract(t: DataFrame, path: str, checkpoint: str, cfg: GridConfig, last: bool = False, available_now: bool = True):
+    """Starts a query that inserts intervals of touches into the grid as they close, under the gates of cfg.
+
+    An interval closes when a later one is seen; touches of the open one wait in path/open-<batch>. Each
+    batch reads what the batch before it left, inserts the closed intervals one after another (an
+    extraction waits for the one before it, while training writes on) and writes path/state-<batch>, so a
+    batch that is run again gives the same. Touches of intervals that are closed by then go to the open one.
+    ``last``: the stream has ended, so its last interval is closed with the batch that holds it.
+    """
+
+    def put(batch: DataFrame, batch_id: int) -> None:
+        spark = batch.sparkSession
+        of = lambda what, schema: spark.read.schema(schema).parquet(f"{path}/{what}-{batch_id - 1}") if _exists(spark, f"{path}/{what}-{batch_id - 1}") else spark.createDataFrame([], schema)
+        state, waiting = of("state", STATE), of("open", TOUCH)
+        opened = waiting.agg(F.max("col")).first()[0]
+        new = batch.select("table_id", F.greatest("col", F.lit(opened).cast("bigint")).alias("col"), "key", "val", "ord")
+        both = waiting.unionByName(new).groupBy("table_id", "col", "key").agg(F.max_by("val", "ord").alias("val"), F.max("ord").alias("ord"))
+        both = both.repartition("table_id", "key").cache()
+        cols = sorted(r.col for r in both.select("col").distinct().collect())
+        keep = cols[-1:] if not last else []
+        for i, j in enumerate(cols[: len(cols) - len(keep)]):
+            state, _ = grid.wave(state, both.where(F.col("col") == j).select("table_id", "key", "val"), j, cfg)
+            if i % cfg.lineage_every == cfg.lineage_every - 1:
+                state = grid._cut(state)
+        state.write.mode("overwrite").parquet(f"{path}/state-{batch_id}")
+        both.where(F.col("col").isin(keep) if keep else F.lit(False)).write.mode("overwrite").parquet(f"{path}/open-{batch_id}")
+        both.unpersist()
+
+    writer = t.writeStream.foreachBatch(put).option("checkpointLocation", checkpoint)
+    return (writer.trigger(availableNow=True) if available_now else writer).start()
+
+
+def extracted(spark: SparkSession, path: str, cfg: GridConfig) -> DataFrame:
+    """The layout that extract has left, after its open interval is closed; nothing is written."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(f"{path}/state-*")
+    found = p.getFileSystem(spark._jsc.hadoopConfiguration()).globStatus(p)
+    newest = max(int(f.getPath().getName().split("-")[1]) for f in found)
+    state, waiting = spark.read.schema(STATE).parquet(f"{path}/state-{newest}"), spark.read.schema(TOUCH).parquet(f"{path}/open-{newest}")
+    for r in waiting.select("col").distinct().collect():  # one interval at most
+        state, _ = grid.wave(state, waiting.select("table_id", "key", "val"), r.col, cfg)
+    return state
+
+
 def grow(t: DataFrame, path: str, checkpoint: str, available_now: bool = True, late: str = "own"):
     """Starts a query that appends each batch's versions of touches under path/batch=<id>.
 
@@ -101,12 +162,14 @@ def grow(t: DataFrame, path: str, checkpoint: str, available_now: bool = True, l
     """
 
     def put(batch: DataFrame, batch_id: int) -> None:
-        if late == "next" and batch_id:
-            spark = batch.sparkSession
-            before = spark.read.parquet(*[f"{path}/batch={i}" for i in range(batch_id)]).agg(F.max("col")).first()[0]
+        spark = batch.sparkSession
+        before = _newest(spark, path, batch_id - 1)
+        if late == "next":
             batch = batch.withColumn("col", F.greatest("col", F.lit(before).cast("bigint")))
         d = batch.groupBy("table_id", "col", "key").agg(F.max_by("val", "ord").alias("val"), F.max("ord").alias("ord"))
         d.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+        now = spark.read.parquet(f"{path}/batch={batch_id}").agg(F.greatest(F.max("col"), F.lit(before).cast("bigint")).alias("newest"))
+        now.write.mode("overwrite").parquet(f"{path}/_newest-{batch_id}")
 
     writer = t.writeStream.foreachBatch(put).option("checkpointLocation", checkpoint)
     return (writer.trigger(availableNow=True) if available_now else writer).start()

@@ -134,11 +134,24 @@ def test_shards_add_up(spark, sf01):
     assert metrics.state_diff(v, grid.layout_full(d)).first()[:] == (0, 0)
 
 
-def test_merge_tree_keeps_only_the_newest(toy):
-    rows = {r.c: r for r in strategies.merge_tree(toy).collect()}
-    assert [rows[c].runs for c in range(4)] == [1, 2, 2, 2]
-    assert [rows[c].oldest for c in range(4)] == [0, 0, 1, 2]
-    assert found(strategies.merge_tree_state(toy)) == found(recovery.incremental(toy, 3).select("table_id", "key", "val"))
+@pytest.mark.parametrize("most", [3, 4, 5, 7])
+def test_merge_tree_keeps_only_the_newest(spark, most):
+    d = spark.createDataFrame([("x", c, k, 100 * c + k) for c in range(12) for k in {c % 5, c % 3, 7, 20 + c}], "table_id string, col bigint, key bigint, val bigint")
+    rows = {r.c: r for r in strategies.merge_tree(d, most).collect()}
+    merged, fresh = -1, []
+    for c in range(12):
+        fresh.append(c)
+        if len(fresh) + (merged >= 0) >= most:
+            merged, fresh = c - 1, [c]
+        runs = strategies.merge_tree_runs(d, c, most)
+        held = runs.groupBy("run").count().collect()
+        assert len(held) == rows[c].runs == len(fresh) + (merged >= 0) and rows[c].oldest == max(merged, 0)
+        n, keys = runs.count(), runs.select("key").distinct().count()
+        assert (rows[c].rows, rows[c].dups) == (n, n - keys) and (rows[c].rewritten > 0) == (merged == c - 1 and c > 0)
+        if c in (5, 11):
+            assert found(strategies.merge_tree_state(runs)) == found(recovery.incremental(d, c))
+    with pytest.raises(ValueError):
+        strategies.merge_tree(d, 2)
 
 
 def test_resets(spark, sf01):
@@ -197,3 +210,78 @@ def test_metadata(toy):
     got = {(r.col, r.died): (r.n, r.min_key, r.max_key) for r in chunks.metadata(grid.layout_full(toy)).collect()}
     assert got[3, None] == (3, 5, 7) and got[0, 2] == (1, 1, 1)
     assert tracker.interval_sizes(toy).count() == 4
+
+
+def gates(spark):
+    import random
+
+    rnd = random.Random(4)
+    return spark.createDataFrame([("x" if k % 3 else "y", c, k, c) for c in range(9) for k in rnd.sample(range(60), 18)], "table_id string, col bigint, key bigint, val bigint")
+
+
+@pytest.mark.parametrize("cfg", [GridConfig(), GridConfig(r_bp=2500), GridConfig(r_bp=2500, ratio_base="target"), GridConfig(stages=("bloom",), bloom_hashes=1, bloom_bits=31), GridConfig(stages=(), lineage_every=3), GridConfig(shards=3, r_bp=2500)])
+def test_waves_equal_the_replay_with_their_counters(spark, cfg):
+    d = gates(spark).where("col < 6").cache()
+    if cfg.shards > 1:
+        assert found(grid.layout_selective(d, cfg, replay_rows=0).select(*grid.VERSIONS)) == found(grid.layout_selective(d, cfg))
+        return
+    state, log = grid.waves(d, cfg)
+    assert found(state) == found(grid.layout_selective(d, cfg))
+    two = grid.extraction_log(d, cfg)
+    assert found(log.select(*two.columns)) == found(two)
+
+
+def test_pairs_of_chunks(spark):
+    d = gates(spark)
+    rows = {}
+    for r in d.collect():
+        rows.setdefault((r.table_id, r.col), set()).add(r.key)
+    pairs = [(t, i, j) for t, i in rows for u, j in rows if t == u and i < j]
+    assert found(filters.exact_pairs(d)) == sorted(((t, i, j, len(rows[t, i] & rows[t, j])) for t, i, j in pairs if rows[t, i] & rows[t, j]), key=str)
+    near = lambda a, b: min(a) <= max(b) and min(b) <= max(a)
+    far = d.withColumn("key", F.expr("key div 20 + col * 2"))
+    held = {}
+    for r in far.collect():
+        held.setdefault((r.table_id, r.col), set()).add(r.key)
+    for parts in (1, 3, 64):
+        assert found(filters.range_gate(chunks.metadata(far.distinct()), parts)) == sorted(((t, i, j) for t, i, j in pairs if near(held[t, i], held[t, j])), key=str)
+
+
+@pytest.mark.parametrize("rule", ["cost", "fixed", "history"])
+def test_resets_recover_every_checkpoint(spark, tmp_path, rule):
+    d = gates(spark).cache()
+    for cfg in (None, GridConfig(stages=("exact",), r_bp=1500)):
+        path = str(tmp_path / f"{rule}{cfg is None}")
+        r = reset.run(d, GridConfig(reset=rule, reset_every=3)).cache()
+        assert not r.where("reset").isEmpty()
+        reset.apply(d, r, path, cfg)
+        for c in range(9):
+            assert found(reset.recover(spark, path, c, dedup=cfg is not None)) == found(recovery.incremental(d, c)), (rule, c)
+
+
+def test_reset_rules_see_no_later_interval(spark):
+    d = gates(spark)
+    cfg = GridConfig(reset="cost", blocking="g2c+c2s")
+    whole = reset.run(d, cfg)
+    for c in (3, 6):
+        assert found(reset.run(d.where(F.col("col") <= c), cfg)) == found(whole.where(F.col("c") <= c))
+    sizes = spark.createDataFrame([("x", 500), ("y", 400)], "table_id string, keys bigint")
+    assert {(r.table_id, r.full) for r in reset.run(d, cfg, sizes).collect()} == {("x", 500), ("y", 400)}
+    gap = spark.createDataFrame([("x", 0, 1, 1), ("x", 4, 1, 1)], "table_id string, col bigint, key bigint, val bigint")
+    assert [r.n for r in reset.run(gap, GridConfig()).orderBy("c").collect()] == [1, 0, 0, 0, 1]
+
+
+def test_storage_counts_what_stands(spark):
+    d = gates(spark).cache()
+    cfg = GridConfig()
+    v = grid.layout_full(d)
+    last = {r.table_id: r for r in metrics.grid_storage(v, cfg).where("c = 8").collect()}
+    for r in metrics.stored(v, cfg).collect():
+        x = last[r.table_id]
+        assert (r.rows, r.dead_rows, r.chunks, r.live) == (x.rows, x.dead, x.chunks, x.live) and r.rows == d.where(F.col("table_id") == r.table_id).count()
+        assert r.bytes == (r.rows + r.dead_rows) * cfg.row_bytes + 48 * r.chunks + metrics.filter_bytes(cfg) * r.live
+    for c in (2, 5):  # a prefix of the history leaves what the whole had then
+        part = {r.table_id: tuple(r)[1:] for r in metrics.stored(grid.layout_full(d.where(F.col("col") <= c)), cfg).drop("bytes").collect()}
+        assert part == {r.table_id: (r.rows, r.dead, r.chunks, r.live) for r in metrics.grid_storage(v, cfg).where(F.col("c") == c).collect()}
+    plain, bundled = (metrics.loads(d, v, b).where("strategy = 'grid'").agg(F.sum("files")).first()[0] for b in (False, True))
+    assert bundled < plain

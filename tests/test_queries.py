@@ -11,7 +11,7 @@ TABLES = "region nation customer supplier part orders lineitem events documents
 QUERIES = {**grid_queries.QUERIES, **relational.QUERIES, **stored.QUERIES}
 SQL = {**grid_queries.SQL, **relational.SQL, **stored.SQL}
 #: Hundreds of small jobs: tests of their own, on the toy grid.
-SLOW = {"grid_selective_waves", "grid_insert_replay", "w_r_sensitivity", "grid_r_sweep", "w_stage_ablation"}
+SLOW = {"grid_selective_waves", "extraction_waves", "stream_extraction", "grid_insert_replay", "w_r_sensitivity", "grid_r_sweep", "w_stage_ablation"}
 
 
 @pytest.fixture(scope="module")

@@ -1,10 +1,14 @@
 """Plans of the chunk store, its data source, and streams against batch."""
 
+import uuid
+
 import pytest
 from pyspark.sql import functions as F
 
-from chunkgrid.operators import grid, recovery
+from chunkgrid.config import GridConfig
+from chunkgrid.operators import bundles, grid, recovery
 from chunkgrid.plans.grid_queries import deltas, layout
+from chunkgrid.plans.stored import in_order
 from chunkgrid.sources import access_log as al
 from chunkgrid.sources import chunk_store, datasource
 from chunkgrid.sources.tables import table
@@ -42,6 +46,48 @@ def test_data_source(spark, stored):
     assert found(some) == found(v.where("(col > 10 AND col <= 20) OR (died > 10 AND died <= 20)").select("table_id", "key", "col", "died", "val"))
 
 
+def test_data_source_tells_epochs_apart(spark, tmp_path):
+    rows = [("a/b", e, k, c, None if c == 2 else c + 1, 100 * e + 10 * k + c) for e in (0, 1) for k in range(3) for c in range(3)]
+    v = spark.createDataFrame(rows, "table_id string, epoch int, key bigint, col bigint, died bigint, val bigint")
+    path = str(tmp_path / "s")
+    chunk_store.write(v, path)
+    datasource.register(spark)
+    for e in (0, 1):
+        got = spark.read.format("chunkgrid").option("path", path).option("asof", 1).option("epoch", e).load()
+        assert found(got.select("table_id", "key", "val")) == sorted(("a/b", k, 100 * e + 10 * k + 1) for k in range(3))
+        assert found(chunk_store.read(spark, path, 1, e).select("table_id", "key", "val")) == found(got.select("table_id", "key", "val"))
+    reader = datasource.Reader({"path": path, "asof": "1"})
+    assert reader._may_match({"col": 0, "died": 1}, {"col": 5, "died": 9}) and not reader._may_match({"col": 2, "died": 1}, {"col": 5, "died": 9})
+    assert not reader._may_match({"col": 0, "died": 0}, {"col": 5, "died": 1})
+    between = datasource.Reader({"path": path, "between": "3,5"})
+    assert between._may_match({"col": 0, "died": 4}, {"col": 1, "died": 4}) and not between._may_match({"col": 0, "died": 6}, {"col": 3, "died": 9})
+
+
+@pytest.mark.parametrize("mode", ["rewrite", "tombstone"])
+def test_saved_layouts_recover_in_either_mode(spark, stored, tmp_path, mode):
+    cfg = GridConfig(extract_mode=mode)
+    chunk_store.save(stored[0], str(tmp_path / "x"), cfg)
+    for c in (0, 40, 99):
+        assert found(chunk_store.load(spark, str(tmp_path / "x"), c, cfg).select("table_id", "key", "val")) == found(recovery.grid(stored[0], c))
+
+
+@pytest.mark.parametrize("r", [0, 200, 3000])
+def test_bundle_files_hold_what_recovery_needs(spark, sf, tmp_path, r):
+    d = deltas(spark, sf, "user", "user_x_k").where("col < 30").cache()
+    v = grid.layout_selective(d, GridConfig(r_bp=r, stages=("exact",))).cache()
+    path = str(tmp_path / "b")
+    bundles.write(v, path)
+    for c in (0, 7, 15, 29):
+        assert found(bundles.recover(spark, path, c)) == found(recovery.incremental(d, c))
+    files, manifest = spark.read.parquet(f"{path}/files"), spark.read.parquet(f"{path}/manifest")
+    n = {tuple(r)[:4]: r["count"] for r in files.groupBy("table_id", "j", "side", "col").count().collect()}
+    assert n == {(m.table_id, m.j, m.side, m.col): m.length for m in manifest.collect()}
+    # the counter of a standing bundle is its valid members; a bundle of none isn't there
+    live = {(x.table_id, x.j): x.live for x in bundles.lifecycle(bundles.participants(v)).collect()}
+    held = {(x.table_id, x.j): x["count"] for x in manifest.where("side = 0 AND j >= 0 AND valid").groupBy("table_id", "j").count().collect()}
+    assert held == {k: x for k, x in live.items() if x}
+
+
 @pytest.mark.parametrize("kind", ["json", "orc", "csv"])
 def test_manifests_go_round(spark, stored, tmp_path, kind):
     p = recovery.profile(stored[0])
@@ -74,6 +120,23 @@ def test_late_touches_can_go_to_the_open_interval(spark, tmp_path):
     assert [(r.col, r.died, r.val) for r in got] == [(0, 1, 0), (1, 2, 1500), (2, None, 2500)]
 
 
+@pytest.mark.parametrize("cfg", [GridConfig(), GridConfig(r_bp=0, stages=("exact",)), GridConfig(stages=())])
+def test_stream_extracts_like_the_batch(spark, sf, tmp_path, cfg):
+    path = str(tmp_path / "in")
+    in_order(spark, sf, path, 3)
+    t = lambda: stream.touches(stream.events(spark, path), al.batch_size(spark, sf), every=100)
+    want = grid.layout_selective(deltas(spark, sf, "user", every=100), cfg)
+    stream.extract(t(), str(tmp_path / "out"), str(tmp_path / "check"), cfg).awaitTermination()
+    assert found(stream.extracted(spark, str(tmp_path / "out"), cfg)) == found(want)
+    # the last batch again, as after a failure before its commit
+    for f in (tmp_path / "check" / "commits").glob("*2"):
+        f.unlink()
+    for f in (tmp_path / "check" / "commits").glob(".2*"):
+        f.unlink()
+    stream.extract(t(), str(tmp_path / "out"), str(tmp_path / "check"), cfg).awaitTermination()
+    assert found(stream.extracted(spark, str(tmp_path / "out"), cfg)) == found(want)
+
+
 def test_touches_meet_the_next_checkpoint(spark, files, tmp_path):
     e = stream.events(spark, files, 4)
     t = stream.touches(e, 1)
@@ -96,11 +159,42 @@ def test_state_store_emits_dead_versions(spark, sf, files, tmp_path):
     assert found(spark.read.parquet(str(tmp_path / "dead"))) == found(want)
 
 
-@pytest.mark.parametrize("make", [stream.windowed_deltas, stream.sliding_changes, stream.bursts, stream.once])
-def test_windows_run(spark, files, tmp_path, make):
-    q = make(stream.events(spark, files, 4)).writeStream.format("memory").queryName("w").outputMode("append").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
+def streamed(spark, df, tmp_path):
+    name = f"w{uuid.uuid4().hex}"
+    q = df.writeStream.format("memory").queryName(name).outputMode("append").option("checkpointLocation", str(tmp_path / name)).trigger(availableNow=True).start()
     q.awaitTermination()
-    assert spark.table("w").count() > 0
+    return spark.table(name)
+
+
+def test_windows_equal_the_batch(spark, sf, files, tmp_path):
+    e = table(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp")).cache()
+    last = e.agg(F.max("ts")).first()[0]
+    closed = lambda end: F.col(end) <= F.lit(last) - F.expr("INTERVAL 1 HOUR")
+    got = streamed(spark, stream.windowed_deltas(stream.events(spark, files, 4)), tmp_path)
+    w = e.groupBy(F.window("ts", "12 hours").alias("w"), F.col("user_id").alias("key")).agg(F.max_by(F.round(F.col("value") * 100).cast("bigint"), "event_id").alias("val"))
+    assert found(got) == found(w.where(closed("w.end")).select(F.col("w.start").alias("start"), "key", "val"))
+    got = streamed(spark, stream.sliding_changes(stream.events(spark, files, 4)), tmp_path)
+    w = e.groupBy(F.window("ts", "24 hours", "12 hours").alias("w")).agg(F.count("*").alias("touches"))
+    assert found(got.select("start", "touches")) == found(w.where(closed("w.end")).select(F.col("w.start").alias("start"), "touches"))
+    got = streamed(spark, stream.bursts(stream.events(spark, files, 4)), tmp_path)
+    w = e.groupBy(F.session_window("ts", "6 hours").alias("w"), F.col("user_id").alias("key")).agg(F.count("*").alias("touches"))
+    long_closed = lambda df: df.where(F.col("end") <= F.lit(last) - F.expr("INTERVAL 12 HOURS"))
+    assert found(long_closed(got)) == found(long_closed(w.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "key", "touches")))
+
+
+def test_repeated_events_count_once(spark, files, tmp_path):
+    twice = str(tmp_path / "twice")
+    spark.read.parquet(files).coalesce(1).write.parquet(twice)
+    spark.read.parquet(files).limit(300).coalesce(1).write.mode("append").parquet(twice)
+    got = streamed(spark, stream.once(stream.events(spark, twice, 4)).select("event_id"), tmp_path)
+    assert found(got) == found(spark.read.parquet(files).select("event_id"))
+
+
+def test_touches_take_attributes(spark, sf, files, tmp_path):
+    dim = table(spark, sf, "customer").select(F.col("c_custkey").alias("key"), "c_name")
+    got = streamed(spark, stream.named(stream.events(spark, files, 4), dim).select("event_id", "c_name"), tmp_path)
+    want = table(spark, sf, "events").join(dim, F.col("user_id") == F.col("key"), "left").select("event_id", "c_name")
+    assert found(got) == found(want)
 
 
 def test_scan_reads_only_what_it_needs(spark, sf):
