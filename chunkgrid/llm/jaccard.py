@@ -167,7 +167,7 @@ def forest_links(nodes: DataFrame, least: int) -> DataFrame:
     """
     order = ["tree", "hi", "lo", "node"]
     rows = nodes.select("node", F.posexplode(F.arrays_zip("hi", "lo")).alias("tree", "x")).select(F.col("tree").cast("bigint").alias("tree"), "x.hi", "x.lo", "node")
-    met = cut(rows.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(_neighbours(least, True), LINKED))
+    met = cut(rows.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(_neighbours(least, True), LINKED), narrow=True)
     # the ends of partitions, two rows of each, stand side by side once more
     ends = met.where("b IS NULL").select("tree", "hi", "lo", F.col("a").alias("node")).coalesce(1).sortWithinPartitions(*order)
     every = met.where("b IS NOT NULL").unionByName(ends.mapInArrow(_neighbours(least, False), LINKED))
@@ -336,7 +336,7 @@ def join(docs: DataFrame, threshold: float = THRESHOLD, ngram: int = NGRAM, tree
         grams = whole.mapInArrow(_gram_sets(ngram), f"node bigint, copies bigint, tiles {kind}, grams array<bigint>")
         grams = grams.select("node", "copies", "grams", F.explode("tiles").alias("x")).select("x.low", "x.high", "node", "copies", "x.side", "grams")
         dealt = grams.repartition("low", "high").sortWithinPartitions("low", "high")
-        return cut(dealt.mapInArrow(_verify(threshold), FOUND))
+        return cut(dealt.mapInArrow(_verify(threshold), FOUND), narrow=True)
 
     depth, steps = DEPTH, []
     while True:

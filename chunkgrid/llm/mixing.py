@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from chunkgrid.llm import bytetext
-from chunkgrid.llm.store import cut, lean, spare
+from chunkgrid.llm.store import cut, lean, small, spare
 
 BLOCK_WORDS = 1024
 WEIGHTS = (5, 2, 1)
@@ -104,7 +104,7 @@ def _slots(spark: SparkSession, need: list[int], shares: list[float]) -> DataFra
     inner = Window.partitionBy("src", "chunk").orderBy("slot")
     ranked = drawn.select("slot", "src", "chunk", (F.row_number().over(inner) - 1).alias("k")).join(counts.drop("n"), ["src", "chunk"])
     ranked = ranked.select("slot", "src", (F.col("base") + F.col("k")).alias("rank"))
-    wanted = spark.createDataFrame([(i, n) for i, n in enumerate(need)], "src bigint, need bigint")
+    wanted = small(spark, [(i, n) for i, n in enumerate(need)], "src bigint, need bigint")
     ranked = ranked.join(F.broadcast(wanted), "src").where("rank < need").select("slot", "src", "rank")
     # a source that the points have met too seldom gets its last slots after them
     have = counts.groupBy("src").agg(F.sum("n").alias("have"))
@@ -122,7 +122,7 @@ def mix(docs: DataFrame, growth: float = GROWTH, weights=WEIGHTS, repeat: float
     documents of the stream. An empty table gives an empty mix.
     """
     spark = docs.sparkSession
-    sized = cut(word_counts(docs))
+    sized = cut(word_counts(docs), narrow=True)
     rows = sized.groupBy("source").agg(F.sum("size").alias("size"), F.count("*").alias("docs")).limit(MAX_SOURCES + 1).collect()
     if len(rows) > MAX_SOURCES:
         raise ValueError(f"more than {MAX_SOURCES} sources")
@@ -130,7 +130,7 @@ def mix(docs: DataFrame, growth: float = GROWTH, weights=WEIGHTS, repeat: float
     goal = targets([r.size for r in rows], growth, weights, repeat)
     take = [min(round(t), repeat * r.size) for t, r in zip(goal, rows, strict=True)]
     need = [ceil(t / block) for t in take]
-    known = spark.createDataFrame([(i, r.source, r.size, goal[i], int(take[i])) for i, r in enumerate(rows)], "src bigint, source string, source_size bigint, target double, take bigint")
+    known = small(spark, [(i, r.source, r.size, goal[i], int(take[i])) for i, r in enumerate(rows)], "src bigint, source string, source_size bigint, target double, take bigint")
     total = sum(r.docs for r in rows)
     buckets = max(1, ceil(total / max(DOCS_A_BUCKET, isqrt(total))))
 
@@ -145,7 +145,7 @@ def mix(docs: DataFrame, growth: float = GROWTH, weights=WEIGHTS, repeat: float
     placed = placed.withColumn("start", F.coalesce(F.sum("size").over(inner), F.lit(0))).join(totals, ["src", "bucket"])
     placed = placed.withColumn("start", F.col("base") + F.col("start")).drop("base", "bucket", "h")
 
-    slots = _slots(spark, need, [float(t) for t in take]) if sum(take) else spark.createDataFrame([], "slot bigint, src bigint, rank bigint")
+    slots = _slots(spark, need, [float(t) for t in take]) if sum(take) else small(spark, [], "slot bigint, src bigint, rank bigint")
     turns = placed.where("size > 0").select("*", F.explode(F.sequence(F.lit(0), F.lit(max(0, ceil(repeat) - 1)))).alias("epoch"))
     turns = turns.withColumn("from", F.col("start") + F.col("epoch") * F.col("source_size"))
     turns = turns.withColumn("to", F.least(F.col("from") + F.col("size"), F.col("take"))).where("to > from")

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -29,12 +30,19 @@ def fresh_path(spark: SparkSession, what: str) -> str:
 def cut(df: DataFrame, narrow: bool = False) -> DataFrame:
     """Writes df to the shared folder and goes on from there; Spark's cleaner removes it.
 
-    narrow: rows of a few numbers, written in a few files for each core.
+    It is written in a few files for each core, fewer where rows are a few numbers (narrow): every file is
+    a request, and on a local disk without native code a process that the JVM starts.
     """
     shared_dir(df.sparkSession)
-    if narrow:
-        df = df.coalesce(4 * df.sparkSession.sparkContext.defaultParallelism)
-    return df.checkpoint(eager=True)
+    return df.coalesce((4 if narrow else 16) * df.sparkSession.sparkContext.defaultParallelism).checkpoint(eager=True)
+
+
+def small(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
+    """A few rows as a local table of the JVM; no Python worker is started for them."""
+    names, kinds = zip(*(c.strip().split(" ", 1) for c in schema.split(",")), strict=True)
+    types = {"bigint": pa.int64(), "string": pa.string(), "double": pa.float64(), "boolean": pa.bool_()}
+    columns = list(zip(*rows, strict=True)) or [[]] * len(names)
+    return spark.createDataFrame(pa.table({n: pa.array(c, types[k]) for n, k, c in zip(names, kinds, columns, strict=True)}))
 
 
 def spare(df: DataFrame, name: str) -> str:

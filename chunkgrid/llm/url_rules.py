@@ -15,6 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from chunkgrid.llm import bloom
+from chunkgrid.llm.store import small
 
 #: Lists up to so many bytes of blocks, and so many keys, are broadcast; longer ones are joined by shuffle.
 BROADCAST_BYTES = 64 << 20
@@ -80,7 +81,7 @@ CONTRACT_RULES = [("net", "/", "block"), ("example.net", "/en/", "allow"), ("exa
 
 
 def query(spark, sf_dir: str) -> DataFrame:
-    rules = spark.createDataFrame(CONTRACT_RULES, "host string, path string, action string")
+    rules = small(spark, CONTRACT_RULES, "host string, path string, action string")
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url")
     return judge(pages, rules).select("page_id", "host", "path", "rule", "verdict")
 
