@@ -32,7 +32,7 @@ END_ID = 0
 POOL = 512
 GROUP = 8
 CHUNK_BYTES = 1 << 19
-KNOWN_MOST = 300_000
+KNOWN_MOST = 600_000
 SCHEMA = "start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint, sequence_tokens bigint, step_group bigint"
 
 
