@@ -387,3 +387,31 @@ def representatives(docs: DataFrame, classes: DataFrame) -> DataFrame:
 
 def query(spark, sf_dir: str) -> DataFrame:
     return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
+#: Intersections are at least 4/9 of the sum of both sizes where the similarity is at least 4/5.
+SQL = f"""
+WITH RECURSIVE words AS (
+    SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS w FROM documents
+), grams AS (
+    SELECT DISTINCT doc_id, array_to_string(w[i : i + {NGRAM - 1}], ' ') AS g
+    FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - {NGRAM - 1}, 1) + 1)) AS i FROM words WHERE len(w) > 0)
+), sizes AS (
+    SELECT doc_id, count(*) AS n FROM grams GROUP BY doc_id
+), shared AS (
+    SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS n FROM grams a JOIN grams b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY ALL
+), pairs AS (
+    SELECT a, b FROM shared JOIN sizes x ON x.doc_id = a JOIN sizes y ON y.doc_id = b WHERE 9 * shared.n >= 4 * (x.n + y.n)
+), links AS (
+    SELECT a, b FROM pairs UNION ALL SELECT b, a FROM pairs
+), reach AS (
+    SELECT doc_id AS a, doc_id AS b FROM documents
+    UNION
+    SELECT reach.a, links.b FROM reach JOIN links ON links.a = reach.b
+), least AS (
+    SELECT a AS doc_id, min(b) AS class_id FROM reach GROUP BY a
+), counts AS (
+    SELECT a AS doc_id, count(*) AS n FROM links GROUP BY a
+)
+SELECT doc_id, class_id, coalesce(n, 0)::BIGINT AS n_links FROM least LEFT JOIN counts USING (doc_id)
+"""

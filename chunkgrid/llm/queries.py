@@ -21,4 +21,9 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_warc_archives": warc.SQL, "op6_url_rules": url_rules.SQL}
+    return {
+        "op3_warc_archives": warc.SQL,
+        "op5_vector_neardup": vectors.SQL,
+        "op6_url_rules": url_rules.SQL,
+        "op8_jaccard_join": jaccard.SQL,
+    }

@@ -11,7 +11,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from chunkgrid.llm import bytetext, lm, mixing, packing, quality, tokens, url_rules, warc
+from chunkgrid.llm import bytetext, lm, mixing, packing, quality, queries, tokens, url_rules, warc
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 ODD = ["", None, " ", "\n\n", "a", "\x85 b\xa0c", "é" * 3, "x " * 3000, "w" * 70000, "a b\na b\na b", "same same same same", "<|endoftext|> </s> ▁", "同 じ　x"]
@@ -418,11 +418,12 @@ def test_url_plan_does_not_grow_with_the_list(spark):
     assert plan(rules) == plan(rules.limit(1)) or abs(plan(rules) - plan(spark.createDataFrame(some[:3], rules.schema))) == 0
 
 
-@pytest.mark.parametrize("name, module", [("op3", warc), ("op6", url_rules)])
-def test_queries_equal_sql(spark, sf, name, module):
+@pytest.mark.parametrize("name", sorted(queries.oracle_sql()))
+def test_queries_equal_sql(spark, sf, name):
     con = duckdb.connect()
-    con.sql(f"CREATE VIEW pages AS SELECT * FROM '{sf}/pages.parquet'")
-    df, want = module.query(spark, sf), con.sql(module.SQL)
+    for t in ("documents", "embeddings", "pages"):
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    df, want = queries.queries()[name](spark, sf), con.sql(queries.oracle_sql()[name])
     order = [want.columns.index(c) for c in df.columns]
     assert sorted(map(tuple, df.collect()), key=str) == sorted((tuple(r[i] for i in order) for r in want.fetchall()), key=str)
 
