@@ -328,6 +328,96 @@ def test_passages_with_many_edits(spark):
     assert all(len(ids & got) >= 19 for ids in late.values()) and got <= set.union(*late.values())
 
 
+def test_hot_seeds_are_dealt_by_document():
+    rng = np.random.default_rng(4)
+    n = 20_000
+    seed = np.where(rng.random(n) < 0.3, rng.integers(0, 5, n), rng.integers(5, 4000, n)).astype(np.uint64)
+    pos, doc = rng.integers(-40, 40, n).astype(np.int32), rng.integers(0, 3000, n)
+    key, p, d = passages._salted(seed, pos, doc)
+    holders = defaultdict(set)
+    for k, i in zip(seed.tolist(), doc.tolist(), strict=True):
+        holders[k].add(i)
+    hot = {k for k, ids in holders.items() if len(ids) >= passages.HOT_DOCS}
+    assert hot >= set(range(5)) and len(hot) < len(holders)
+    real = Counter(zip(seed.tolist(), pos.tolist(), doc.tolist(), strict=True))
+    sent = Counter(zip(key.tolist(), p.tolist(), d.tolist(), strict=True))
+    # a seed that isn't hot keeps its rows; of a hot one the smallest document's stay
+    for (k, x, i), m in real.items():
+        assert sent[k, x, i] == (m if k not in hot or i == min(holders[k]) else 0)
+    others = [(k, i) for k, i in zip(key.tolist(), d.tolist(), strict=True) if k not in holders]
+    assert len(others) == sum(m for (k, _, _), m in real.items() if k in hot)
+    assert len({k for k, _ in others}) == len(hot)
+    for a, b in zip(passages._salted(seed[:10], pos[:10], doc[:10]), (seed[:10], pos[:10], doc[:10]), strict=True):
+        assert (a == b).all()
+    assert not len(passages._salted(seed[:0], pos[:0], doc[:0])[0])
+
+
+def shared_runs(documents, n):
+    """Of each document the places where a run of n words begins that an earlier document holds, by brute force."""
+    seen, out = set(), {}
+    for i, w in sorted(documents.items()):
+        own = [tuple(w[k : k + n]) for k in range(len(w) - n + 1)]
+        out[i] = [k for k, g in enumerate(own) if g in seen]
+        seen |= set(own)
+    return out
+
+
+@pytest.mark.parametrize("held", [250_000, 2_000])
+def test_passages_against_brute_force(spark, held, monkeypatch):
+    # lines of 15 to 40 words that many documents hold, alone and one after another, beside words of their own
+    monkeypatch.setattr(passages, "HELD_ROWS", held)
+    rnd, vocab = random.Random(31), vocabulary(seed=9)
+    some = lambda n: [rnd.choice(vocab) for _ in range(n)]
+    lines = [some(rnd.randint(15, 40)) for _ in range(40)]
+    documents = {}
+    for i in range(600):
+        w = some(rnd.randint(5, 60))
+        for _ in range(rnd.randint(0, 4)):
+            at = rnd.randrange(len(lines))
+            w += [x for line in lines[at : at + rnd.randint(1, 3)] for x in line]
+            w += some(rnd.randint(0, 40))
+        documents[i] = w
+    common = some(70)
+    for i in range(0, 600, 3):  # a third of all
+        documents[i] += common
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in documents.items()], "doc_id bigint, text string").repartition(3)
+    found = passages.shared_passages(df).collect()
+    got = defaultdict(set)
+    for r in found:
+        a, b = documents[r.doc_id][r.start : r.end], documents[r.ref_doc_id][r.ref_start : r.ref_end]
+        assert r.ref_doc_id < r.doc_id and min(len(a), len(b)) >= 50 * 0.8 and r.matched >= 0.8 * max(len(a), len(b))
+        got[r.doc_id] |= set(range(r.start, r.end))
+    sure, all_ = shared_runs(documents, 60), shared_runs(documents, 50)
+    for i, starts in sure.items():  # of each run of 60 words at least 50 in a row
+        bare = np.cumsum([0, *(x not in got[i] for x in range(len(documents[i])))])
+        assert all((bare[k + 50 : k + 61] == bare[k : k + 11]).any() for k in starts)
+    for runs, n, share in ((sure, 60, 0.999), (all_, 50, 0.98)):
+        words = {i: {x for k in starts for x in range(k, k + n)} for i, starts in runs.items()}
+        total = sum(map(len, words.values()))
+        assert total > 20_000 and sum(len(w & got[i]) for i, w in words.items()) >= share * total
+
+
+def test_passages_in_texts_of_megabytes(spark):
+    rnd, vocab = random.Random(32), vocabulary(20_000, seed=10)
+    some = lambda n: [rnd.choice(vocab) for _ in range(n)]
+    long, part = some(400_000), some(80)
+    documents = {1: long, 2: some(10) + long[150_000:150_200] + some(10), 3: some(300_000) + part, 4: part + some(5)}
+    assert len(" ".join(long)) > 2 << 20
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in documents.items()], "doc_id bigint, text string")
+    got = defaultdict(set)
+    for r in passages.shared_passages(df).collect():
+        got[r.doc_id] |= set(range(r.start, r.end))
+    assert set(got) == {2, 4} and got[2] >= set(range(10, 210)) and got[4] >= set(range(80))
+
+
+def test_jaccard_of_texts_of_megabytes(spark):
+    rnd, vocab = random.Random(33), vocabulary(20_000, seed=11)
+    long = [rnd.choice(vocab) for _ in range(400_000)]
+    rows = [(1, " ".join(long)), (2, " ".join(long[:380_000])), (3, " ".join(long[:200_000])), (4, " ".join(long)), (5, "a b")]
+    got = {r.doc_id: (r.class_id, r.n_links) for r in jaccard.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert got == {1: (1, 2), 2: (1, 2), 3: (3, 0), 4: (1, 2), 5: (5, 0)}
+
+
 def test_pipeline_stages(spark, sf):
     pytest.importorskip("chunkgrid._tokenizer_assets")
     import corpus_pipeline as p
