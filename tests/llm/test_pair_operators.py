@@ -438,6 +438,17 @@ def test_pipeline_stages(spark, sf):
     assert p.run(spark, sf).count() > 0
 
 
+def test_stages_of_nothing(spark, sf):
+    import corpus_pipeline as p
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet").limit(0)
+    for name, stage in p.STAGES[:-1]:
+        out = stage(spark, docs, sf)
+        assert out.columns == docs.columns and out.isEmpty(), name
+    pytest.importorskip("chunkgrid._tokenizer_assets")
+    assert p.STAGES[-1][1](spark, docs, sf).isEmpty()
+
+
 def test_stages_take_columns_of_any_name(spark, planted):
     odd = ["spans", "_spans", "_doc", "size", "_size", "_id", "_words", "_taken_size", "node", "keys", "comp", "start", "src", "rank", "n_words", "score", "kept"]
     rows = [(*r, *range(len(odd))) for r in planted[0]] + [(*planted[0][5], *range(len(odd)))]
