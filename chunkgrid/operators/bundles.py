@@ -5,12 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from chunkgrid.operators.chunks import sizes
 from chunkgrid.operators.recovery import axis, newest, prefix
 
 
 def participants(layout: DataFrame) -> DataFrame:
     """(table_id, j, col, moved, left): column col lost ``moved`` rows to the extraction of j and keeps ``left``."""
-    n = layout.groupBy("table_id", "col", "died").agg(F.count("*").alias("n"))
+    n = sizes(layout)
     later = Window.partitionBy("table_id", "col").orderBy(F.col("died").desc_nulls_first()).rowsBetween(Window.unboundedPreceding, -1)
     left = n.select("table_id", "col", F.col("died").alias("j"), F.col("n").alias("moved"), F.coalesce(F.sum("n").over(later), F.lit(0)).alias("left"))
     return left.where("j IS NOT NULL").select("table_id", "j", "col", "moved", "left")
@@ -97,7 +98,7 @@ def files_accessed(layout: DataFrame) -> DataFrame:
     """(table_id, c, nominal_plain, nominal_bundled, plain, bundled): files of each recovery; the last two count no empty chunks."""
     c = axis(layout)
     t = layout.groupBy("table_id").agg((F.max("col") + 1).alias("t"))
-    chunks = layout.groupBy("table_id", "col", "died").agg(F.count("*").alias("n"))
+    chunks = sizes(layout)
     last = chunks.groupBy("table_id", "col").agg(F.max("died").alias("home"), F.count_if(F.col("died").isNull()).alias("live"))
     home = last.where("live > 0").select("table_id", "col", F.coalesce("home", -F.col("col") - 1).alias("home"))
     # +1 and -1 marks: a deep chunk is read by c in [col, died), a live one from col on

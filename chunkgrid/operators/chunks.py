@@ -11,6 +11,11 @@ def build(d: DataFrame) -> DataFrame:
     return d.repartitionByRange("table_id", "col", "key").sortWithinPartitions("table_id", "col", "key")
 
 
+def sizes(layout: DataFrame) -> DataFrame:
+    """(table_id, col, died, n) of the chunks of a layout; such sizes stay as they are."""
+    return layout if "n" in layout.columns else layout.groupBy("table_id", "col", "died").agg(F.count("*").alias("n"))
+
+
 def metadata(versions: DataFrame) -> DataFrame:
     """(table_id, col, died, n, min_key, max_key) of every chunk; deltas have only live chunks."""
     if "died" not in versions.columns:
