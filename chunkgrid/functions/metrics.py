@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from chunkgrid.config import BLOCK_BYTES, DEDUP_NS, DESER_NS, DEVICES, GridConfig
-from chunkgrid.operators import bundles, recovery
+from chunkgrid.operators import bundles, chunks, recovery
 
 
 def device_profile(spark: SparkSession) -> DataFrame:
@@ -47,7 +47,7 @@ def recovery_model(counters: DataFrame, row_bytes: int) -> DataFrame:
 
 def writes(d: DataFrame, log: DataFrame) -> DataFrame:
     """(strategy, table_id, c, g2c_rows, c2s_rows): rows copied off the device, and rows moved to and from storage."""
-    n = d.groupBy("table_id", F.col("col").alias("c")).agg(F.count("*").alias("n"))
+    n = d.groupBy("table_id", F.col("col").alias("c")).agg((F.sum("n") if "prev" in d.columns else F.count("*")).alias("n"))
     dif = recovery.differential_profile(d)
     moved = log.select("table_id", F.col("j").alias("c"), (F.col("loaded_rows") + F.col("rewritten_rows")).alias("more"))
     g = n.join(moved, ["table_id", "c"], "left")
@@ -101,7 +101,7 @@ def filter_bytes(cfg: GridConfig) -> int:
 def stored(layout: DataFrame, cfg: GridConfig) -> DataFrame:
     """(table_id, rows, dead_rows, chunks, live, bytes) that a layout takes after its last interval: every version
     once, what stands invalid in bundles, a manifest row for each chunk and a filter for each live one."""
-    n = layout.groupBy("table_id", "col", "died").agg(F.count("*").alias("n"))
+    n = chunks.sizes(layout)
     s = n.groupBy("table_id").agg(F.sum("n").alias("rows"), F.count("*").alias("chunks"), F.count_if(F.col("died").isNull()).alias("live"))
     dead = bundles.dead_steps(bundles.participants(layout)).groupBy("table_id").agg(F.sum("step").alias("dead_rows"))
     s = s.join(dead, "table_id", "left").na.fill(0, ["dead_rows"])

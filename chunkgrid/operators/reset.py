@@ -38,7 +38,10 @@ def extrapolate(log: DataFrame) -> DataFrame:
 
 
 def touch_ages(d: DataFrame) -> DataFrame:
-    """(table_id, c, prev, n): how many keys interval c touches by the interval that touched them last (-1: none)."""
+    """(table_id, c, prev, n): how many keys interval c touches by the interval that touched them last (-1: none).
+    d: deltas, or such sums with col for c."""
+    if "prev" in d.columns:
+        return d.withColumnRenamed("col", "c")
     w = Window.partitionBy("table_id", "key").orderBy("col")
     return d.select("table_id", F.col("col").alias("c"), F.coalesce(F.lag("col").over(w), F.lit(-1)).alias("prev")).groupBy("table_id", "c", "prev").agg(F.count("*").alias("n"))
 
@@ -129,6 +132,29 @@ def layout_with_resets(d: DataFrame, decisions: DataFrame, cfg: GridConfig | Non
     return rows.select("table_id", "epoch", "key", "col", F.lead("col").over(w).alias("died"), "val")
 
 
+def list_sizes(touches: DataFrame, decisions: DataFrame) -> DataFrame:
+    """(table_id, epoch, col, died, n): the chunks of layout_with_resets, thorough, from sums by interval and last touch
+    (table_id, col, prev, n). Both are sums or decisions for intervals, and stand on the driver."""
+    lists = {(r.table_id, r.c): None if r.reset else r.epoch for r in decisions.collect()}
+    rows = list_rows([(r.table_id, r.col, r.prev, r.n) for r in touches.collect()], lists)
+    return touches.sparkSession.createDataFrame(rows, "table_id string, epoch bigint, col bigint, died bigint, n bigint")
+
+
+def list_rows(touches: list[tuple], lists: dict) -> list[tuple]:
+    """Rows of list_sizes. A version dies by its key's next touch if that is in the same list; lists: (table, interval) to
+    its epoch, or None for a baseline."""
+    out, left = [], {}
+    for table, col, prev, n in touches:
+        epoch = lists[table, col]
+        if epoch is None:
+            continue
+        left[table, col] = left.get((table, col), 0) + n
+        if prev >= 0 and lists[table, prev] == epoch:
+            out.append((table, epoch, prev, col, n))
+            left[table, prev] = left.get((table, prev), 0) - n
+    return out + [(table, lists[table, col], col, None, n) for (table, col), n in left.items() if n]
+
+
 def snapshots(d: DataFrame, decisions: DataFrame) -> DataFrame:
     """(table_id, epoch, key, val): the state at the baseline of each epoch but the first, which has none.
 
