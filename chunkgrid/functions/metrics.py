@@ -150,9 +150,10 @@ def metadata_bytes(meta: DataFrame, cfg: GridConfig) -> DataFrame:
 def state_diff(a: DataFrame, b: DataFrame) -> DataFrame:
     """(only_a, only_b): rows of one state that the other lacks; both 0 if recovery is exact."""
     zero = F.lit(0).cast("bigint")
-    left = a.exceptAll(b).agg(F.count("*").alias("only_a")).select("only_a", zero.alias("only_b"))
-    right = b.exceptAll(a).agg(F.count("*").alias("only_b")).select(zero.alias("only_a"), "only_b")
-    return left.unionByName(right).agg(F.sum("only_a").alias("only_a"), F.sum("only_b").alias("only_b"))
+    both = a.withColumn("more", F.lit(1)).unionByName(b.withColumn("more", F.lit(-1)))
+    both = both.groupBy(*a.columns).agg(F.sum("more").alias("more"))
+    only = lambda n: F.coalesce(F.sum(F.greatest(zero, n)), zero)
+    return both.agg(only(F.col("more")).alias("only_a"), only(-F.col("more")).alias("only_b"))
 
 
 def forecast_error(profile: DataFrame) -> DataFrame:
