@@ -52,6 +52,13 @@ def bloom_probe():
     return F.pandas_udf(run, "boolean")
 
 
+def missed(rows: pd.DataFrame, packed: pd.DataFrame) -> pd.DataFrame:
+    """Of one chunk's keys, and the row with its filter, how many keys the filter does not hold; the filter is unpacked once."""
+    keys = rows["key"].dropna().to_numpy(np.int64)
+    held = probe(packed["packed"].iloc[0], keys) if len(packed) else np.zeros(len(keys), bool)
+    return pd.DataFrame({"missed": [len(rows) - int(held.sum())]})
+
+
 class GridCells:
     """Table function (t): every cell of a grid of t intervals."""
 

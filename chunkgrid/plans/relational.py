@@ -313,4 +313,7 @@ def _(spark, sf):
 
     d = deltas(spark, sf, "user")
     packed = d.groupBy("table_id", "col").agg(udfs.bloom_pack()("key").alias("packed"))
-    return d.join(packed, ["table_id", "col"]).where(~udfs.bloom_probe()("packed", "key")).agg(F.count("*").alias("missed"))
+    # a filter goes to its chunk, not to each of its rows
+    chunk = ["table_id", "col"]
+    found = d.select(*chunk, "key").groupBy(*chunk).cogroup(packed.groupBy(*chunk)).applyInPandas(udfs.missed, "missed bigint")
+    return found.agg(F.coalesce(F.sum("missed"), F.lit(0).cast("bigint")).alias("missed"))

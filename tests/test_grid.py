@@ -285,3 +285,14 @@ def test_storage_counts_what_stands(spark):
         assert part == {r.table_id: (r.rows, r.dead, r.chunks, r.live) for r in metrics.grid_storage(v, cfg).where(F.col("c") == c).collect()}
     plain, bundled = (metrics.loads(d, v, b).where("strategy = 'grid'").agg(F.sum("files")).first()[0] for b in (False, True))
     assert bundled < plain
+
+
+def test_a_filter_is_probed_once_for_its_chunk():
+    import pandas as pd
+
+    from chunkgrid.functions import udfs
+
+    keys = np.arange(5000) * 7
+    packed_ = pd.DataFrame({"packed": [udfs.pack(keys)]})
+    assert udfs.missed(pd.DataFrame({"key": keys}), packed_)["missed"].tolist() == [0]
+    assert udfs.missed(pd.DataFrame({"key": keys + 1}), packed_)["missed"].iloc[0] > 4500
