@@ -51,3 +51,9 @@ def test_entry(spark):
 
     assert __spark_entry__.entry(spark).count() > 0
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
+
+
+def test_all_tables_are_sharded(duck):
+    want = {(t, n) for t in ("part", "supp", "order", "cust") for n in ("0", "1", "all")}
+    assert {r[:2] for r in duck.sql(f"SELECT table_id, node FROM ({SQL['w_sharded']})").fetchall()} == want
+    assert set(grid_queries.SHARDED) == {t for t, _ in want}
